@@ -3,11 +3,15 @@
 from __future__ import annotations
 
 from .extendible_shards import assign_shards, shards_sql
+from .genetic_packing import pack_documents
 from .shared import table
+from .token_attribution import count_tokens
 from .warc_store import ROUND_TRIP_SQL, round_trip
 
 QUERIES = {
     "op4_extendible_shards": lambda spark, d: assign_shards(table(spark, d, "documents")),
+    "op5_token_attribution": lambda spark, d: count_tokens(table(spark, d, "documents")),
+    "op6_genetic_packing": lambda spark, d: pack_documents(table(spark, d, "documents")),
     "op10_warc_round_trip": lambda spark, d: round_trip(table(spark, d, "pages")),
 }
 
