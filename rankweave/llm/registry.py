@@ -4,11 +4,13 @@ from __future__ import annotations
 
 from .extendible_shards import assign_shards, shards_sql
 from .genetic_packing import pack_documents
+from .robust_outliers import judge
 from .shared import table
 from .token_attribution import count_tokens
 from .warc_store import ROUND_TRIP_SQL, round_trip
 
 QUERIES = {
+    "op3_robust_outliers": lambda spark, d: judge(table(spark, d, "documents")),
     "op4_extendible_shards": lambda spark, d: assign_shards(table(spark, d, "documents")),
     "op5_token_attribution": lambda spark, d: count_tokens(table(spark, d, "documents")),
     "op6_genetic_packing": lambda spark, d: pack_documents(table(spark, d, "documents")),
