@@ -39,3 +39,15 @@ def label_fold(key: Column, parts: int) -> Column:
 def parallelism(spark: SparkSession) -> int:
     """The number of partitions that shuffles of this session use."""
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, parts: int, held_out: int, bound: int) -> DataFrame:
+    """At most ``bound`` documents with a label outside the held-out fold, chosen by a hash of their ids.
+
+    The ids, whose number is bounded, are sent to the scan of the documents, so no text is shuffled. A document
+    with several labels takes the largest; null labels and null ids do not count.
+    """
+    known = labels.filter(F.col(label).isNotNull() & F.col("doc_id").isNotNull() & (label_fold(F.col("doc_id"), parts) != held_out))
+    chosen = known.groupBy(F.col("doc_id").alias("labelled_id")).agg(F.max(label).cast("int").alias("label")).orderBy(F.xxhash64("labelled_id"), "labelled_id").limit(bound)
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return texts.join(F.broadcast(chosen), F.col("doc_id") == F.col("labelled_id")).select("doc_id", "text", "label")

@@ -51,10 +51,10 @@ class Block:
 
 
 class Words:
-    """Maximal runs of bytes outside ASCII white space, with exact integer codes within the block."""
+    """Maximal runs of bytes that do not separate (by default, outside ASCII white space), with exact codes within the block."""
 
-    def __init__(self, block: Block):
-        solid = ~SPACE[block.buf]
+    def __init__(self, block: Block, separates: np.ndarray = SPACE):
+        solid = ~separates[block.buf]
         edge = np.diff(solid.view(np.int8), prepend=np.int8(0), append=np.int8(0))
         self.start = np.flatnonzero(edge == 1)
         self.end = np.flatnonzero(edge == -1)
@@ -79,6 +79,18 @@ def coded_slices(packed: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, p
     return found.indices.to_numpy(zero_copy_only=False), found.dictionary
 
 
+def vocabulary_hash(vocabulary: pa.Array, first: int | None = None) -> np.ndarray:
+    """A 64-bit hash of each entry, or of its first ``first`` bytes."""
+    offsets = np.frombuffer(vocabulary.buffers()[1], np.int64)[: len(vocabulary) + 1]
+    if not len(vocabulary):
+        return np.empty(0, np.uint64)
+    data = np.frombuffer(vocabulary.buffers()[2], np.uint8)[: offsets[-1]]
+    length = np.diff(offsets)
+    if first is not None:
+        length = np.minimum(length, first)
+    return mixed(slice_hash(prefix_hash(data), offsets[:-1], length) + length.astype(np.uint64))
+
+
 def ragged(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
     """Concatenation of arange(start, start + count)."""
     ends = np.cumsum(counts)

@@ -13,13 +13,13 @@ from collections.abc import Callable
 
 import numpy as np
 
-from .textkernel import SPACE, Block, Words, coded_slices, ragged
+from .textkernel import SPACE, Block, coded_slices, ragged
 
 
 class PieceCache:
     """Token ids of distinct pieces. Forgets everything beyond a size, which costs time and changes no result."""
 
-    MAX_PIECES, MAX_IDS = 400_000, 6_000_000
+    MAX_PIECES, MAX_IDS = 1_000_000, 16_000_000
 
     def __init__(self, encode_many: Callable[[list[bytes]], list[list[int]]]):
         self._encode_many = encode_many
@@ -98,15 +98,41 @@ def byte_cache(path: str, pattern: str) -> PieceCache:
     return _kept(("byte", path), build)
 
 
+#: Byte classes for cuts inside a word: 1 ASCII letters, 2 ASCII punctuation but the apostrophe, 0 the rest.
+_KIND = np.zeros(256, np.uint8)
+_KIND[65:91] = _KIND[97:123] = 1
+_KIND[[c for c in range(0x21, 0x7F) if not chr(c).isalnum() and chr(c) != "'"]] = 2
+_FOLD = np.arange(256, dtype=np.uint8)
+_FOLD[65:91] += 32
+
+
 def word_ids(block: Block, cache: PieceCache) -> tuple[np.ndarray, np.ndarray]:
-    """All ids of the block's texts in order, and how many each text has."""
-    words = Words(block)
-    codes, vocabulary = words.coded()
+    """All ids of the block's texts in order, and how many each text has.
+
+    Besides white space, pieces end between an ASCII letter and ASCII punctuation other than the apostrophe, where
+    the pre-tokenizer always cuts, and ASCII letters are folded, as the normaliser does. Where a special token's
+    opening stands in the block, its pieces are whole words as they are.
+    """
+    buf = block.buf
+    solid = ~SPACE[buf]
+    first = solid.copy()
+    first[1:] &= ~solid[:-1]
+    if b"<|" not in buf.tobytes():
+        kind = _KIND[buf]
+        first[1:] |= (kind[1:] ^ kind[:-1]) == 3
+        buf = _FOLD[buf]
+    start = np.flatnonzero(first)
+    # a piece ends where the next begins or at the first white space: its solid bytes
+    solid_before = np.zeros(len(buf) + 1, np.int64)
+    np.cumsum(solid, out=solid_before[1:])
+    length = np.diff(solid_before[start], append=solid_before[-1])
+    codes, vocabulary = coded_slices(buf[solid], length)
     begin, count = cache.lookup(vocabulary.to_pylist())
     counts = count[codes]
     running = np.zeros(len(counts) + 1, np.int64)
     np.cumsum(counts, out=running[1:])
-    return cache.flat[ragged(begin[codes], counts)], running[words.first + words.count] - running[words.first]
+    edge = np.searchsorted(start, block.start)
+    return cache.flat[ragged(begin[codes], counts)], running[np.searchsorted(start, block.end)] - running[edge]
 
 
 def token_widths(block: Block, cache: PieceCache) -> np.ndarray:
