@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from . import factor_machine, toxic_segments
+from .decontaminate import CONTAMINATION_SQL, find_contamination
 from .extendible_shards import assign_shards, shards_sql
 from .genetic_packing import pack_documents
 from .robust_outliers import judge
@@ -11,6 +12,7 @@ from .token_attribution import count_tokens
 from .warc_store import ROUND_TRIP_SQL, round_trip
 
 QUERIES = {
+    "op1_decontamination": lambda spark, d: find_contamination(table(spark, d, "documents"), table(spark, d, "benchmark")),
     "op3_robust_outliers": lambda spark, d: judge(table(spark, d, "documents")),
     "op4_extendible_shards": lambda spark, d: assign_shards(table(spark, d, "documents")),
     "op5_token_attribution": lambda spark, d: count_tokens(table(spark, d, "documents")),
@@ -21,6 +23,7 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op1_decontamination": CONTAMINATION_SQL,
     "op4_extendible_shards": shards_sql(),
     "op10_warc_round_trip": ROUND_TRIP_SQL,
 }
