@@ -8,11 +8,13 @@ from .extendible_shards import assign_shards, shards_sql
 from .genetic_packing import pack_documents
 from .robust_outliers import judge
 from .shared import table
+from .suffix_dedup import remove_repeats
 from .token_attribution import count_tokens
 from .warc_store import ROUND_TRIP_SQL, round_trip
 
 QUERIES = {
     "op1_decontamination": lambda spark, d: find_contamination(table(spark, d, "documents"), table(spark, d, "benchmark")),
+    "op2_suffix_dedup": lambda spark, d: remove_repeats(table(spark, d, "documents")),
     "op3_robust_outliers": lambda spark, d: judge(table(spark, d, "documents")),
     "op4_extendible_shards": lambda spark, d: assign_shards(table(spark, d, "documents")),
     "op5_token_attribution": lambda spark, d: count_tokens(table(spark, d, "documents")),
