@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from . import factor_machine, toxic_segments
+from .dart_minhash import classes
 from .decontaminate import CONTAMINATION_SQL, find_contamination
 from .extendible_shards import assign_shards, shards_sql
 from .genetic_packing import pack_documents
@@ -19,6 +20,7 @@ QUERIES = {
     "op4_extendible_shards": lambda spark, d: assign_shards(table(spark, d, "documents")),
     "op5_token_attribution": lambda spark, d: count_tokens(table(spark, d, "documents")),
     "op6_genetic_packing": lambda spark, d: pack_documents(table(spark, d, "documents")),
+    "op7_dart_minhash": lambda spark, d: classes(table(spark, d, "documents")),
     "op8_toxic_segments": lambda spark, d: toxic_segments.classify(table(spark, d, "documents"), table(spark, d, "labels")),
     "op9_factor_machine": lambda spark, d: factor_machine.classify(table(spark, d, "documents"), table(spark, d, "labels")),
     "op10_warc_round_trip": lambda spark, d: round_trip(table(spark, d, "pages")),

@@ -23,17 +23,16 @@ of its own, so that the later of two equal rows is removed. Other columns are ig
 
 from __future__ import annotations
 
-import gc
 import hashlib
 import math
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import parallelism, stored, work_folder
+from .shared import parallelism, release, stored, with_keys, work_folder
 from .textkernel import Block, blocks, coded_slices, mixed, owner, prefix_hash, ragged, raw_texts, slice_hash
 
 LENGTH, GRAM = 100, 32
@@ -328,32 +327,15 @@ def sorted_repeats(rows: DataFrame, tasks: int, length: int = LENGTH) -> DataFra
     return rows.repartition(tasks, "h").mapInArrow(sort, "key long, start long, end long")
 
 
-def with_keys(docs: DataFrame, folder: str) -> DataFrame:
-    """Adds ``key``: unique, never null, in the order of the ids. Usually the id itself."""
-    ids = docs.select(F.col("doc_id").cast("long").alias("key"))
-    unclear = ids.groupBy("key").agg(F.count("*").alias("n")).filter((F.col("n") > 1) | F.col("key").isNull())
-    if unclear.isEmpty():
-        return docs.withColumn("key", F.col("doc_id").cast("long"))
-    by = [F.col("doc_id").cast("long").asc_nulls_first(), F.xxhash64("text").asc()]
-    ordered = docs.repartitionByRange(parallelism(docs.sparkSession), *by).sortWithinPartitions(*by)
-    return stored(ordered.withColumn("key", F.monotonically_increasing_id()), folder, "keyed")
-
-
-def _release(spark: SparkSession) -> None:
-    """Lets Spark delete shuffle files of finished steps now rather than at its next collection."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
 def removed_spans(docs: DataFrame, folder: str, length: int = LENGTH) -> DataFrame:
     """All spans to remove, by ``key``. ``docs``: key and text."""
     spark = docs.sparkSession
     total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     tasks = max(parallelism(spark), math.ceil(total / TASK_BYTES))
     found = stored(shared_segments(segment_rows(docs, length), tasks), folder, "segments")
-    _release(spark)
+    release(spark)
     spans = stored(sorted_repeats(segment_bytes(docs, found, length), tasks, length), folder, "spans")
-    _release(spark)
+    release(spark)
     return spans.unionByName(found.filter("a < 0").select("key", (-1 - F.col("a")).alias("start"), F.col("b").alias("end")))
 
 
