@@ -213,10 +213,9 @@ def straggler_pairs(shared: DataFrame, roots: DataFrame) -> DataFrame:
     return crossing.groupBy("a", "b").agg(F.count("*").alias("n")).filter("n >= 2").select("a", "b")
 
 
-def near_duplicate_classes(documents: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """key, doc_id and class_id (the least key of the class) of every document."""
-    folder = work_folder(documents.sparkSession)
-    docs = with_keys(documents.select("doc_id", F.col("text").cast("string").alias("text")), folder)
+def near_duplicate_classes(docs: DataFrame, folder: str, threshold: float = THRESHOLD) -> DataFrame:
+    """key and class_id (the least key of the class) of every document. ``docs``: unique key and text."""
+    spark = docs.sparkSession
     table = stored(signed(docs), folder, "signatures")
     first = table.filter("name IS NOT NULL").groupBy("name").agg(F.min("key").alias("rep"))
     membership = stored(table.select("key", "name").join(first, "name", "left").select("key", F.coalesce("rep", "key").alias("rep")), folder, "membership")
@@ -225,7 +224,7 @@ def near_duplicate_classes(documents: DataFrame, threshold: float = THRESHOLD) -
     rows = placed.select("key", F.explode("bands").alias("bucket"))
     company = rows.groupBy("bucket").agg(F.count("*").alias("count")).filter("count > 1")
     shared = stored(rows.join(company, "bucket"), folder, "shared")
-    release(documents.sparkSession)
+    release(spark)
     short = table.select("key", "short")
     pairs = stored(candidate_pairs(shared), folder, "pairs")
     links = verified(pairs, short, docs, folder, "first", threshold)
@@ -234,10 +233,24 @@ def near_duplicate_classes(documents: DataFrame, threshold: float = THRESHOLD) -
     if not late.isEmpty():
         links = links.unionByName(verified(late, short, docs, folder, "late", threshold))
         roots = stored(components(links, folder, "late_step"), folder, "late_roots")
-    release(documents.sparkSession)
-    classed = membership.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("root", "rep").alias("class_id"))
-    return docs.select("key", "doc_id").join(classed, "key")
+    release(spark)
+    return membership.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("root", "rep").alias("class_id"))
+
 
+def _keyed(documents: DataFrame, folder: str) -> DataFrame:
+    return with_keys(documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.struct(*(F.col(c) for c in documents.columns)).alias("whole")), folder)
 
-def classes(documents: DataFrame) -> DataFrame:
-    return near_duplicate_classes(documents).select("doc_id", "class_id")
+
+def classes(documents: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """doc_id and class_id of every document."""
+    folder = work_folder(documents.sparkSession)
+    docs = _keyed(documents, folder)
+    return docs.select("key", "doc_id").join(near_duplicate_classes(docs, folder, threshold), "key").select("doc_id", "class_id")
+
+
+def one_of_each_class(documents: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """The documents as they are, with only the first of each class."""
+    folder = work_folder(documents.sparkSession)
+    docs = _keyed(documents, folder)
+    later = near_duplicate_classes(docs, folder, threshold).filter("key <> class_id").select("key")
+    return docs.join(later, "key", "left_anti").select("whole.*")

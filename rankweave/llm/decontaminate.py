@@ -87,6 +87,18 @@ def anchored_windows(docs: DataFrame, benchmark: DataFrame, folder: str, window:
 
 def find_contamination(documents: DataFrame, benchmark: DataFrame, window: int = WINDOW, shingle: int = SHINGLE, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
     """Per document: doc_id, n_words, n_hit, n_items, items_sha256, contaminated."""
+    return _found(documents, benchmark, window, shingle, broadcast_bytes).drop("same")
+
+
+def clean_documents(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """The documents as they are, without those that hold a window of the benchmark."""
+    dirty = _found(documents, benchmark, WINDOW, SHINGLE, BROADCAST_BYTES).filter("contaminated").select(F.col("doc_id").alias("dirty_id"), F.col("same").alias("dirty_same"))
+    rows = documents.select(F.struct(*(F.col(c) for c in documents.columns)).alias("whole"))
+    same = F.xxhash64(F.coalesce(F.col("whole.text").cast("string"), F.lit("")))
+    return rows.join(dirty, F.col("whole.doc_id").eqNullSafe(F.col("dirty_id")) & (same == F.col("dirty_same")), "left_anti").select("whole.*")
+
+
+def _found(documents: DataFrame, benchmark: DataFrame, window: int, shingle: int, broadcast_bytes: int) -> DataFrame:
     docs = prepared(documents)
     folder = work_folder(documents.sparkSession)
     anchors = anchored_windows(docs, benchmark, folder, window, shingle, broadcast_bytes)
@@ -118,9 +130,9 @@ def _summary(hits: DataFrame) -> DataFrame:
         "aggregate(array_sort(runs), named_struct('n', 0L, 'until', 0L), (a, r) -> named_struct("
         "'n', a.n + greatest(0L, r.start + r.len - greatest(r.start, a.until)), 'until', greatest(a.until, r.start + r.len)), a -> a.n)"
     )
-    named = grouped.select("doc_id", F.col("n").cast("long").alias("n_words"), covered.alias("n_hit"), F.array_sort(F.array_distinct(F.flatten("item_lists"))).alias("items"))
+    named = grouped.select("doc_id", "same", F.col("n").cast("long").alias("n_words"), covered.alias("n_hit"), F.array_sort(F.array_distinct(F.flatten("item_lists"))).alias("items"))
     return named.select(
-        "doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "items").cast("binary"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated")
+        "doc_id", "same", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "items").cast("binary"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated")
     )
 
 

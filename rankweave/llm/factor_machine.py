@@ -207,10 +207,7 @@ def score(docs: DataFrame, model: bytes, threshold: float = THRESHOLD, parts: in
             scores = np.concatenate(parts_) if parts_ else np.empty(0)
             yield pa.RecordBatch.from_arrays([*(batch.column(n) for n in names), pa.array(scores, pa.float64())], names=[*names, "score"])
 
-    from pyspark.sql.types import DoubleType, StructField, StructType
-
-    schema = StructType([*rows.schema.fields[:-1], StructField("score", DoubleType())])
-    scored = rows.mapInArrow(apply, schema)
+    scored = rows.mapInArrow(apply, rows.drop("scored_text").schema.add("score", "double"))
     if kept:
         return scored.filter(F.col("score") >= threshold).select(*(F.col(f"kept_{i}").alias(c) for i, c in enumerate(kept)))
     return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))

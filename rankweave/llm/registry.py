@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from importlib import import_module
+
 from . import factor_machine, toxic_segments
 from .dart_minhash import classes
 from .decontaminate import CONTAMINATION_SQL, find_contamination
@@ -14,6 +16,7 @@ from .token_attribution import count_tokens
 from .warc_store import ROUND_TRIP_SQL, round_trip
 
 QUERIES = {
+    "pipeline": lambda spark, d: import_module("corpus_pipeline").run(spark, d),
     "op1_decontamination": lambda spark, d: find_contamination(table(spark, d, "documents"), table(spark, d, "benchmark")),
     "op2_suffix_dedup": lambda spark, d: remove_repeats(table(spark, d, "documents")),
     "op3_robust_outliers": lambda spark, d: judge(table(spark, d, "documents")),

@@ -345,18 +345,15 @@ def remove_repeats(documents: DataFrame, length: int = LENGTH, keep: list[str] |
     Cutting works on bytes; in the returned text, bytes of a character that was cut in two are left out.
     """
     folder = work_folder(documents.sparkSession)
-    columns = [c for c in keep or ["doc_id"] if c != "text"]
-    docs = documents.select(*columns, *(["doc_id"] if "doc_id" not in columns else []), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    columns = [c for c in keep or [] if c != "text"]
+    held = [f"kept_{i}" for i in range(len(columns))]
+    text = F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")
+    docs = documents.select(F.col("doc_id").cast("long").alias("doc_id"), text, *(F.col(c).alias(h) for c, h in zip(columns, held, strict=True)))
     docs = with_keys(docs, folder).filter("key IS NOT NULL")
     spans = removed_spans(docs.select("key", "text"), folder, length)
     listed = spans.groupBy("key").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
-    joined = docs.join(listed, "key", "left")
-    if keep:
-        joined = joined.select(*columns, "text", "spans")
-        schema = documents.select(*[c for c in columns]).schema.add("text", "string")
-    else:
-        joined = joined.select("doc_id", "text", "spans")
-        schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
+    joined = docs.join(listed, "key", "left").select("doc_id", "text", "spans", *held)
+    schema = docs.select(*held).schema.add("text", "string") if keep else "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -376,13 +373,16 @@ def remove_repeats(documents: DataFrame, length: int = LENGTH, keep: list[str] |
                 removed.append(int((end - start).sum()))
                 runs.append(len(start))
             if keep:
-                arrays = [batch.column(c) for c in columns] + [pa.array([k.decode("utf-8", "ignore") for k in kept], pa.string())]
-                yield pa.RecordBatch.from_arrays(arrays, names=[*columns, "text"])
+                arrays = [batch.column(c) for c in held] + [pa.array([k.decode("utf-8", "ignore") for k in kept], pa.string())]
+                yield pa.RecordBatch.from_arrays(arrays, names=[*held, "text"])
             else:
                 arrays = [batch.column("doc_id").cast(pa.int64()), pa.array([len(t) for t in texts], pa.int64()), pa.array(removed, pa.int64()), pa.array(runs, pa.int64()), pa.array([hashlib.sha256(k).hexdigest() for k in kept], pa.string())]
                 yield pa.RecordBatch.from_arrays(arrays, names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
     out = joined.mapInArrow(cut, schema)
-    if keep and "n_chars" in columns:
-        out = out.withColumn("n_chars", F.length("text").cast(documents.schema["n_chars"].dataType))
-    return out.select(*keep) if keep else out
+    if not keep:
+        return out
+    named = {c: F.col(h).alias(c) for c, h in zip(columns, held, strict=True)} | {"text": F.col("text")}
+    if "n_chars" in named:
+        named["n_chars"] = F.length("text").cast(documents.schema["n_chars"].dataType).alias("n_chars")
+    return out.select(*(named[c] for c in keep))
