@@ -54,11 +54,15 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, parts: int,
     return texts.join(F.broadcast(chosen), F.col("doc_id") == F.col("labelled_id")).select("doc_id", "text", "label")
 
 
+def ids_are_keys(docs: DataFrame) -> bool:
+    """Whether doc_id is unique and never null."""
+    ids = docs.select(F.col("doc_id").cast("long").alias("key"))
+    return ids.groupBy("key").agg(F.count("*").alias("n")).filter((F.col("n") > 1) | F.col("key").isNull()).isEmpty()
+
+
 def with_keys(docs: DataFrame, folder: str) -> DataFrame:
     """Adds ``key``: unique, never null, in the order of the ids. Usually the id itself."""
-    ids = docs.select(F.col("doc_id").cast("long").alias("key"))
-    unclear = ids.groupBy("key").agg(F.count("*").alias("n")).filter((F.col("n") > 1) | F.col("key").isNull())
-    if unclear.isEmpty():
+    if ids_are_keys(docs):
         return docs.withColumn("key", F.col("doc_id").cast("long"))
     by = [F.col("doc_id").cast("long").asc_nulls_first(), F.xxhash64("text").asc()]
     ordered = docs.repartitionByRange(parallelism(docs.sparkSession), *by).sortWithinPartitions(*by)

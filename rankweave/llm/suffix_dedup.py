@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import parallelism, release, stored, with_keys, work_folder
+from .shared import ids_are_keys, parallelism, release, stored, with_keys, work_folder
 from .textkernel import Block, blocks, coded_slices, mixed, owner, prefix_hash, ragged, raw_texts, slice_hash
 
 LENGTH, GRAM = 100, 32
@@ -276,7 +276,7 @@ def segment_bytes(docs: DataFrame, found: DataFrame, length: int = LENGTH) -> Da
                         names=["h", "key", "a", "b", "bytes"],
                     )
 
-    return docs.join(wanted, "key").select("key", "text", "parts").mapInArrow(fetch, f"{_NARROW}, bytes binary")
+    return docs.join(wanted, "key").mapInArrow(fetch, f"{_NARROW}, bytes binary")
 
 
 def sorted_repeats(rows: DataFrame, tasks: int, length: int = LENGTH) -> DataFrame:
@@ -328,14 +328,13 @@ def sorted_repeats(rows: DataFrame, tasks: int, length: int = LENGTH) -> DataFra
 
 
 def removed_spans(docs: DataFrame, folder: str, length: int = LENGTH) -> DataFrame:
-    """All spans to remove, by ``key``. ``docs``: key and text."""
+    """All spans to remove, by ``key``. ``docs``: key and text; further columns only travel along."""
     spark = docs.sparkSession
     total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     tasks = max(parallelism(spark), math.ceil(total / TASK_BYTES))
     found = stored(shared_segments(segment_rows(docs, length), tasks), folder, "segments")
     release(spark)
-    spans = stored(sorted_repeats(segment_bytes(docs, found, length), tasks, length), folder, "spans")
-    release(spark)
+    spans = sorted_repeats(segment_bytes(docs, found, length), tasks, length)
     return spans.unionByName(found.filter("a < 0").select("key", (-1 - F.col("a")).alias("start"), F.col("b").alias("end")))
 
 
@@ -349,10 +348,15 @@ def remove_repeats(documents: DataFrame, length: int = LENGTH, keep: list[str] |
     held = [f"kept_{i}" for i in range(len(columns))]
     text = F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")
     docs = documents.select(F.col("doc_id").cast("long").alias("doc_id"), text, *(F.col(c).alias(h) for c, h in zip(columns, held, strict=True)))
-    docs = with_keys(docs, folder).filter("key IS NOT NULL")
-    spans = removed_spans(docs.select("key", "text"), folder, length)
+    if ids_are_keys(docs):
+        docs, shown = docs.withColumnRenamed("doc_id", "key"), "key"
+    else:
+        docs, shown = with_keys(docs, folder), "doc_id"
+    docs = docs.filter("key IS NOT NULL")
+    spans = removed_spans(docs, folder, length)
     listed = spans.groupBy("key").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
-    joined = docs.join(listed, "key", "left").select("doc_id", "text", "spans", *held)
+    # the texts are dealt out by key once: this join and the one that fetches segments read one exchange
+    joined = docs.join(listed, "key", "left").withColumnRenamed(shown, "doc_id").select("doc_id", "text", "spans", *held)
     schema = docs.select(*held).schema.add("text", "string") if keep else "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
