@@ -29,11 +29,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
-from .shared import release, stored, with_keys, work_folder
+from .shared import parallelism, release, stored, with_keys, work_folder
 from .textkernel import Block, Words, blocks, mixed, owner, raw_texts, vocabulary_hash
 
 WORDS, THRESHOLD, BANDS, ROWS, SMALL = 5, 0.8, 64, 8, 32
 COORDINATES = BANDS * ROWS
+#: Members of a bucket that are compared with its stragglers at a time, and keys that are broadcast at most.
+BLOCK, BROADCAST_KEYS = 2048, 2_000_000
 #: Standard errors of the signature estimate within which exact sets decide.
 MARGIN = 4.0
 
@@ -126,7 +128,7 @@ def signed(docs: DataFrame, coordinates: int = COORDINATES) -> DataFrame:
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts, keys = raw_texts(batch.column("text")), batch.column("key")
-            for lo, hi in blocks(texts, 1 << 20):
+            for lo, hi in blocks(texts, 1 << 19):
                 element, counts, names = shingle_hashes(texts[lo:hi])
                 signature = signatures(element, counts, coordinates=coordinates)
                 bands = band_hashes(signature).view(np.int64)
@@ -162,22 +164,36 @@ def star_pairs(shared: DataFrame) -> DataFrame:
     return pairs.select(F.least("key", "leader").alias("a"), F.greatest("key", "leader").alias("b")).distinct()
 
 
-def verified(pairs: DataFrame, short: DataFrame, docs: DataFrame, folder: str, name: str, threshold: float = THRESHOLD) -> DataFrame:
-    """Pairs whose similarity reaches the threshold: by estimate where that is clear, else by exact sets."""
-    error = MARGIN * (threshold * (1 - threshold) / COORDINATES) ** 0.5
+def _similarity(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Estimated similarity from one byte of each coordinate, corrected for bytes that agree by chance."""
+    return ((x == y).mean(axis=-1) - 1 / 256) / (1 - 1 / 256)
+
+
+def _error(threshold: float) -> float:
+    return MARGIN * (threshold * (1 - threshold) / COORDINATES) ** 0.5
+
+
+def estimated(pairs: DataFrame, short: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """Pairs that may reach the threshold, with their estimated similarity."""
 
     def estimate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint8).reshape(-1, COORDINATES) for c in ("short_a", "short_b"))
-            equal = (x == y).mean(axis=1) if len(x) else np.empty(0)
-            similarity = (equal - 1 / 256) / (1 - 1 / 256)
-            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(similarity)], names=["a", "b", "similarity"])
+            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), pa.array(_similarity(x, y))], names=["a", "b", "similarity"])
 
     held = pairs.join(short.select(F.col("key").alias("a"), F.col("short").alias("short_a")), "a").join(short.select(F.col("key").alias("b"), F.col("short").alias("short_b")), "b")
-    estimated = stored(held.select("a", "b", "short_a", "short_b").mapInArrow(estimate, "a long, b long, similarity double").filter(F.col("similarity") > threshold - error), folder, f"{name}_estimated")
-    close = estimated.filter(F.col("similarity") <= threshold + error)
-    needed = close.select(F.explode(F.array("a", "b")).alias("key")).distinct()
-    sets = docs.select("key", "text").join(needed, "key").mapInArrow(_sets, "key long, shingles binary")
+    return held.select("a", "b", "short_a", "short_b").mapInArrow(estimate, "a long, b long, similarity double").filter(F.col("similarity") > threshold - _error(threshold))
+
+
+def settled(guessed: DataFrame, docs: DataFrame, folder: str, name: str, threshold: float = THRESHOLD) -> DataFrame:
+    """Links among estimated pairs: clear ones as they are, the others by exact sets."""
+    guessed = stored(guessed, folder, f"{name}_estimated")
+    error = _error(threshold)
+    close = guessed.filter(F.col("similarity") <= threshold + error)
+    needed = stored(close.select(F.explode(F.array("a", "b")).alias("key")).distinct(), folder, f"{name}_needed")
+    # ids alone, broadcast while few, so that texts are not dealt out for the sake of some of them
+    wanted = F.broadcast(needed) if needed.count() <= BROADCAST_KEYS else needed
+    sets = docs.select("key", "text").join(wanted, "key").mapInArrow(_sets, "key long, shingles binary")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -190,7 +206,7 @@ def verified(pairs: DataFrame, short: DataFrame, docs: DataFrame, folder: str, n
 
     exact = close.select("a", "b").join(sets.select(F.col("key").alias("a"), F.col("shingles").alias("set_a")), "a").join(sets.select(F.col("key").alias("b"), F.col("shingles").alias("set_b")), "b")
     checked = exact.select("a", "b", "set_a", "set_b").mapInArrow(compare, "a long, b long")
-    return stored(estimated.filter(F.col("similarity") > threshold + error).select("a", "b").unionByName(checked), folder, f"{name}_links")
+    return stored(guessed.filter(F.col("similarity") > threshold + error).select("a", "b").unionByName(checked), folder, f"{name}_links")
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -203,14 +219,57 @@ def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([keys.slice(lo, hi - lo), pa.array(sets, pa.binary())], names=["key", "shingles"])
 
 
-def straggler_pairs(shared: DataFrame, roots: DataFrame) -> DataFrame:
-    """Pairs of large buckets whose ends are in different components, one of them outside the bucket's main one."""
-    placed = shared.filter(F.col("count") > SMALL).select("bucket", "key").join(roots.withColumnRenamed("node", "key"), "key", "left").withColumn("root", F.coalesce("root", "key"))
+def straggler_pairs(shared: DataFrame, roots: DataFrame, short: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """Pairs of large buckets whose ends are in different components, one of them outside the bucket's main one.
+
+    Signatures are compared in blocks: a bucket's members are split by a hash into blocks of about ``BLOCK``, and the
+    members outside its main component, in blocks as well, are sent to each of them. Only pairs that may reach the
+    threshold leave a task.
+    """
+    placed = shared.filter(F.col("count") > SMALL).join(roots.withColumnRenamed("node", "key"), "key", "left").withColumn("root", F.coalesce("root", "key"))
     sizes = placed.groupBy("bucket", "root").agg(F.count("*").alias("n"))
-    main = sizes.groupBy("bucket").agg(F.max(F.struct("n", "root"))["root"].alias("main"), F.count("*").alias("parts")).filter("parts > 1")
-    outside = placed.join(main, "bucket").filter("root <> main").select("bucket", F.col("key").alias("x"), F.col("root").alias("x_root"))
-    crossing = outside.join(placed, "bucket").filter("root <> x_root").select(F.least("x", "key").alias("a"), F.greatest("x", "key").alias("b"), "bucket").distinct()
-    return crossing.groupBy("a", "b").agg(F.count("*").alias("n")).filter("n >= 2").select("a", "b")
+    main = sizes.groupBy("bucket").agg(F.max(F.struct("n", "root")).alias("most"), F.sum("n").alias("all"), F.count("*").alias("parts")).filter("parts > 1")
+    blocks_of = lambda n: F.ceil(n / BLOCK).cast("int")
+    main = main.select("bucket", F.col("most.root").alias("main"), blocks_of(F.col("all")).alias("blocks"), blocks_of(F.col("all") - F.col("most.n")).alias("outer_blocks"))
+    rows = placed.select("bucket", "key", "root").join(main, "bucket").join(short, "key").withColumn("mark", F.xxhash64("key", "bucket"))
+    inner = rows.select("bucket", F.pmod("mark", "blocks").alias("block"), F.explode(F.sequence(F.lit(0), F.col("outer_blocks") - 1)).alias("outer"), F.lit(False).alias("outside"), "key", "root", "short")
+    outer = rows.filter("root <> main").select("bucket", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - F.lit(1).cast("long"))).alias("block"), F.pmod("mark", "outer_blocks").cast("int").alias("outer"), F.lit(True).alias("outside"), "key", "root", "short")
+    floor = threshold - _error(threshold)
+
+    def compare(held: list[pa.RecordBatch]) -> pa.RecordBatch:
+        group = pa.Table.from_batches(held).combine_chunks()
+        outside = group.column("outside").to_numpy()
+        key, root = group.column("key").to_numpy(), group.column("root").to_numpy()
+        sign = np.frombuffer(b"".join(group.column("short").to_pylist()), np.uint8).reshape(-1, COORDINATES)
+        mine = np.flatnonzero(~outside)
+        out = []
+        for x in np.flatnonzero(outside):
+            other = mine[root[mine] != root[x]]
+            s = _similarity(sign[other], sign[x])
+            near = s > floor
+            out += [(min(key[x], k), max(key[x], k), v) for k, v in zip(key[other[near]], s[near], strict=True)]
+        columns = zip(*out, strict=True) if out else ([], [], [])
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.float64()), strict=True)], names=["a", "b", "similarity"])
+
+    def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, at = [], None
+        for batch in batches:
+            names = list(zip(*(batch.column(c).to_pylist() for c in ("bucket", "block", "outer")), strict=True))
+            begin = 0
+            for i in range(1, len(names) + 1):
+                if i == len(names) or names[i] != names[begin]:
+                    if held and at != names[begin]:
+                        yield compare(held)
+                        held = []
+                    at = names[begin]
+                    held.append(batch.slice(begin, i - begin))
+                    begin = i
+        if held:
+            yield compare(held)
+
+    tasks = parallelism(shared.sparkSession)
+    dealt = inner.unionByName(outer).repartition(tasks, "bucket", "block", "outer").sortWithinPartitions("bucket", "block", "outer")
+    return dealt.mapInArrow(walk, "a long, b long, similarity double").groupBy("a", "b").agg(F.max("similarity").alias("similarity"))
 
 
 def near_duplicate_classes(docs: DataFrame, folder: str, threshold: float = THRESHOLD) -> DataFrame:
@@ -227,11 +286,11 @@ def near_duplicate_classes(docs: DataFrame, folder: str, threshold: float = THRE
     release(spark)
     short = table.select("key", "short")
     pairs = stored(candidate_pairs(shared), folder, "pairs")
-    links = verified(pairs, short, docs, folder, "first", threshold)
+    links = settled(estimated(pairs, short, threshold), docs, folder, "first", threshold)
     roots = stored(components(links, folder, "first_step"), folder, "first_roots")
-    late = stored(straggler_pairs(shared, roots).join(pairs, ["a", "b"], "left_anti"), folder, "late_pairs")
+    late = stored(straggler_pairs(shared, roots, short, threshold).join(pairs, ["a", "b"], "left_anti"), folder, "late_pairs")
     if not late.isEmpty():
-        links = links.unionByName(verified(late, short, docs, folder, "late", threshold))
+        links = links.unionByName(settled(late, docs, folder, "late", threshold))
         roots = stored(components(links, folder, "late_step"), folder, "late_roots")
     release(spark)
     return membership.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("root", "rep").alias("class_id"))
