@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .shared import parallelism, release, stored, with_keys, work_folder
-from .textkernel import Block, Words, blocks, mixed, owner, raw_texts, vocabulary_hash
+from .textkernel import Block, Words, blocks, mixed, owner, raw_texts, sliced, vocabulary_hash
 
 WORDS, THRESHOLD, BANDS, ROWS, SMALL = 5, 0.8, 64, 8, 32
 COORDINATES = BANDS * ROWS
@@ -126,7 +126,7 @@ def signed(docs: DataFrame, coordinates: int = COORDINATES) -> DataFrame:
     """key, digest of the words, band hashes, and a byte of every coordinate. ``docs``: key and text."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             texts, keys = raw_texts(batch.column("text")), batch.column("key")
             for lo, hi in blocks(texts, 1 << 19):
                 element, counts, names = shingle_hashes(texts[lo:hi])
@@ -210,7 +210,7 @@ def settled(guessed: DataFrame, docs: DataFrame, folder: str, name: str, thresho
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in sliced(batches):
         texts, keys = raw_texts(batch.column("text")), batch.column("key")
         for lo, hi in blocks(texts):
             element, counts, _ = shingle_hashes(texts[lo:hi])

@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .robust_outliers import SYMBOL, _marked_repeats
 from .shared import label_fold, labelled_sample
-from .textkernel import Block, Words, blocks, owner, per_group, raw_texts, vocabulary_hash
+from .textkernel import Block, Words, blocks, owner, per_group, raw_texts, sliced, vocabulary_hash
 
 BUCKETS, FACTORS, WORD_MASS, SAMPLE = 1 << 14, 6, 4.0, 12_000
 EPOCHS, BATCH, RATE, SHRINK_W, SHRINK_V = 10, 256, 0.02, 1e-5, 1e-4
@@ -170,7 +170,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", parts: int
     """Fit on a bounded sample of the labelled documents outside the held-out fold."""
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             texts = raw_texts(batch.column("text"))
             out = []
             for lo, hi in blocks(texts):
@@ -189,7 +189,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "quality", parts: int
         yield pa.RecordBatch.from_arrays([pa.array([model.dump()], pa.binary())], names=["model"])
 
     encoded = labelled_sample(docs, labels, label, parts, held_out, sample).mapInArrow(encode, "doc_id long, label int, dense binary, bucket binary")
-    return bytes(encoded.repartition(1).mapInArrow(learn, "model binary").first()[0])
+    return bytes(encoded.repartition(1).mapInArrow(learn, "model binary").collect()[0][0])
 
 
 def score(docs: DataFrame, model: bytes, threshold: float = THRESHOLD, parts: int = FOLD_PARTS, held_out: int = HELD_OUT, keep: list[str] | None = None) -> DataFrame:
@@ -201,7 +201,7 @@ def score(docs: DataFrame, model: bytes, threshold: float = THRESHOLD, parts: in
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         machine = Model.load(model)
-        for batch in batches:
+        for batch in sliced(batches):
             texts = raw_texts(batch.column("scored_text"))
             parts_ = [machine.score(*vectors(texts[lo:hi])) for lo, hi in blocks(texts)]
             scores = np.concatenate(parts_) if parts_ else np.empty(0)

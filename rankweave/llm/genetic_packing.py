@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import stored, work_folder
-from .textkernel import Block, blocks, raw_texts
+from .textkernel import Block, blocks, raw_texts, sliced
 from .tokens import word_cache, word_ids
 
 CAPACITY, END_TOKEN, BLOCK_PIECES, ISLANDS, EPOCHS, GENERATIONS, POPULATION = 4096, 1, 8192, 3, 2, 12, 4
@@ -45,7 +45,7 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY,
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = word_cache(tokenizer_path)
-        for batch in batches:
+        for batch in sliced(batches):
             texts, ids = raw_texts(batch.column("text")), batch.column("doc_id").to_pylist()
             rows: list[tuple] = []
             for lo, hi in blocks(texts):

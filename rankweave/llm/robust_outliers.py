@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .shared import stored, work_folder
-from .textkernel import Block, Words, blocks, coded_slices, mixed, owner, per_group, raw_texts
+from .textkernel import Block, Words, blocks, coded_slices, mixed, owner, per_group, raw_texts, sliced
 
 STATS = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long"
 SYMBOL = np.zeros(256, bool)
@@ -100,7 +100,7 @@ def with_statistics(docs: DataFrame) -> DataFrame:
     """doc_id, lang, source and the statistics of every row."""
 
     def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             texts = raw_texts(batch.column("text"))
             parts = [text_statistics(texts[lo:hi]) for lo, hi in blocks(texts)] or [tuple(np.empty(0, np.int64) for _ in range(5))]
             stats = [pa.array(np.concatenate(c).astype(np.int64)) for c in zip(*parts, strict=True)]

@@ -33,13 +33,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import ids_are_keys, parallelism, release, stored, with_keys, work_folder
-from .textkernel import Block, blocks, coded_slices, mixed, owner, prefix_hash, ragged, raw_texts, slice_hash
+from .textkernel import Block, blocks, coded_slices, mixed, owner, prefix_hash, ragged, raw_texts, sliced, slice_hash
 
 LENGTH, GRAM = 100, 32
 #: Text bytes whose segments are grouped in one task.
 TASK_BYTES = 16 << 20
 #: Segment bytes that one suffix sort holds.
-SORT_BYTES = 4 << 20
+SORT_BYTES = 2 << 20
 
 
 # ---- segments of a block of texts ------------------------------------------------------------------------------
@@ -215,7 +215,7 @@ def segment_rows(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     """Live segments (a: first window, b: place of the representative and further windows) and settled spans (a < 0)."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             texts, keys = raw_texts(batch.column("text")), batch.column("key").to_numpy()
             for lo, hi in blocks(texts):
                 block = Block(texts[lo:hi], b"")
@@ -259,7 +259,7 @@ def segment_bytes(docs: DataFrame, found: DataFrame, length: int = LENGTH) -> Da
     wanted = found.filter("a >= 0").groupBy("key").agg(F.collect_list(F.struct("h", "a", "b")).alias("parts"))
 
     def fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             texts, keys = raw_texts(batch.column("text")), batch.column("key").to_numpy()
             parts = batch.column("parts")
             for i, text in enumerate(texts):
@@ -360,7 +360,7 @@ def remove_repeats(documents: DataFrame, length: int = LENGTH, keep: list[str] |
     schema = docs.select(*held).schema.add("text", "string") if keep else "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             texts, spans_ = raw_texts(batch.column("text")), batch.column("spans")
             kept, removed, runs = [], [], []
             for i, text in enumerate(texts):

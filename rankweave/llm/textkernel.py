@@ -11,7 +11,9 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-BLOCK_BYTES = 4 << 20
+BLOCK_BYTES = 2 << 20
+#: Rows of an Arrow batch that are unpacked at a time.
+SLICE_ROWS = 1024
 
 #: The six ASCII white-space bytes.
 SPACE = np.zeros(256, dtype=bool)
@@ -26,6 +28,13 @@ def raw_texts(column: pa.Array) -> list[bytes]:
     return [x or b"" for x in column.cast(kind).to_pylist()]
 
 
+def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Parts of each batch, so that few texts are held as Python objects at once; an empty batch passes as it is."""
+    for batch in batches:
+        for at in range(0, max(batch.num_rows, 1), SLICE_ROWS):
+            yield batch.slice(at, SLICE_ROWS)
+
+
 def blocks(texts: list[bytes], limit: int = BLOCK_BYTES) -> Iterator[tuple[int, int]]:
     """Ranges of texts whose bytes together stay below the limit, one text at least."""
     first, held = 0, 0

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textkernel import Block, blocks, owner, raw_texts
+from .textkernel import Block, blocks, owner, raw_texts, sliced
 from .tokens import byte_cache, token_widths
 
 SCHEMA = "doc_id long, section int, start_char long, end_char long, n_tokens long, n_crossing long"
@@ -88,7 +88,7 @@ def count_tokens(docs: DataFrame, fields: list[str] | None = None, rule: str = "
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = byte_cache(path, pattern)
-        for batch in batches:
+        for batch in sliced(batches):
             ids = batch.column("doc_id").to_numpy(zero_copy_only=False) if not batch.column("doc_id").null_count else np.array(batch.column("doc_id").to_pylist(), object)
             parts = [raw_texts(batch.column(n)) for n in names]
             texts = parts[0] if len(parts) == 1 else [b"\n".join(p) for p in zip(*parts, strict=True)]

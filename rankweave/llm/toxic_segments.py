@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import label_fold, labelled_sample
-from .textkernel import Block, Words, blocks, owner, raw_texts, vocabulary_hash
+from .textkernel import Block, Words, blocks, owner, raw_texts, sliced, vocabulary_hash
 
 WORD_PLACES, STEM_PLACES, STEM_BYTES, SAMPLE = 1 << 18, 1 << 18, 4, 30_000
 WORD_PRIOR, STEM_PRIOR, DRIFT, SIGNIFICANT = 50.0, 5.0, 0.6, 0.01
@@ -151,7 +151,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", parts: int =
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = np.zeros((2, WORD_PLACES + STEM_PLACES), np.int64)
-        for batch in batches:
+        for batch in sliced(batches):
             texts, label_ = raw_texts(batch.column("text")), batch.column("label").to_numpy()
             for lo, hi in blocks(texts):
                 _, words, word, stem = tokens(texts[lo:hi])
@@ -174,7 +174,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", parts: int =
 
     def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = pickle.loads(plain)
-        for batch in batches:
+        for batch in sliced(batches):
             texts, label_ = raw_texts(batch.column("text")), batch.column("label").to_pylist()
             for lo, hi in blocks(texts):
                 _, words, word, stem = tokens(texts[lo:hi])
@@ -204,7 +204,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", parts: int =
 def _evidence_rows(docs: DataFrame, model: bytes, schema: str, own: list, emit) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = pickle.loads(model)
-        for batch in batches:
+        for batch in sliced(batches):
             texts = raw_texts(batch.column("text"))
             level, found = np.empty(0), []
             for lo, hi in blocks(texts):
