@@ -128,7 +128,7 @@ def signed(docs: DataFrame, coordinates: int = COORDINATES) -> DataFrame:
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in sliced(batches):
             texts, keys = raw_texts(batch.column("text")), batch.column("key")
-            for lo, hi in blocks(texts, 1 << 19):
+            for lo, hi in blocks(texts, 1 << 20):
                 element, counts, names = shingle_hashes(texts[lo:hi])
                 signature = signatures(element, counts, coordinates=coordinates)
                 bands = band_hashes(signature).view(np.int64)
@@ -224,30 +224,37 @@ def straggler_pairs(shared: DataFrame, roots: DataFrame, short: DataFrame, thres
 
     Signatures are compared in blocks: a bucket's members are split by a hash into blocks of about ``BLOCK``, and the
     members outside its main component, in blocks as well, are sent to each of them. Only pairs that may reach the
-    threshold leave a task.
+    threshold leave a task, and only from the first large bucket that both are in.
     """
     placed = shared.filter(F.col("count") > SMALL).join(roots.withColumnRenamed("node", "key"), "key", "left").withColumn("root", F.coalesce("root", "key"))
     sizes = placed.groupBy("bucket", "root").agg(F.count("*").alias("n"))
     main = sizes.groupBy("bucket").agg(F.max(F.struct("n", "root")).alias("most"), F.sum("n").alias("all"), F.count("*").alias("parts")).filter("parts > 1")
     blocks_of = lambda n: F.ceil(n / BLOCK).cast("int")
     main = main.select("bucket", F.col("most.root").alias("main"), blocks_of(F.col("all")).alias("blocks"), blocks_of(F.col("all") - F.col("most.n")).alias("outer_blocks"))
-    rows = placed.select("bucket", "key", "root").join(main, "bucket").join(short, "key").withColumn("mark", F.xxhash64("key", "bucket"))
-    inner = rows.select("bucket", F.pmod("mark", "blocks").alias("block"), F.explode(F.sequence(F.lit(0), F.col("outer_blocks") - 1)).alias("outer"), F.lit(False).alias("outside"), "key", "root", "short")
-    outer = rows.filter("root <> main").select("bucket", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - F.lit(1).cast("long"))).alias("block"), F.pmod("mark", "outer_blocks").cast("int").alias("outer"), F.lit(True).alias("outside"), "key", "root", "short")
+    # at most one bucket per band
+    lists = placed.groupBy("key").agg(F.array_sort(F.collect_list("bucket")).alias("buckets"))
+    rows = placed.select("bucket", "key", "root").join(main, "bucket").join(short, "key").join(lists, "key").withColumn("mark", F.xxhash64("key", "bucket"))
+    inner = rows.select("bucket", F.pmod("mark", "blocks").alias("block"), F.explode(F.sequence(F.lit(0), F.col("outer_blocks") - 1)).alias("outer"), F.lit(False).alias("outside"), "key", "root", "short", "buckets")
+    outer = rows.filter("root <> main").select("bucket", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - F.lit(1).cast("long"))).alias("block"), F.pmod("mark", "outer_blocks").cast("int").alias("outer"), F.lit(True).alias("outside"), "key", "root", "short", "buckets")
     floor = threshold - _error(threshold)
 
     def compare(held: list[pa.RecordBatch]) -> pa.RecordBatch:
         group = pa.Table.from_batches(held).combine_chunks()
         outside = group.column("outside").to_numpy()
         key, root = group.column("key").to_numpy(), group.column("root").to_numpy()
+        bucket = group.column("bucket")[0].as_py()
         sign = np.frombuffer(b"".join(group.column("short").to_pylist()), np.uint8).reshape(-1, COORDINATES)
         mine = np.flatnonzero(~outside)
         out = []
         for x in np.flatnonzero(outside):
             other = mine[root[mine] != root[x]]
             s = _similarity(sign[other], sign[x])
-            near = s > floor
-            out += [(min(key[x], k), max(key[x], k), v) for k, v in zip(key[other[near]], s[near], strict=True)]
+            near = np.flatnonzero(s > floor)
+            own = group.column("buckets")[int(x)].values.to_numpy()
+            for y in near.tolist():
+                theirs = group.column("buckets")[int(other[y])].values.to_numpy()
+                if np.intersect1d(own, theirs, assume_unique=True)[0] == bucket:
+                    out.append((min(key[x], key[other[y]]), max(key[x], key[other[y]]), s[y]))
         columns = zip(*out, strict=True) if out else ([], [], [])
         return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.float64()), strict=True)], names=["a", "b", "similarity"])
 

@@ -6,6 +6,7 @@ block limit is a block of its own.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,11 +29,22 @@ def raw_texts(column: pa.Array) -> list[bytes]:
     return [x or b"" for x in column.cast(kind).to_pylist()]
 
 
+def _give_back() -> None:
+    """Returns freed memory to the system: worker processes outlive their tasks, and share an executor's memory with its JVM."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass  # a C library without it
+
+
 def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Parts of each batch, so that few texts are held as Python objects at once; an empty batch passes as it is."""
     for batch in batches:
         for at in range(0, max(batch.num_rows, 1), SLICE_ROWS):
             yield batch.slice(at, SLICE_ROWS)
+        del batch
+        _give_back()
 
 
 def blocks(texts: list[bytes], limit: int = BLOCK_BYTES) -> Iterator[tuple[int, int]]:
