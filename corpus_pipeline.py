@@ -8,14 +8,13 @@ from rankweave.llm import factor_machine
 from rankweave.llm.dart_minhash import one_of_each_class
 from rankweave.llm.decontaminate import clean_documents
 from rankweave.llm.genetic_packing import pack_documents
-from rankweave.llm.shared import stored, table, work_folder
+from rankweave.llm.shared import small_batches, stored, table, work_folder
 from rankweave.llm.suffix_dedup import remove_repeats
 from rankweave.plans.session import ship_package
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier accepts."""
-    ship_package(spark)
     model = factor_machine.train(docs, table(spark, sf_dir, "labels"))
     return factor_machine.score(docs, model, keep=docs.columns)
 
@@ -40,12 +39,16 @@ def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return pack_documents(docs)
 
 
+def _ready(stage):
+    return lambda spark, docs, sf_dir: stage(small_batches(ship_package(spark)), docs, sf_dir)
+
+
 STAGES = [
-    ("quality classifier", quality),
-    ("near-duplicates", near_duplicates),
-    ("suffix-array dedup", repeated_strings),
-    ("decontamination", decontaminated),
-    ("packing", packed),
+    ("quality classifier", _ready(quality)),
+    ("near-duplicates", _ready(near_duplicates)),
+    ("suffix-array dedup", _ready(repeated_strings)),
+    ("decontamination", _ready(decontaminated)),
+    ("packing", _ready(packed)),
 ]
 
 #: Hashing, training and packing have no SQL form; tests hold the stages against brute force.

@@ -10,12 +10,12 @@ from .decontaminate import CONTAMINATION_SQL, find_contamination
 from .extendible_shards import assign_shards, shards_sql
 from .genetic_packing import pack_documents
 from .robust_outliers import judge
-from .shared import table
+from .shared import small_batches, table
 from .suffix_dedup import remove_repeats
 from .token_attribution import count_tokens
 from .warc_store import ROUND_TRIP_SQL, round_trip
 
-QUERIES = {
+_QUERIES = {
     "pipeline": lambda spark, d: import_module("corpus_pipeline").run(spark, d),
     "op1_decontamination": lambda spark, d: find_contamination(table(spark, d, "documents"), table(spark, d, "benchmark")),
     "op2_suffix_dedup": lambda spark, d: remove_repeats(table(spark, d, "documents")),
@@ -29,6 +29,8 @@ QUERIES = {
     "op10_warc_round_trip": lambda spark, d: round_trip(table(spark, d, "pages")),
 }
 
+QUERIES = {name: (lambda spark, d, f=f: f(small_batches(spark), d)) for name, f in _QUERIES.items()}
+
 ORACLES = {
     "op1_decontamination": CONTAMINATION_SQL,
     "op4_extendible_shards": shards_sql(),

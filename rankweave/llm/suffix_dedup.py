@@ -39,7 +39,7 @@ LENGTH, GRAM = 100, 32
 #: Text bytes whose segments are grouped in one task.
 TASK_BYTES = 16 << 20
 #: Segment bytes that one suffix sort holds.
-SORT_BYTES = 2 << 20
+SORT_BYTES = 1 << 20
 
 
 # ---- segments of a block of texts ------------------------------------------------------------------------------
