@@ -155,6 +155,7 @@ def mine(
         order = sorted(good, key=lambda i: joined[keep[i]][0])
         levels.append(Level(k, [joined[keep[i]][0] for i in order], [sums[i] for i in order]))
         k += 1
+    rows.unpersist()  # a later use, such as members, packs them again
     return MiningResult(spark, columns, r, n, by_row, ties, levels, ledger, rows)
 
 

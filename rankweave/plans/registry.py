@@ -435,14 +435,14 @@ query("scale_reps", f"SELECT row_id, col_id, rep::INT AS rep, round(value, 4) AS
 )
 query(
     "scale_cols",
-    f"""WITH s AS ({_STATS}), k AS (SELECT col_id AS template, (row_number() OVER (ORDER BY col_id) - 1) AS at FROM (SELECT DISTINCT col_id FROM s)),
-x AS (SELECT 'x' || lpad(i::VARCHAR, 4, '0') AS name, (SELECT count(*) FROM k) AS m FROM (SELECT unnest(range(7, 10)) AS i)), p AS (SELECT name, template FROM x JOIN k ON {hash_pick_sql("'7|column|' || name", 'm')} = at)
+    f"""WITH s AS ({_STATS}), k AS (SELECT col_id AS template, (row_number() OVER (ORDER BY col_id) - 1) AS place FROM (SELECT DISTINCT col_id FROM s)),
+x AS (SELECT 'x' || lpad(i::VARCHAR, 4, '0') AS name, (SELECT count(*) FROM k) AS m FROM (SELECT unnest(range(7, 10)) AS i)), p AS (SELECT name, template FROM x JOIN k ON {hash_pick_sql("'7|column|' || name", 'm')} = place)
 SELECT row_id, col_id, rep::INT AS rep, round(value, 4) AS value FROM (SELECT row_id, col_id, rep, value FROM ({cells_sql('m1')}) UNION ALL SELECT row_id, col_id, rep, {_DRAW} FROM (SELECT row_id, name AS col_id, unnest([1, 2, 3, 4]) AS rep, mean, sd FROM s JOIN p ON s.col_id = p.template))""",
 )(lambda spark, d: scaling.scale_columns(regularise(matrix(spark, d, "m1")), 10, 7).withColumn("value", F.round("value", 4)))
 query(
     "scale_rows",
-    f"""WITH s AS ({_STATS}), k AS (SELECT row_id AS template, (row_number() OVER (ORDER BY row_id) - 1) AS at FROM (SELECT DISTINCT row_id FROM s)), n AS (SELECT count(*) AS n FROM k),
-x AS (SELECT 'y' || lpad(i::VARCHAR, 9, '0') AS name, n FROM n, range(n.n, greatest(n.n, 150)) t(i)), p AS (SELECT name, template FROM x JOIN k ON {hash_pick_sql("'7|row|' || name", 'n')} = at)
+    f"""WITH s AS ({_STATS}), k AS (SELECT row_id AS template, (row_number() OVER (ORDER BY row_id) - 1) AS place FROM (SELECT DISTINCT row_id FROM s)), n AS (SELECT count(*) AS n FROM k),
+x AS (SELECT 'y' || lpad(i::VARCHAR, 9, '0') AS name, n FROM n, range(n.n, greatest(n.n, 150)) t(i)), p AS (SELECT name, template FROM x JOIN k ON {hash_pick_sql("'7|row|' || name", 'n')} = place)
 SELECT row_id, col_id, rep::INT AS rep, round(value, 4) AS value FROM (SELECT row_id, col_id, rep, value FROM ({cells_sql('m1')}) UNION ALL SELECT row_id, col_id, rep, {_DRAW} FROM (SELECT p.name AS row_id, col_id, unnest([1, 2, 3, 4]) AS rep, mean, sd FROM s JOIN p ON s.row_id = p.template))""",
 )(lambda spark, d: scaling.scale_rows(regularise(matrix(spark, d, "m1")), 150, 7).withColumn("value", F.round("value", 4)))
 
@@ -543,12 +543,12 @@ def _times(df: DataFrame) -> DataFrame:
 query("op_tumbling", "SELECT epoch(time_bucket(INTERVAL 1 HOUR, ts))::BIGINT AS start, epoch(time_bucket(INTERVAL 1 HOUR, ts))::BIGINT + 3600 AS \"end\", event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1, 2, 3")(
     lambda spark, d: _times(live.windowed_counts(read_table(spark, d, "events"), "1 hour"))
 )
-query("op_sliding", "SELECT s AS start, s + 3600 AS \"end\", event_type, count(*) AS n, round(sum(value), 4) AS total FROM (SELECT *, (epoch(ts)::BIGINT // 1800) * 1800 - 1800 * unnest([0, 1]) AS s FROM events) GROUP BY 1, 2, 3")(
+query("op_sliding", "SELECT s AS start, s + 3600 AS \"end\", event_type, count(*) AS n, round(sum(value), 4) AS total FROM (SELECT *, (floor(epoch(ts))::BIGINT // 1800) * 1800 - 1800 * unnest([0, 1]) AS s FROM events) GROUP BY 1, 2, 3")(
     lambda spark, d: _times(live.windowed_counts(read_table(spark, d, "events"), "1 hour", "30 minutes"))
 )
 query(
     "op_session",
-    "SELECT user_id, epoch(min(ts))::BIGINT AS start, epoch(max(ts))::BIGINT + 1800 AS \"end\", count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, s",
+    "SELECT user_id, floor(epoch(min(ts)))::BIGINT AS start, floor(epoch(max(ts)))::BIGINT + 1800 AS \"end\", count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT *, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, s",
 )(lambda spark, d: _times(live.sessions(read_table(spark, d, "events"))))
 
 

@@ -13,6 +13,7 @@ from rankweave.operators.miner import MiningResult, mine
 from rankweave.operators.scaling import scale_matrix
 from rankweave.operators.support import Threshold
 from rankweave.operators.ttest import mine_ttest, significant_pairs
+from rankweave.sources.work import written
 from rankweave.operators.validation import category_enrichment, fraction_enriched, fraction_significant, interaction_significance, odds_ratios, pattern_sample, sampled
 
 CRISP = [("crisp-1", ("rep", 1)), ("crisp-2", ("rep", 2)), ("crisp-3", ("rep", 3)), ("crisp-avg", "avg"), ("crisp-med", "med")]
@@ -26,7 +27,7 @@ def mine_crisp(cells: DataFrame, threshold: Threshold, summary, max_len: int | N
 
 def model_members(cells: DataFrame, threshold: Threshold, max_len: int, inclusion: tuple[float, ...] = (0.7, 0.8)) -> DataFrame:
     """model, len, pattern, row_id of all crisp models and the fractional model at each inclusion threshold."""
-    complete = regularise(cells)
+    complete = written(regularise(cells))
     parts = []
     for name, summary in CRISP:
         if isinstance(summary, tuple) and not complete.filter(F.col("rep") == summary[1]).take(1):
@@ -34,7 +35,7 @@ def model_members(cells: DataFrame, threshold: Threshold, max_len: int, inclusio
         parts.append(mine_crisp(complete, threshold, summary, max_len).members(1.0).withColumn("model", F.lit(name)))
     fractional = mine(complete, threshold, max_len=max_len)
     parts += [fractional.members(t).withColumn("model", F.lit(f"fractional-{t}")) for t in inclusion]
-    return reduce(DataFrame.unionByName, parts).select("model", "len", "pattern", "row_id")
+    return written(reduce(DataFrame.unionByName, parts).select("model", "len", "pattern", "row_id"))
 
 
 def _keyed(members: DataFrame) -> DataFrame:
@@ -104,7 +105,7 @@ def test_model_comparison(cells: DataFrame, edges: DataFrame, share: float, alph
         steps = patterns.withColumn("at", F.split("pattern", "<")).select("len", "pattern", F.explode(F.transform(F.sequence(F.lit(1), F.size("at") - 1), lambda i: F.struct(F.element_at("at", i).alias("a"), F.element_at("at", i + 1).alias("b")))).alias("s"))
         found = steps.select("len", "pattern", "s.a", "s.b").join(pairs, ["a", "b"]).groupBy("len", "pattern", "row_id").agg(F.count("*").alias("n")).filter("n = len - 1")
         members.append(found.select(F.lit(f"t-test-{alpha}").alias("model"), "len", "pattern", "row_id"))
-    return odds_table(reduce(DataFrame.unionByName, members), edges, rows)
+    return odds_table(written(reduce(DataFrame.unionByName, members)), edges, rows)
 
 
 def cost(cells: DataFrame, share: float, bound: str, verify: str = "array", max_len: int | None = None) -> tuple:
@@ -113,7 +114,6 @@ def cost(cells: DataFrame, share: float, bound: str, verify: str = "array", max_
     result = mine(cells, Threshold.share(share), bound=bound, verify=verify, max_len=max_len)
     seconds = time.perf_counter() - began
     rows = [r for r in result.ledger_rows if r[0] > 2]
-    result.rows.unpersist()
     return (result.n_rows, len(result.columns), result.replicates, share, bound, verify, seconds, sum(r[2] for r in rows), sum(r[3] for r in rows), result.ratio())
 
 

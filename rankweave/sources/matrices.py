@@ -83,8 +83,8 @@ SOURCES = {
     "m2": Source(_m2, 3, _sql("l_partkey", "year(l_shipdate)", "l_extendedprice", "lineitem", _LINE_SQL)),
     "m3": Source(_m3, 4, _sql("user_id", "event_type", "value", "events", "event_id")),
     "m4": Source(_m4, 4, _sql("c_nationkey", "month(o_orderdate)", "o_totalprice", "orders JOIN customer ON o_custkey = c_custkey", "o_orderkey")),
-    "m5": Source(_m5, 4, _sql("at", "label", "v", "(SELECT vec_id, label, unnest(embedding) AS v, generate_subscripts(embedding, 1) AS at FROM embeddings)", "vec_id")),
-    "m6": Source(_m6, 4, _sql("vec_id", "lpad(floor((at - 1) / 4)::INT::VARCHAR, 2, '0')", "v", "(SELECT vec_id, unnest(embedding) AS v, generate_subscripts(embedding, 1) AS at FROM embeddings)", "at")),
+    "m5": Source(_m5, 4, _sql("place", "label", "v", "(SELECT vec_id, label, unnest(embedding) AS v, generate_subscripts(embedding, 1) AS place FROM embeddings)", "vec_id")),
+    "m6": Source(_m6, 4, _sql("vec_id", "lpad(((place - 1) // 4)::VARCHAR, 2, '0')", "v", "(SELECT vec_id, unnest(embedding) AS v, generate_subscripts(embedding, 1) AS place FROM embeddings)", "place")),
     "m7": Source(_m7, 4, _sql("user_id", "floor(hour(ts) / 4)::INT", "value", "events", "event_id")),
     "m8": Source(_m8, 4, _sql("l_suppkey", "year(l_shipdate)::VARCHAR || '-' || l_returnflag", "l_extendedprice", "lineitem", _LINE_SQL)),
     "m9": Source(_m9, 4, _sql("l_suppkey", "floor((l_quantity - 1) / 5)::INT", _PRICE, "lineitem JOIN part ON l_partkey = p_partkey", _LINE_SQL)),
@@ -150,7 +150,7 @@ SAME_NATION_SQL = "SELECT a.s_suppkey::VARCHAR AS u, b.s_suppkey::VARCHAR AS v,
 
 
 def same_moment_sql(least: int, minutes: int = 5) -> str:
-    slots = f"(SELECT DISTINCT user_id, epoch(ts)::BIGINT // {60 * minutes} AS slot FROM events)"
+    slots = f"(SELECT DISTINCT user_id, floor(epoch(ts))::BIGINT // {60 * minutes} AS slot FROM events)"
     return f"""SELECT u::VARCHAR AS u, v::VARCHAR AS v, weight FROM (SELECT a.user_id AS u, b.user_id AS v, count(*) AS weight
 FROM {slots} a JOIN {slots} b ON a.slot = b.slot AND a.user_id < b.user_id GROUP BY 1, 2) WHERE weight >= {least}"""
 
