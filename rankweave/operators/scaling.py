@@ -1,7 +1,7 @@
 """Growing a replicated matrix by Gaussians fitted to its cells.
 
 Draws depend on (seed, row, column, replicate) alone, through md5, so a rerun, another partitioning or another engine
-gives the same values. A cell without variance repeats its mean.
+gives the same values (but for the last bits of the fitted moments). A cell without variance repeats its mean.
 """
 
 from __future__ import annotations

@@ -522,8 +522,8 @@ query("op_arrays", "SELECT vec_id, round(list_sum(list_transform(embedding[1:8],
 query("op_maps", f"SELECT row_id, count(DISTINCT col_id)::INT AS columns, max(value) FILTER (WHERE col_id = '1996' AND rep = 1) AS first_1996 FROM ({cells_sql('m1', complete=False)}) GROUP BY 1")(
     lambda spark, d: matrix(spark, d, "m1").groupBy("row_id", "col_id").agg(F.array_sort(F.collect_list(F.struct("rep", "value"))).alias("v")).groupBy("row_id").agg(F.map_from_entries(F.collect_list(F.struct("col_id", "v"))).alias("m")).select("row_id", F.size(F.map_keys("m")).alias("columns"), F.element_at("m", F.lit("1996"))[0]["value"].alias("first_1996"))
 )
-query("op_dates", "SELECT year(o_orderdate)::INT AS y, month(o_orderdate)::INT AS m, count(*) AS n, date_trunc('month', min(o_orderdate))::DATE AS start FROM orders GROUP BY 1, 2")(
-    lambda spark, d: read_table(spark, d, "orders").groupBy(F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m")).agg(F.count("*").alias("n"), F.date_trunc("month", F.min("o_orderdate").cast("timestamp")).cast("date").alias("start"))
+query("op_dates", "SELECT year(o_orderdate)::INT AS y, month(o_orderdate)::INT AS m, count(*) AS n, strftime(date_trunc('month', min(o_orderdate)), '%Y-%m-%d') AS start FROM orders GROUP BY 1, 2")(
+    lambda spark, d: read_table(spark, d, "orders").groupBy(F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m")).agg(F.count("*").alias("n"), F.date_trunc("month", F.min("o_orderdate").cast("timestamp")).cast("date").cast("string").alias("start"))
 )
 query("op_strings", "SELECT page_id, length(html) AS n, regexp_extract(url, '^https?://([^/]+)', 1) AS host, md5(url) AS name FROM pages")(
     lambda spark, d: read_table(spark, d, "pages").select("page_id", F.length("html").cast("long").alias("n"), F.regexp_extract("url", "^https?://([^/]+)", 1).alias("host"), F.md5(F.col("url").cast("binary")).alias("name"))
