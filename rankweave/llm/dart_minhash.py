@@ -233,7 +233,8 @@ def straggler_pairs(shared: DataFrame, roots: DataFrame, short: DataFrame, thres
     main = main.select("bucket", F.col("most.root").alias("main"), blocks_of(F.col("all")).alias("blocks"), blocks_of(F.col("all") - F.col("most.n")).alias("outer_blocks"))
     # at most one bucket per band
     lists = placed.groupBy("key").agg(F.array_sort(F.collect_list("bucket")).alias("buckets"))
-    rows = placed.select("bucket", "key", "root").join(main, "bucket").join(short, "key").join(lists, "key").withColumn("mark", F.xxhash64("key", "bucket"))
+    known = lists.join(short, "key")
+    rows = placed.select("bucket", "key", "root").join(main, "bucket").join(known, "key").withColumn("mark", F.xxhash64("key", "bucket"))
     inner = rows.select("bucket", F.pmod("mark", "blocks").alias("block"), F.explode(F.sequence(F.lit(0), F.col("outer_blocks") - 1)).alias("outer"), F.lit(False).alias("outside"), "key", "root", "short", "buckets")
     outer = rows.filter("root <> main").select("bucket", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - F.lit(1).cast("long"))).alias("block"), F.pmod("mark", "outer_blocks").cast("int").alias("outer"), F.lit(True).alias("outside"), "key", "root", "short", "buckets")
     floor = threshold - _error(threshold)

@@ -118,8 +118,8 @@ def trained(dense: np.ndarray, bucket: np.ndarray, count: np.ndarray, label: np.
     }
     model = Model(state)
     share = label.mean() if len(label) else 0.5
-    if not 0 < share < 1:
-        state["bias"][0] = np.clip(np.log(max(share, 1e-9) / max(1 - share, 1e-9)), -20, 20)
+    if not len(label) or not 0 < share < 1:
+        state["bias"][0] = 0 if not len(label) else np.clip(np.log(max(share, 1e-9) / max(1 - share, 1e-9)), -20, 20)
         for name in ("dense_v", "word_v"):
             state[name][:] = 0
         return model

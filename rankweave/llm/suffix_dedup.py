@@ -12,8 +12,8 @@ is removed; all strings are judged on the input.
    by a join on the document.
 3. Within a group, equal segments collapse; the windows of the rest are put in suffix order by a mergesort whose
    comparisons find the common extension of two suffixes by binary search over polynomial prefix hashes.
-   Neighbours with an extension of ``LENGTH`` bytes are one string, which is verified byte by byte; where hashes have
-   collided, the strings themselves are coded instead.
+   Neighbours with an extension of ``LENGTH`` bytes are one string. The order is then verified byte by byte; where hashes
+   have collided, the strings themselves are coded instead.
 4. The removed spans of each document are merged and cut out.
 
 Defined cases: null text is empty; a text shorter than ``LENGTH`` keeps all its bytes; matches never cross documents.
@@ -171,8 +171,11 @@ def repeated_windows(buf: np.ndarray, prefix: np.ndarray, place: np.ndarray, gro
     order = pre[suffix.sort(place[pre], bounds, counts)]
     near = np.flatnonzero(group[order[1:]] == group[order[:-1]])
     a, b = place[order[near]], place[order[near + 1]]
-    equal = suffix.extension(a, b) == length
-    verified = same_bytes(buf, a[equal], b[equal], np.full(int(equal.sum()), length, np.int64))
+    # the order is verified on bytes: neighbours agree on their extension, and the earlier one is smaller after it
+    extension = suffix.extension(a, b)
+    equal = extension == length
+    after = np.where(equal, 0, extension)
+    verified = same_bytes(buf, a, b, extension) & (equal | (buf[a + after] < buf[b + after]))
     if verified.all():
         fresh = np.ones(len(order), bool)
         fresh[near[equal] + 1] = False
