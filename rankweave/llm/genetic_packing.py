@@ -28,6 +28,8 @@ from .textkernel import Block, blocks, raw_texts, sliced
 from .tokens import word_cache, word_ids
 
 CAPACITY, END_TOKEN, BLOCK_PIECES, ISLANDS, EPOCHS, GENERATIONS, POPULATION = 4096, 1, 8192, 3, 2, 12, 4
+#: Text that is encoded at a time: the larger, the fewer distinct pieces are looked up.
+ENCODE_BYTES = 4 << 20
 #: A bin filled to this share is never dissolved.
 FULL_ENOUGH = 0.98
 
@@ -48,7 +50,7 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY,
         for batch in sliced(batches):
             texts, ids = raw_texts(batch.column("text")), batch.column("doc_id").to_pylist()
             rows: list[tuple] = []
-            for lo, hi in blocks(texts):
+            for lo, hi in blocks(texts, ENCODE_BYTES):
                 flat, counts = word_ids(Block(texts[lo:hi]), cache)
                 at = 0
                 for i, n in zip(range(lo, hi), counts.tolist(), strict=True):
@@ -59,6 +61,7 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY,
                         rows.append((ids[i], piece, begin, len(part), zlib.crc32(part.tobytes())))
             columns = zip(*rows, strict=True) if rows else [[]] * 5
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32"])
+        cache.clear()  # the worker process goes on to other work
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(encode, PIECES)
 

@@ -109,6 +109,7 @@ def count_tokens(docs: DataFrame, fields: list[str] | None = None, rule: str = "
                     [pa.array(ids[lo:hi][text], pa.int64()), pa.array((np.arange(len(text)) - first[text]).astype(np.int32)), pa.array(chars[start] - base), pa.array(chars[end] - base), pa.array(counts), pa.array(crossed)],
                     names=["doc_id", "section", "start_char", "end_char", "n_tokens", "n_crossing"],
                 )
+        cache.clear()  # the worker process goes on to other work
 
     columns = [F.col(f).cast("string").alias(n) for f, n in zip(fields or ["text"], names, strict=True)]
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), *columns).mapInArrow(count, SCHEMA)

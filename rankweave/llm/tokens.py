@@ -19,13 +19,13 @@ from .textkernel import SPACE, Block, coded_slices, ragged
 class PieceCache:
     """Token ids of distinct pieces. Forgets everything beyond a size, which costs time and changes no result."""
 
-    MAX_PIECES, MAX_IDS = 400_000, 6_000_000
+    MAX_PIECES, MAX_IDS = 1_000_000, 16_000_000
 
     def __init__(self, encode_many: Callable[[list[bytes]], list[list[int]]]):
         self._encode_many = encode_many
-        self._clear()
+        self.clear()
 
-    def _clear(self) -> None:
+    def clear(self) -> None:
         self.known: dict[bytes, int] = {}
         self.flat, self.used = np.empty(1 << 16, np.uint32), 0
         self.begin, self.count = np.empty(1 << 14, np.int64), np.empty(1 << 14, np.int64)
@@ -33,7 +33,7 @@ class PieceCache:
     def lookup(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Start and number of each piece's ids in ``flat``."""
         if len(self.known) > self.MAX_PIECES or self.used > self.MAX_IDS:
-            self._clear()
+            self.clear()
         known = self.known
         new = [p for p in pieces if p not in known]
         if new:
