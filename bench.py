@@ -6,6 +6,8 @@ import json
 import os
 import time
 
+from pyspark.sql import DataFrame
+
 from rankweave.operators.matrix import regularise
 from rankweave.operators.miner import mine
 from rankweave.operators.scaling import scale_matrix
@@ -33,18 +35,21 @@ def main() -> None:
         registry.QUERIES[name](spark, SF_DIR).write.format("noop").mode("overwrite").save()
         seconds[name] = round(time.perf_counter() - began, 3)
     base = regularise(matrix(spark, SF_DIR, "m8"))
+    grown: dict[tuple, DataFrame] = {}
     for name, (rows, columns, replicates, share) in SIZES.items():
-        cells = scale_matrix(base, rows, columns, replicates, 1).repartition(CPUS, "row_id").persist()
-        cells.count()
+        size = (rows, columns, replicates)
+        if size not in grown:
+            grown[size] = scale_matrix(base, *size, 1).repartition(CPUS, "row_id").persist()
+            grown[size].count()
+        cells = grown[size]
         # the product kernel is the default; counting arrays per candidate are the comparators' common verifier
         for label, bound, verify in (("ht", "ht", "product"), ("ht_array", "ht", "array"), ("min_array", "min", "array"), ("basic_array", "none", "array")):
-            if label != "ht" and name != "25k_20_4_rho20":
+            if label != "ht" and name != "25k_20_4_rho10":
                 continue
             began = time.perf_counter()
             result = mine(cells, Threshold.share(share), bound=bound, verify=verify)
             seconds[f"{name}_{label}"] = round(time.perf_counter() - began, 3)
             ratios[f"{name}_{label}"] = round(result.ratio(), 4)
-        cells.unpersist()
     print(json.dumps({"metric": "mining_and_validation_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "ratios": ratios, "sf": SF_DIR.rstrip("/").rsplit("sf", 1)[-1]}))
 
 
