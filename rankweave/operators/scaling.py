@@ -37,11 +37,14 @@ def _numbered(names: DataFrame, name: str) -> DataFrame:
 
 
 def scale_columns(cells: DataFrame, columns: int, seed: int) -> DataFrame:
-    """Adds columns x<number>, each drawn from the cells of an existing column picked by a hash."""
+    """Adds columns x<number> up to ``columns`` in all, each drawn from the cells of an existing column picked by a hash.
+
+    Every existing column stays, also where there are more than ``columns``.
+    """
     known = _numbered(cells.select("col_id"), "col_id")
     m = known.count()
     if columns <= m:
-        return cells.join(known.filter(F.col("at") < columns).select(F.col("template").alias("col_id")), "col_id", "left_semi").select("row_id", "col_id", "rep", "value")
+        return cells.select("row_id", "col_id", "rep", "value")
     new = cells.sparkSession.range(m, columns).select(F.concat(F.lit("x"), F.lpad(F.col("id").cast("string"), 4, "0")).alias("name"))
     picked = new.withColumn("at", hash_pick(F.concat_ws("|", F.lit(str(seed)), F.lit("column"), "name"), F.lit(m))).join(F.broadcast(known), "at")
     models = cell_models(cells).join(F.broadcast(picked.select(F.col("template").alias("col_id"), "name")), "col_id")
@@ -50,12 +53,15 @@ def scale_columns(cells: DataFrame, columns: int, seed: int) -> DataFrame:
 
 
 def scale_rows(cells: DataFrame, rows: int, seed: int) -> DataFrame:
-    """Adds rows y<number>, each drawn from the cells of an existing row picked by a hash."""
+    """Adds rows y<number> up to ``rows`` in all, each drawn from the cells of an existing row picked by a hash.
+
+    Every existing row stays, also where there are more than ``rows``.
+    """
     ids = cells.select("row_id")
     known = _numbered(ids, "row_id")
     n = known.count()
     if rows <= n:
-        return cells.join(known.filter(F.col("at") < rows).select(F.col("template").alias("row_id")), "row_id", "left_semi").select("row_id", "col_id", "rep", "value")
+        return cells.select("row_id", "col_id", "rep", "value")
     new = cells.sparkSession.range(n, rows).select(F.concat(F.lit("y"), F.lpad(F.col("id").cast("string"), 9, "0")).alias("name"))
     picked = new.withColumn("at", hash_pick(F.concat_ws("|", F.lit(str(seed)), F.lit("row"), "name"), F.lit(n))).join(known, "at").select(F.col("template").alias("row_id"), "name")
     models = picked.join(cell_models(cells), "row_id")
@@ -64,5 +70,8 @@ def scale_rows(cells: DataFrame, rows: int, seed: int) -> DataFrame:
 
 
 def scale_matrix(cells: DataFrame, rows: int, columns: int, replicates: int, seed: int = 1) -> DataFrame:
-    """Replicates first, then columns, then rows, as the larger draws then follow the fitted cells."""
+    """Replicates first, then columns, then rows, as the larger draws then follow the fitted cells.
+
+    ``rows`` and ``columns`` are lower bounds: all of the base stays.
+    """
     return scale_rows(scale_columns(scale_replicates(cells, replicates, seed), columns, seed), rows, seed)

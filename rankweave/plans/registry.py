@@ -449,10 +449,17 @@ SELECT row_id, col_id, rep::INT AS rep, round(value, 4) AS value FROM (SELECT ro
 
 @query("scale_mine")
 def scale_mine(spark: SparkSession, d: str) -> DataFrame:
-    return shown(mine(scaling.scale_matrix(regularise(matrix(spark, d, "m8")), 500, 10, 4, 3), Threshold.share("0.2"), max_len=4).patterns)
+    return shown(mine(scaling.scale_matrix(regularise(matrix(spark, d, "m8")), 25_000, 20, 4, 3), Threshold.share("0.2")).patterns)
 
 
-for _axis, _sizes in (("rows", [(100, 8, 4, 0.2), (400, 8, 4, 0.2)]), ("columns", [(200, 6, 4, 0.2), (200, 10, 4, 0.2)]), ("replicates", [(200, 8, 2, 0.2), (200, 8, 6, 0.2)]), ("rho", [(200, 8, 4, 0.1), (200, 8, 4, 0.3)])):
+# sizes are lower bounds: all rows and all 21 columns of the base are in every run
+_SWEEPS = {
+    "rows": [(n, 20, 4, 0.2) for n in (1000, 5000, 10_000, 25_000)],
+    "columns": [(25_000, m, 4, 0.2) for m in (20, 25, 30)],
+    "replicates": [(25_000, 20, r, 0.2) for r in (2, 4, 6, 8, 10)],
+    "rho": [(25_000, 20, 4, s) for s in (0.1, 0.15, 0.2, 0.25, 0.3)],
+}
+for _axis, _sizes in _SWEEPS.items():
     query(f"cost_by_{_axis}")(lambda spark, d, _sizes=_sizes: workloads.cost_sweep(regularise(matrix(spark, d, "m8")), _sizes))
 
 

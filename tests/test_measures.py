@@ -72,6 +72,13 @@ def test_scaling_is_deterministic_and_fits(spark):
     assert many.m == pytest.approx(mean, abs=0.2) and many.s == pytest.approx(sd, rel=0.06)
 
 
+def test_scaling_keeps_the_whole_base(spark):
+    c = cells(spark, TRIPLE)
+    for rows, columns in ((2, 2), (4, 4), (2, 6), (6, 2)):
+        grown = scaling.scale_matrix(c, rows, columns, 3, 1)
+        assert c.exceptAll(grown).count() == 0 and grown.count() == max(4, rows) * max(4, columns) * 3
+
+
 @pytest.mark.parametrize("fmt", ["parquet", "csv", "json", "orc"])
 def test_formats(spark, tmp_path, fmt):
     c = cells(spark, TRIPLE)
