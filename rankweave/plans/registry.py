@@ -359,24 +359,25 @@ h AS (SELECT pattern, count(*) AS size, count(*) FILTER (WHERE row_id IN (SELECT
 SELECT pattern, size, marked, {fisher_sql('t.n', 't.k', 'size', 'marked')} AS p FROM h, t"""
 
 
-_PARITY = "SELECT u, v, weight FROM ({e}) WHERE u::BIGINT % 3 = 0"
-_SOME = _PARITY.format(e=shared_orders_sql("l_suppkey", 35))
+_E2S = shared_orders_sql("l_suppkey", 35)
+_SAMPLES = (50, 100)
 
 
-def some_edges(spark, d) -> DataFrame:
-    """Edges of one third of the suppliers, so that not every row interacts."""
-    return edges(spark, d, "e2s").filter("cast(u as bigint) % 3 = 0")
+def fisher(spark, d, size: int) -> DataFrame:
+    """pattern, size, marked and p of equal-size samples of the members, against all of e2s."""
+    members = validation.sampled(members_m1(spark, d, 0.5).select("pattern", "row_id"), size)
+    return validation.interaction_significance(members, edges(spark, d, "e2s"), workloads.rows_of(matrix(spark, d, "m1")))
 
 
 query("sample10_m1", _sample_sql(_FEW, 10))(lambda spark, d: validation.sampled(members_m1(spark, d, 0.5).select("pattern", "row_id"), 10))
-query("fisher_m1", f"SELECT pattern, size, marked, round(p, 6) AS p FROM ({_fisher_members_sql(_sample_sql(_FEW, 10), _SOME, _ROWS)})")(
-    lambda spark, d: validation.interaction_significance(validation.sampled(members_m1(spark, d, 0.5).select("pattern", "row_id"), 10), some_edges(spark, d), workloads.rows_of(matrix(spark, d, "m1"))).withColumn("p", F.round("p", 6))
+query("fisher_m1", " UNION ALL ".join(f"SELECT pattern, size, marked, round(p, 6) AS p FROM ({_fisher_members_sql(_sample_sql(_FEW, n), _E2S, _ROWS)})" for n in _SAMPLES))(
+    lambda spark, d: reduce(DataFrame.unionByName, [fisher(spark, d, n) for n in _SAMPLES]).withColumn("p", F.round("p", 6))
 )
 query("fisher_pairs_m1")(
     lambda spark, d: validation.pair_significance(members_m1(spark, d, 0.5).select("pattern", "row_id"), edges(spark, d, "e1s"), workloads.rows_of(matrix(spark, d, "m1"))).withColumn("p", F.round("p", 6))
 )
-query("sig_fraction_m1", f"SELECT count(*) AS patterns, round(avg(CASE WHEN p < 0.05 THEN 1.0 ELSE 0.0 END), 9)::DOUBLE AS fraction FROM ({_fisher_members_sql(_sample_sql(_FEW, 10), _SOME, _ROWS)})")(
-    lambda spark, d: validation.fraction_significant(validation.interaction_significance(validation.sampled(members_m1(spark, d, 0.5).select("pattern", "row_id"), 10), some_edges(spark, d), workloads.rows_of(matrix(spark, d, "m1"))), 0.05).withColumn("fraction", F.round("fraction", 9))
+query("sig_fraction_m1", " UNION ALL ".join(f"SELECT {n} AS sample, count(*) AS patterns, round(avg(CASE WHEN p < 0.01 THEN 1.0 ELSE 0.0 END), 9)::DOUBLE AS fraction FROM ({_fisher_members_sql(_sample_sql(_FEW, n), _E2S, _ROWS)})" for n in _SAMPLES))(
+    lambda spark, d: reduce(DataFrame.unionByName, [validation.fraction_significant(fisher(spark, d, n)).select(F.lit(n).alias("sample"), "patterns", F.round("fraction", 9).alias("fraction")) for n in _SAMPLES])
 )
 _BH = f"""WITH m AS MATERIALIZED ({_FEW}), k AS MATERIALIZED (SELECT DISTINCT row_id, category FROM ({REGION_SQL}) WHERE row_id IN ({_ROWS})),
 n AS (SELECT count(*) AS n FROM ({_ROWS})), z AS (SELECT pattern, count(*) AS size FROM m GROUP BY 1), c AS (SELECT category, count(*) AS marked FROM k GROUP BY 1),

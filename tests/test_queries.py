@@ -34,3 +34,24 @@ def test_entry(spark):
 
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def _against_duckdb(spark, d, name):
+    con = duckdb.connect()
+    for t in TABLES:
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{d}/{t}.parquet'")
+    got, want = _plain(registry.QUERIES[name](spark, d).toPandas()), _plain(con.execute(registry.ORACLES[name]).df())
+    pd.testing.assert_frame_equal(got, want)
+    return got
+
+
+def test_significance_takes_the_whole_graph(spark):
+    d = "/root/testdata/sf0.01"
+    marked = {r[0] for r in registry.validation.interacting_rows(registry.edges(spark, d, "e2s")).collect()}
+    got = _against_duckdb(spark, d, "fisher_m1")
+    assert any(int(x) % 3 for x in marked) and set(got["size"]) == {"50"}
+    members = registry.validation.sampled(registry.members_m1(spark, d, 0.5).select("pattern", "row_id"), 50).collect()
+    want = {p: 0 for p in got["pattern"]}
+    for r in members:
+        want[r.pattern] += r.row_id in marked
+    assert dict(zip(got["pattern"], got["marked"].astype(int), strict=True)) == want
