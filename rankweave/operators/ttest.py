@@ -39,11 +39,13 @@ def anova_f(cells: DataFrame) -> DataFrame:
     return pairs.select("row_id", F.col("col_id_a").alias("a"), F.col("col_id_b").alias("b"), (between / within).alias("f"))
 
 
-def mine_ttest(cells: DataFrame, least_rows: int, alpha: float, max_len: int) -> DataFrame:
+def mine_ttest(cells: DataFrame, least_rows: int, alpha: float, max_len: int | None = None) -> DataFrame:
     """len, pattern (a<b<c), rows: patterns whose every neighbouring pair is significant in at least ``least_rows`` rows.
 
-    The rows of a pattern are those its head and its tail share, so levels extend by a join on row and core.
+    The rows of a pattern are those its head and its tail share, so levels extend by a join on row and core. Without ``max_len``
+    they go on to the number of columns.
     """
+    max_len = max_len or cells.select("col_id").distinct().count()
     level = significant_pairs(cells, alpha).select("row_id", F.array("a", "b").alias("pattern"))
     out = None
     for k in range(2, max_len + 1):

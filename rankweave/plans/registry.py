@@ -325,7 +325,7 @@ def _model_members_sql(name: str, share: str, max_len: int, inclusion: tuple[flo
     return " UNION ALL ".join(f"SELECT '{label}' || '|' || len || '|' || pattern AS pattern, row_id FROM ({text})" for label, text in parts)
 
 
-def table4(spark, d, name: str, graph: str, share: str, max_len: int) -> DataFrame:
+def table4(spark, d, name: str, graph: str, share: str, max_len: int | None = None) -> DataFrame:
     cells = matrix(spark, d, name)
     return workloads.odds_table(workloads.model_members(cells, Threshold.share(share), max_len), edges(spark, d, graph), workloads.rows_of(cells)).withColumn("odds", F.round("odds", 6))
 
@@ -339,9 +339,9 @@ query("table4_m1", _table4_sql("m1", _E1S, "0.1", 3))(lambda spark, d: table4(sp
 _E5_SQL = ORACLES["edges_e5"]
 query("table4_m5", _table4_sql("m5", _E5_SQL, "0.1", 3))(lambda spark, d: table4(spark, d, "m5", "e5", "0.1", 3))
 for _g, _edge in (("e1s", _E1S), ("e2s", shared_orders_sql("l_suppkey", 35)), ("e3s", SAME_NATION_SQL)):
-    query(f"vary_interactions_{_g}", _table4_sql("m9", _edge, "0.1", 2))(lambda spark, d, _g=_g: table4(spark, d, "m9", _g, "0.1", 2))
+    query(f"vary_interactions_{_g}", _table4_sql("m9", _edge, "0.1", 10))(lambda spark, d, _g=_g: table4(spark, d, "m9", _g, "0.1"))
 for _share in ("0.02", "0.05", "0.2"):
-    query(f"vary_rho_m1_{_share[2:]}", _table4_sql("m1", _E1S, _share, 3))(lambda spark, d, _share=_share: table4(spark, d, "m1", "e1s", _share, 3))
+    query(f"vary_rho_m1_{_share[2:]}", _table4_sql("m1", _E1S, _share, 7))(lambda spark, d, _share=_share: table4(spark, d, "m1", "e1s", _share))
 for _name, _graph, _edge in (("m3", "e4", same_moment_sql(1)), ("m7", "e4", same_moment_sql(1))):
     query(f"vary_dataset_{_name}", _table4_sql(_name, _edge, "0.1", 3))(lambda spark, d, _name=_name, _graph=_graph: table4(spark, d, _name, _graph, "0.1", 3))
 
@@ -400,12 +400,12 @@ def enrichment_models(spark: SparkSession, d: str) -> DataFrame:
 
 @query("ttest_models_m1")
 def ttest_models(spark: SparkSession, d: str) -> DataFrame:
-    return workloads.test_model_comparison(matrix(spark, d, "m1"), edges(spark, d, "e1s"), 0.05, [0.01, 0.05, 0.1], 3)
+    return workloads.test_model_comparison(matrix(spark, d, "m1"), edges(spark, d, "e1s"), 0.05, [0.01, 0.05, 0.1])
 
 
 @query("grid_m1")
 def grid_m1(spark: SparkSession, d: str) -> DataFrame:
-    return workloads.grid({"m1": matrix(spark, d, "m1")}, [0.05, 0.1, 0.2], {"e1s": edges(spark, d, "e1s"), "e3s": edges(spark, d, "e3s")}, [10, 20], 3)
+    return workloads.grid({"m1": matrix(spark, d, "m1")}, [0.05, 0.1, 0.2], {"e1s": edges(spark, d, "e1s"), "e3s": edges(spark, d, "e3s")}, [10, 20])
 
 
 @query("last_common_m1")

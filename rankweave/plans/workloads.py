@@ -25,7 +25,7 @@ def mine_crisp(cells: DataFrame, threshold: Threshold, summary, max_len: int | N
     return mine(summarised(regularise(cells) if regular else cells, summary), threshold, max_len=max_len)
 
 
-def model_members(cells: DataFrame, threshold: Threshold, max_len: int, inclusion: tuple[float, ...] = (0.7, 0.8)) -> DataFrame:
+def model_members(cells: DataFrame, threshold: Threshold, max_len: int | None = None, inclusion: tuple[float, ...] = (0.7, 0.8)) -> DataFrame:
     """model, len, pattern, row_id of all crisp models and the fractional model at each inclusion threshold."""
     complete = written(regularise(cells))
     parts = []
@@ -73,12 +73,12 @@ def rows_of(cells: DataFrame) -> DataFrame:
     return regularise(cells).select("row_id").distinct()
 
 
-def vary_threshold(cells: DataFrame, edges: DataFrame, shares: list[float], max_len: int) -> DataFrame:
+def vary_threshold(cells: DataFrame, edges: DataFrame, shares: list[float], max_len: int | None = None) -> DataFrame:
     parts = [odds_table(model_members(cells, Threshold.share(s), max_len), edges, rows_of(cells)).withColumn("rho", F.lit(s)) for s in shares]
     return reduce(DataFrame.unionByName, parts)
 
 
-def grid(matrices: dict[str, DataFrame], shares: list[float], graphs: dict[str, DataFrame], samples: list[int], max_len: int) -> DataFrame:
+def grid(matrices: dict[str, DataFrame], shares: list[float], graphs: dict[str, DataFrame], samples: list[int], max_len: int | None = None) -> DataFrame:
     """matrix, rho, graph, model, len, measure, value: odds ratios, and significant fractions for each sample size."""
     parts = []
     for m, cells in matrices.items():
@@ -93,7 +93,7 @@ def grid(matrices: dict[str, DataFrame], shares: list[float], graphs: dict[str,
     return reduce(DataFrame.unionByName, parts)
 
 
-def test_model_comparison(cells: DataFrame, edges: DataFrame, share: float, alphas: list[float], max_len: int) -> DataFrame:
+def test_model_comparison(cells: DataFrame, edges: DataFrame, share: float, alphas: list[float], max_len: int | None = None) -> DataFrame:
     """model, len, patterns, odds: the t-test model at several levels beside the fractional one."""
     complete = regularise(cells)
     rows = rows_of(cells)

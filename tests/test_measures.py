@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 from rankweave.functions.statistics import fisher_upper, log_factorial, student_two_sided
 from rankweave.operators import scaling, ttest, validation
 from rankweave.operators.generate import generate, maximal
+from rankweave.operators.support import Threshold
+from rankweave.plans import workloads
 from rankweave.sources.tables import from_wide, read_matrix, to_wide, write_matrix
 from tests.fixtures import TRIPLE, cells
 
@@ -79,6 +81,14 @@ def test_scaling_keeps_the_whole_base(spark):
         assert c.exceptAll(grown).count() == 0 and grown.count() == max(4, rows) * max(4, columns) * 3
 
 
+def test_models_reach_the_longest_patterns(spark):
+    c = cells(spark, {i: {name: [10.0 * k + x + i / 8 for x in (0, 1, 2)] for k, name in enumerate("abcde")} for i in range(4)})
+    members = workloads.model_members(c, Threshold.share("0.5"), inclusion=(0.7,))
+    found = {(r.model, r.len): r.n for r in members.groupBy("model", "len").agg(F.countDistinct("pattern").alias("n")).collect()}
+    assert found == {(m, k): math.comb(5, k) for m in [name for name, _ in workloads.CRISP] + ["fractional-0.7"] for k in range(2, 6)}
+    assert {r.len: r.n for r in ttest.mine_ttest(c, 3, 0.05).groupBy("len").agg(F.count("*").alias("n")).collect()} == {k: math.comb(5, k) for k in range(2, 6)}
+
+
 @pytest.mark.parametrize("fmt", ["parquet", "csv", "json", "orc"])
 def test_formats(spark, tmp_path, fmt):
     c = cells(spark, TRIPLE)
@@ -93,7 +103,6 @@ def test_wide_and_long(spark):
 
 
 def test_stream_mines_its_batch(spark, sf_dir, tmp_path):
-    from rankweave.operators.support import Threshold
     from rankweave.streaming.live import mine_stream
 
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
