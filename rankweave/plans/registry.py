@@ -335,15 +335,15 @@ def _table4_sql(name: str, edge: str, share: str, max_len: int) -> str:
     return f"SELECT split_part(pattern, '|', 1) AS model, split_part(pattern, '|', 2)::INT AS len, count(*) AS patterns, round(avg(odds), 6) AS odds FROM ({judged}) GROUP BY 1, 2"
 
 
-query("table4_m1", _table4_sql("m1", _E1S, "0.1", 3))(lambda spark, d: table4(spark, d, "m1", "e1s", "0.1", 3))
+query("table4_m1", _table4_sql("m1", _E1S, "0.1", 7))(lambda spark, d: table4(spark, d, "m1", "e1s", "0.1"))
 _E5_SQL = ORACLES["edges_e5"]
-query("table4_m5", _table4_sql("m5", _E5_SQL, "0.1", 3))(lambda spark, d: table4(spark, d, "m5", "e5", "0.1", 3))
+query("table4_m5", _table4_sql("m5", _E5_SQL, "0.1", 10))(lambda spark, d: table4(spark, d, "m5", "e5", "0.1"))
 for _g, _edge in (("e1s", _E1S), ("e2s", shared_orders_sql("l_suppkey", 35)), ("e3s", SAME_NATION_SQL)):
     query(f"vary_interactions_{_g}", _table4_sql("m9", _edge, "0.1", 10))(lambda spark, d, _g=_g: table4(spark, d, "m9", _g, "0.1"))
 for _share in ("0.02", "0.05", "0.2"):
     query(f"vary_rho_m1_{_share[2:]}", _table4_sql("m1", _E1S, _share, 7))(lambda spark, d, _share=_share: table4(spark, d, "m1", "e1s", _share))
-for _name, _graph, _edge in (("m3", "e4", same_moment_sql(1)), ("m7", "e4", same_moment_sql(1))):
-    query(f"vary_dataset_{_name}", _table4_sql(_name, _edge, "0.1", 3))(lambda spark, d, _name=_name, _graph=_graph: table4(spark, d, _name, _graph, "0.1", 3))
+for _name, _graph, _edge, _columns in (("m2", "e1", shared_orders_sql("l_partkey", 1), 7), ("m3", "e4", same_moment_sql(1), 5), ("m7", "e4", same_moment_sql(1), 6)):
+    query(f"vary_dataset_{_name}", _table4_sql(_name, _edge, "0.1", _columns))(lambda spark, d, _name=_name, _graph=_graph: table4(spark, d, _name, _graph, "0.1"))
 
 _FEW = f"SELECT pattern, row_id FROM ({_MEMBERS[0.5]})"
 
@@ -392,10 +392,17 @@ for _k, _oracle in (("k1", "SELECT p_partkey::VARCHAR AS row_id, p_brand AS cate
     query(f"categories_{_k}", _oracle)(lambda spark, d, _k=_k: categories(spark, d, _k))
 
 
-@query("enrichment_models_m1")
-def enrichment_models(spark: SparkSession, d: str) -> DataFrame:
-    cells = matrix(spark, d, "m1")
-    return workloads.enrichment_table(workloads.model_members(cells, Threshold.share("0.1"), 3, (0.7,)), categories(spark, d, "k3"), workloads.rows_of(cells))
+# the categories whose rows are those of a matrix
+ENRICHED = {"enrichment_models_m1": ("m1", "k3"), "enrichment_models_m2_k1": ("m2", "k1"), "enrichment_models_m2_k2": ("m2", "k2"), "enrichment_models_m6_k4": ("m6", "k4")}
+
+
+def enrichment_models(spark: SparkSession, d: str, name: str, kind: str) -> DataFrame:
+    cells = matrix(spark, d, name)
+    return workloads.enrichment_table(workloads.model_members(cells, Threshold.share("0.1"), inclusion=(0.7,)), categories(spark, d, kind), workloads.rows_of(cells))
+
+
+for _name, (_matrix, _kind) in ENRICHED.items():
+    query(_name)(lambda spark, d, _matrix=_matrix, _kind=_kind: enrichment_models(spark, d, _matrix, _kind))
 
 
 @query("ttest_models_m1")
@@ -403,9 +410,23 @@ def ttest_models(spark: SparkSession, d: str) -> DataFrame:
     return workloads.test_model_comparison(matrix(spark, d, "m1"), edges(spark, d, "e1s"), 0.05, [0.01, 0.05, 0.1])
 
 
-@query("grid_m1")
-def grid_m1(spark: SparkSession, d: str) -> DataFrame:
-    return workloads.grid({"m1": matrix(spark, d, "m1")}, [0.05, 0.1, 0.2], {"e1s": edges(spark, d, "e1s"), "e3s": edges(spark, d, "e3s")}, [10, 20])
+# the interaction graphs over the rows of each matrix; those of m4 and m6 have none
+GRAPHS = {"m1": ("e1s", "e2s", "e3s"), "m2": ("e1", "e2", "e3"), "m3": ("e4", "e4_2", "e4_3"), "m5": ("e5",), "m7": ("e4", "e4_2", "e4_3"), "m8": ("e1s", "e2s", "e3s"), "m9": ("e1s", "e2s", "e3s")}
+
+
+def graph(spark: SparkSession, d: str, name: str) -> DataFrame:
+    """A named graph; e4_2 and e4_3 are e4 from that many shared intervals on."""
+    base, _, least = name.partition("_")
+    found = edges(spark, d, base)
+    return found.filter(F.col("weight") >= int(least)) if least else found
+
+
+def grid_of(spark: SparkSession, d: str, name: str) -> DataFrame:
+    return workloads.grid({name: matrix(spark, d, name)}, [0.05, 0.1, 0.2], {g: graph(spark, d, g) for g in GRAPHS[name]}, list(_SAMPLES))
+
+
+for _name in GRAPHS:
+    query(f"grid_{_name}")(lambda spark, d, _name=_name: grid_of(spark, d, _name))
 
 
 @query("last_common_m1")

@@ -55,3 +55,12 @@ def test_significance_takes_the_whole_graph(spark):
     for r in members:
         want[r.pattern] += r.row_id in marked
     assert dict(zip(got["pattern"], got["marked"].astype(int), strict=True)) == want
+
+
+def test_surveyed_workloads_are_registered(spark, monkeypatch):
+    found = set(registry.QUERIES)
+    assert {f"grid_{m}" for m in ("m1", "m2", "m3", "m5", "m7", "m8", "m9")} | {f"vary_dataset_{m}" for m in ("m2", "m3", "m7")} | set(registry.ENRICHED) <= found
+    asked = []
+    monkeypatch.setattr(registry.workloads, "grid", lambda matrices, shares, graphs, samples, max_len=None: asked.append((list(matrices), shares, list(graphs), samples, max_len)))
+    registry.QUERIES["grid_m1"](spark, "/root/testdata/sf0.001")
+    assert asked == [(["m1"], [0.05, 0.1, 0.2], ["e1s", "e2s", "e3s"], [50, 100], None)]
