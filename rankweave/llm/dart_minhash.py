@@ -8,12 +8,11 @@ documents with a coordinate still empty), so signatures cost about the same for
 with the weighted Jaccard similarity.
 
 Documents with equal words form one class at once. Their representatives meet in ``BANDS`` bands of ``ROWS`` coordinates.
-In buckets of up to ``SMALL`` representatives all pairs are candidates if they share two bands; in larger ones each is
-paired with a few leaders (the one whose bands are shared most, and hash-ordered ones), and members that are not yet
+In buckets of up to ``SMALL`` representatives all pairs are candidates; in larger ones each is paired with a few leaders (the one whose bands are shared most, and hash-ordered ones), and members that are not yet
 in the bucket's main component are afterwards paired with the rest. Similarities are estimated from signatures, and
 exact sets decide where the estimate is near the threshold. Classes are the connected components.
 
-A pair at similarity 0.8 shares fewer than two of 64 bands of eight with probability 1e-4.
+A pair at similarity 0.8 shares none of 64 bands of eight with probability 8e-6.
 Defined cases: a text of fewer than five words, but not none, is one shingle; a text without words is a class of its
 own; null or repeated ids are told apart by row (class_id is then the least row key); other columns are ignored.
 """
@@ -147,13 +146,9 @@ def candidate_pairs(shared: DataFrame) -> DataFrame:
     """Distinct pairs a < b. ``shared``: bucket, key and count of every representative in a bucket with company."""
     small = shared.filter(F.col("count") <= SMALL).select("bucket", "key")
     partners = small.withColumnRenamed("key", "other")
-    # pairs of one bucket number at most SMALL squared; most pairs of near copies recur in many bands
-    within = small.join(partners, "bucket").filter("key < other").groupBy(F.col("key").alias("a"), F.col("other").alias("b")).agg(F.count("*").alias("n"))
-    # the second band of a pair may be a large bucket, which is not counted here
-    also_large = shared.filter(F.col("count") > SMALL).select("key").distinct()
-    twice = within.filter("n >= 2").select("a", "b")
-    once = within.filter("n = 1").select("a", "b").join(also_large.withColumnRenamed("key", "a"), "a", "left_semi").join(also_large.withColumnRenamed("key", "b"), "b", "left_semi").select("a", "b")
-    return twice.unionByName(once).unionByName(star_pairs(shared)).distinct()
+    # pairs of one bucket number at most SMALL squared; one band is enough, estimates drop those that met by chance
+    within = small.join(partners, "bucket").filter("key < other").select(F.col("key").alias("a"), F.col("other").alias("b"))
+    return within.unionByName(star_pairs(shared)).distinct()
 
 
 def star_pairs(shared: DataFrame) -> DataFrame:

@@ -308,6 +308,12 @@ def test_large_buckets_lose_no_link(spark, monkeypatch):
     assert got == {i: root(i) for i in ids}
 
 
+def test_pairs_of_one_small_bucket_are_candidates(spark):
+    """Two rows that meet once, neither in a large bucket, beside two that meet twice."""
+    shared = spark.createDataFrame([(1, 10, 2), (1, 11, 2), (2, 20, 2), (2, 21, 2), (3, 20, 2), (3, 21, 2)], "bucket long, key long, count long")
+    assert sorted(tuple(r) for r in dart_minhash.candidate_pairs(shared).select("a", "b").collect()) == [(10, 11), (20, 21)]
+
+
 def test_signatures_estimate_weighted_similarity():
     rng = np.random.default_rng(1)
     element = rng.integers(0, 1 << 62, 60).astype(np.uint64)
