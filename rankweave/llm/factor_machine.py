@@ -74,11 +74,16 @@ class Model:
         s = self.state
         x = np.clip((dense - s["mean"]) / s["scale"], -5, 5)
         share = (WORD_MASS / np.maximum(count, 1)).astype(np.float32)
-        first = np.cumsum(count) - count
-        linear = s["bias"][0] + x @ s["dense_w"] + _grouped(s["word_w"][bucket][:, None], first, count)[:, 0] * share
-        v = s["word_v"][bucket]
-        total = x @ s["dense_v"] + _grouped(v, first, count) * share[:, None]
-        squares = np.square(x) @ np.square(s["dense_v"]) + _grouped(np.square(v), first, count) * np.square(share)[:, None]
+        # one entry per text and bucket, as in training
+        keys, times = np.unique(owner(count) * BUCKETS + bucket, return_counts=True)
+        own, places = keys // BUCKETS, keys % BUCKETS
+        value = (times * share[own]).astype(np.float32)
+        entries = np.bincount(own, minlength=len(count))
+        first = np.cumsum(entries) - entries
+        linear = s["bias"][0] + x @ s["dense_w"] + _grouped((s["word_w"][places] * value)[:, None], first, entries)[:, 0]
+        v = s["word_v"][places] * value[:, None]
+        total = x @ s["dense_v"] + _grouped(v, first, entries)
+        squares = np.square(x) @ np.square(s["dense_v"]) + _grouped(np.square(v), first, entries)
         return linear + 0.5 * (np.square(total) - squares).sum(axis=1)
 
     def score(self, *parts: np.ndarray) -> np.ndarray:

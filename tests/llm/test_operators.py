@@ -383,6 +383,18 @@ def test_interactions_in_linear_time():
     assert factor_machine.Model(state).raw(np.zeros((1, 14)), bucket, np.array([7]))[0] == pytest.approx(pairs, rel=1e-4)
 
 
+def test_a_repeated_word_does_not_meet_itself():
+    rng = np.random.default_rng(3)
+    state = dict(bias=np.zeros(1), dense_w=np.zeros(14), dense_v=np.zeros((14, 6)), word_w=rng.normal(size=factor_machine.BUCKETS), word_v=rng.normal(size=(factor_machine.BUCKETS, 6)), mean=np.zeros(14), scale=np.ones(14))
+    texts = [[5] * 9, [1, 2, 1, 3, 2, 1], [], [7]]
+    want = []
+    for t in texts:
+        x = {b: n * factor_machine.WORD_MASS / len(t) for b, n in Counter(t).items()}
+        want.append(sum(state["word_w"][b] * x[b] for b in x) + sum(state["word_v"][a] @ state["word_v"][b] * x[a] * x[b] for a in x for b in x if a < b))
+    got = factor_machine.Model(state).raw(np.zeros((4, 14)), np.array([b for t in texts for b in t], np.int64), np.array([len(t) for t in texts]))
+    assert list(got) == pytest.approx(want, rel=1e-4, abs=1e-4)
+
+
 # ---- 10 --------------------------------------------------------------------------------------------------------------
 
 
