@@ -41,13 +41,16 @@ def pair_support_of_epoch(cells: DataFrame) -> DataFrame:
     return x.join(y, ["row_id", "epoch"]).filter("a <> b").groupBy("epoch", "a", "b").agg(F.sum(F.when(F.col("x") < F.col("y"), 1).otherwise(0)).alias("hits"), F.count("*").alias("combos"))
 
 
-def mine_stream(events: DataFrame, checkpoint: str, threshold: Threshold, sink: Callable[[MiningResult, int], None], replicates: int = 4, max_len: int = 3) -> StreamingQuery:
-    """Each micro-batch's cells are mined when it closes. A replayed batch has the same cells and so the same patterns."""
+def mine_stream(events: DataFrame, checkpoint: str, threshold: Threshold, sink: Callable[[MiningResult, int], None], replicates: int | None = None, max_len: int | None = None) -> StreamingQuery:
+    """Each micro-batch's cells are mined when it closes. A replayed batch has the same cells and so the same patterns.
+
+    All measurements and lengths count unless ``replicates`` or ``max_len`` limits them.
+    """
     from pyspark.sql import Window
 
     def close(batch: DataFrame, number: int) -> None:
         order = Window.partitionBy("row_id", "col_id").orderBy("event_id")
-        cells = batch.withColumn("rep", F.row_number().over(order)).filter(F.col("rep") <= replicates).select("row_id", "col_id", "rep", "value")
-        sink(mine(cells, threshold, max_len=max_len, ragged="row"), number)
+        cells = batch.withColumn("rep", F.row_number().over(order)).select("row_id", "col_id", "rep", "value")
+        sink(mine(cells, threshold, max_len=max_len, ragged="row", replicates=replicates), number)
 
     return stream_cells(events).writeStream.foreachBatch(close).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

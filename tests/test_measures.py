@@ -110,3 +110,15 @@ def test_stream_mines_its_batch(spark, sf_dir, tmp_path):
     source = spark.readStream.schema(schema).parquet(f"{sf_dir}/event*.parquet")
     mine_stream(source, str(tmp_path / "c"), Threshold.share("0.1"), lambda r, n: found.append((r.n_rows, r.patterns.count())), max_len=2).awaitTermination()
     assert sum(n for n, _ in found) > 0 and sum(p for _, p in found) > 0
+
+
+def test_stream_keeps_all_measurements_and_lengths(spark, tmp_path):
+    from rankweave.streaming.live import mine_stream
+
+    rows = [(100 * u + 10 * k + x, f"2024-01-01 10:0{x}:00", u, "abcde"[k], 10.0 * k + x) for u in (1, 2) for k in range(5) for x in range(6)]
+    events = spark.createDataFrame(rows, "event_id long, ts string, user_id long, event_type string, value double").withColumn("ts", F.expr("cast(ts as timestamp_ntz)"))
+    events.write.parquet(str(tmp_path / "events"))
+    found = []
+    source = spark.readStream.schema(events.schema).parquet(str(tmp_path / "events"))
+    mine_stream(source, str(tmp_path / "c"), Threshold.share("0.9"), lambda r, n: found.append((r.n_rows, r.replicates, [len(x.patterns) for x in r.levels]))).awaitTermination()
+    assert [x for x in found if x[0]] == [(2, 6, [10, 10, 5, 1])]
