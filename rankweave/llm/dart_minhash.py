@@ -1,16 +1,24 @@
 """Near-duplicate documents by dart-throwing minhash.
 
-A document is a weighted set of five-word shingles. On each shingle's region (its weight by all ranks) darts fall by
-a hashed Poisson process: unit layers of weight doubling upwards, and within a layer successive ranks whose gaps are
-exponential. A dart names one of ``COORDINATES`` coordinates, and each coordinate keeps the dart of least rank. A document
-draws only ranks up to a limit that fills its coordinates with few darts in all (the limit doubles for the few
-documents with a coordinate still empty), so signatures cost about the same for any length. Equal coordinates occur
-with the weighted Jaccard similarity.
-
-Documents with equal words form one class at once. Their representatives meet in ``BANDS`` bands of ``ROWS`` coordinates.
-In buckets of up to ``SMALL`` representatives all pairs are candidates; in larger ones each is paired with a few leaders (the one whose bands are shared most, and hash-ordered ones), and members that are not yet
-in the bucket's main component are afterwards paired with the rest. Similarities are estimated from signatures, and
-exact sets decide where the estimate is near the threshold. Classes are the connected components.
+A document is a weighted set of five-word shingles; a shingle's weight is how often it stands in the document. On each
+shingle's region (its weight by all ranks) darts fall by a hashed Poisson process: unit layers of weight doubling
+upwards, and within a layer successive ranks whose gaps are exponential. A dart above the weight misses; one that hits
+names one of ``COORDINATES`` coordinates, and each coordinate keeps the dart of least rank. A document draws only ranks
+up to a limit that fills its coordinates with few darts in all (the limit doubles for the few documents with a
+coordinate still empty), so signatures cost about the same for any length. Equal coordinates occur with the weighted
+Jaccard similarity, the sum of the lesser weights over the sum of the greater ones.
+
+Documents with equal words form one class at once. Their representatives meet in ``BANDS`` bands of ``ROWS`` coordinates,
+and links are found in rounds, with the components of all links so far after each:
+
+1. every representative is paired with one leader: of its buckets' most popular members, the most popular;
+2. in each bucket that still holds several components, members outside the largest one are paired with its leader;
+3. what still meets without being in one component is compared pair by pair: directly in buckets of up to ``SMALL``
+   representatives, in blocks of signatures in larger ones.
+
+So a group of copies costs about one pair for each member, and no two that share a bucket stay uncompared unless links
+already join them. Similarities are estimated from signatures, and exact weighted sets decide where the estimate is
+near the threshold. Classes are the connected components.
 
 A pair at similarity 0.8 shares none of 64 bands of eight with probability 8e-6.
 Defined cases: a text of fewer than five words, but not none, is one shingle; a text without words is a class of its
@@ -28,13 +36,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
-from .shared import parallelism, release, stored, with_keys, work_folder
+from .shared import discarded, parallelism, stored, with_keys, work_folder
 from .textkernel import Block, Words, blocks, mixed, owner, raw_texts, sliced, vocabulary_hash
 
 WORDS, THRESHOLD, BANDS, ROWS, SMALL = 5, 0.8, 64, 8, 32
 COORDINATES = BANDS * ROWS
 #: Members of a bucket that are compared with its stragglers at a time, and keys that are broadcast at most.
 BLOCK, BROADCAST_KEYS = 2048, 2_000_000
+#: Partners of one component that a straggler is checked against in the first pass over large buckets; later passes widen.
+WIDTH, WIDEN = 16, 64
 #: Standard errors of the signature estimate within which exact sets decide.
 MARGIN = 4.0
 
@@ -69,6 +79,15 @@ def shingle_hashes(texts: list[bytes], size: int = WORDS) -> tuple[np.ndarray, n
     return h, counts, names
 
 
+def bags(element: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct elements of every text in order of first occurrence, how often each occurs, and how many each text has."""
+    text = owner(counts)
+    _, first, times = np.unique(_mix_in(text.astype(np.uint64), element), return_index=True, return_counts=True)
+    order = np.argsort(first)
+    first = first[order]
+    return element[first], times[order].astype(np.float64), np.bincount(text[first], minlength=len(counts))
+
+
 def signatures(element: np.ndarray, counts: np.ndarray, weight: np.ndarray | None = None, coordinates: int = COORDINATES) -> np.ndarray:
     """Keys (rank, dart) per text and coordinate; a text without elements keeps the empty key."""
     out = np.full((len(counts), coordinates), _EMPTY, np.uint64)
@@ -129,7 +148,8 @@ def signed(docs: DataFrame, coordinates: int = COORDINATES) -> DataFrame:
             texts, keys = raw_texts(batch.column("text")), batch.column("key")
             for lo, hi in blocks(texts, 1 << 20):
                 element, counts, names = shingle_hashes(texts[lo:hi])
-                signature = signatures(element, counts, coordinates=coordinates)
+                element, weight, counts = bags(element, counts)
+                signature = signatures(element, counts, weight, coordinates)
                 bands = band_hashes(signature).view(np.int64)
                 short = mixed(signature).astype(np.uint8)
                 some = np.array([n is not None for n in names], bool)
@@ -142,26 +162,51 @@ def signed(docs: DataFrame, coordinates: int = COORDINATES) -> DataFrame:
     return docs.select("key", "text").mapInArrow(sign, "key long, name binary, bands array<long>, short binary")
 
 
-def candidate_pairs(shared: DataFrame) -> DataFrame:
-    """Distinct pairs a < b. ``shared``: bucket, key and count of every representative in a bucket with company."""
-    small = shared.filter(F.col("count") <= SMALL).select("bucket", "key")
-    partners = small.withColumnRenamed("key", "other")
-    # pairs of one bucket number at most SMALL squared; one band is enough, estimates drop those that met by chance
-    within = small.join(partners, "bucket").filter("key < other").select(F.col("key").alias("a"), F.col("other").alias("b"))
-    return within.unionByName(star_pairs(shared)).distinct()
+def popular(shared: DataFrame) -> DataFrame:
+    """Rows with the popularity of their keys: the members of all their buckets."""
+    return shared.join(shared.groupBy("key").agg(F.sum("count").alias("popularity")), "key")
+
+
+def first_pairs(shared: DataFrame) -> DataFrame:
+    """One pair a < b for each representative: the most popular of its buckets' leaders. ``shared``: bucket, key, count."""
+    rows = popular(shared)
+    leaders = rows.groupBy("bucket").agg(F.max(F.struct("popularity", "key")).alias("leader"))
+    led = rows.select("bucket", "key").join(leaders, "bucket").filter(F.col("key") != F.col("leader.key"))
+    return _ordered(led.groupBy("key").agg(F.max("leader")["key"].alias("other")))
+
+
+def opened(shared: DataFrame, roots: DataFrame) -> DataFrame:
+    """bucket, key, count and root of all rows in buckets that hold more than one component."""
+    placed = shared.join(roots.withColumnRenamed("node", "key"), "key", "left").withColumn("root", F.coalesce("root", "key"))
+    several = placed.groupBy("bucket").agg(F.min("root").alias("least"), F.max("root").alias("greatest")).filter("least < greatest")
+    return placed.join(several.select("bucket"), "bucket")
+
+
+def leader_pairs(rows: DataFrame) -> DataFrame:
+    """Members outside a bucket's largest component with that component's most popular member. ``rows``: as of ``opened``."""
+    sizes = popular(rows).groupBy("bucket", "root").agg(F.count("*").alias("n"), F.max(F.struct("popularity", "key"))["key"].alias("leader"))
+    largest = sizes.groupBy("bucket").agg(F.max(F.struct("n", "root", "leader")).alias("most")).select("bucket", F.col("most.root").alias("main"), F.col("most.leader").alias("other"))
+    return _ordered(rows.select("bucket", "key", "root").join(largest, "bucket").filter("root <> main"))
+
+
+def small_pairs(rows: DataFrame) -> DataFrame:
+    """All pairs across components in buckets of up to ``SMALL``, which number less than SMALL squared a bucket."""
+    small = rows.filter(F.col("count") <= SMALL).select("bucket", "key", "root")
+    partners = small.select("bucket", F.col("key").alias("other"), F.col("root").alias("other_root"))
+    return _ordered(small.join(partners, (small["bucket"] == partners["bucket"]) & (F.col("root") < F.col("other_root"))))
 
 
-def star_pairs(shared: DataFrame) -> DataFrame:
-    popularity = shared.groupBy("key").agg(F.sum("count").alias("popularity"))
-    large = shared.filter(F.col("count") > SMALL).select("bucket", "key").join(popularity, "key").withColumn("mark", F.xxhash64("key"))
-    leaders = large.groupBy("bucket").agg(F.array_distinct(F.array(F.max(F.struct("popularity", "key"))["key"], F.min(F.struct("mark", "key"))["key"], F.max(F.struct("mark", "key"))["key"], F.min("key"))).alias("leaders"))
-    pairs = large.select("bucket", "key").join(leaders, "bucket").select("key", F.explode("leaders").alias("leader")).filter("key <> leader")
-    return pairs.select(F.least("key", "leader").alias("a"), F.greatest("key", "leader").alias("b")).distinct()
+def _ordered(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.least("key", "other").alias("a"), F.greatest("key", "other").alias("b")).distinct()
 
 
 def _similarity(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     """Estimated similarity from one byte of each coordinate, corrected for bytes that agree by chance."""
-    return ((x == y).mean(axis=-1) - 1 / 256) / (1 - 1 / 256)
+    # flags are bytes, added eight at a time; a byte counts to 64 at most, two added stay within 16 bits, four within the product
+    flags = (x == y).view(np.uint64).reshape(-1, COORDINATES // 8).sum(axis=1)
+    low = np.uint64(0x00FF00FF00FF00FF)
+    total = (((flags & low) + ((flags >> np.uint64(8)) & low)) * np.uint64(0x0001000100010001)) >> np.uint64(48)
+    return (total / COORDINATES - 1 / 256) / (1 - 1 / 256)
 
 
 def _error(threshold: float) -> float:
@@ -194,9 +239,7 @@ def settled(guessed: DataFrame, docs: DataFrame, folder: str, name: str, thresho
         for batch in batches:
             keep = []
             for x, y in zip(batch.column("set_a").to_pylist(), batch.column("set_b").to_pylist(), strict=True):
-                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                common = len(np.intersect1d(x, y, assume_unique=True))
-                keep.append(common >= threshold * (len(x) + len(y) - common) - 1e-9)
+                keep.append(weighted_jaccard(*_unpacked(x), *_unpacked(y)) >= threshold - 1e-12)
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     exact = close.select("a", "b").join(sets.select(F.col("key").alias("a"), F.col("shingles").alias("set_a")), "a").join(sets.select(F.col("key").alias("b"), F.col("shingles").alias("set_b")), "b")
@@ -204,55 +247,79 @@ def settled(guessed: DataFrame, docs: DataFrame, folder: str, name: str, thresho
     return stored(guessed.filter(F.col("similarity") > threshold + error).select("a", "b").unionByName(checked), folder, f"{name}_links")
 
 
+def weighted_jaccard(x: np.ndarray, x_weight: np.ndarray, y: np.ndarray, y_weight: np.ndarray) -> float:
+    """Sum of lesser weights over sum of greater ones; elements are distinct on either side."""
+    _, at, to = np.intersect1d(x, y, assume_unique=True, return_indices=True)
+    common = np.minimum(x_weight[at], y_weight[to]).sum()
+    return float(common / max(x_weight.sum() + y_weight.sum() - common, 1e-300))
+
+
+def _unpacked(packed: bytes) -> tuple[np.ndarray, np.ndarray]:
+    n = len(packed) // 16
+    return np.frombuffer(packed, np.uint64, n), np.frombuffer(packed, np.float64, n, 8 * n)
+
+
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Elements, then their weights, of each text."""
     for batch in sliced(batches):
         texts, keys = raw_texts(batch.column("text")), batch.column("key")
         for lo, hi in blocks(texts):
             element, counts, _ = shingle_hashes(texts[lo:hi])
+            element, weight, counts = bags(element, counts)
             ends = np.cumsum(counts)
-            sets = [np.unique(element[e - c : e]).tobytes() for e, c in zip(ends.tolist(), counts.tolist(), strict=True)]
+            sets = [element[e - c : e].tobytes() + weight[e - c : e].tobytes() for e, c in zip(ends.tolist(), counts.tolist(), strict=True)]
             yield pa.RecordBatch.from_arrays([keys.slice(lo, hi - lo), pa.array(sets, pa.binary())], names=["key", "shingles"])
 
 
-def straggler_pairs(shared: DataFrame, roots: DataFrame, short: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
-    """Pairs of large buckets whose ends are in different components, one of them outside the bucket's main one.
+def straggler_pairs(rows: DataFrame, short: DataFrame, width: int = WIDTH, threshold: float = THRESHOLD) -> DataFrame:
+    """Pairs across components in buckets above ``SMALL`` that may reach the threshold, and whether more were held back.
 
     Signatures are compared in blocks: a bucket's members are split by a hash into blocks of about ``BLOCK``, and the
-    members outside its main component, in blocks as well, are sent to each of them. Only pairs that may reach the
-    threshold leave a task, and only from the first large bucket that both are in.
+    members outside its largest component, in blocks as well, are sent to each of them. Only pairs that may reach the
+    threshold leave a task, only from the first large bucket that both are in, and of one component only the ``width``
+    nearest of each member; ``more`` marks members that had others. ``rows``: as of ``opened``.
     """
-    placed = shared.filter(F.col("count") > SMALL).join(roots.withColumnRenamed("node", "key"), "key", "left").withColumn("root", F.coalesce("root", "key"))
+    placed = rows.filter(F.col("count") > SMALL).select("bucket", "key", "root")
     sizes = placed.groupBy("bucket", "root").agg(F.count("*").alias("n"))
-    main = sizes.groupBy("bucket").agg(F.max(F.struct("n", "root")).alias("most"), F.sum("n").alias("all"), F.count("*").alias("parts")).filter("parts > 1")
+    main = sizes.groupBy("bucket").agg(F.max(F.struct("n", "root")).alias("most"), F.sum("n").alias("all"))
     blocks_of = lambda n: F.ceil(n / BLOCK).cast("int")
     main = main.select("bucket", F.col("most.root").alias("main"), blocks_of(F.col("all")).alias("blocks"), blocks_of(F.col("all") - F.col("most.n")).alias("outer_blocks"))
     # at most one bucket per band
     lists = placed.groupBy("key").agg(F.array_sort(F.collect_list("bucket")).alias("buckets"))
     known = lists.join(short, "key")
-    rows = placed.select("bucket", "key", "root").join(main, "bucket").join(known, "key").withColumn("mark", F.xxhash64("key", "bucket"))
-    inner = rows.select("bucket", F.pmod("mark", "blocks").alias("block"), F.explode(F.sequence(F.lit(0), F.col("outer_blocks") - 1)).alias("outer"), F.lit(False).alias("outside"), "key", "root", "short", "buckets")
-    outer = rows.filter("root <> main").select("bucket", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - F.lit(1).cast("long"))).alias("block"), F.pmod("mark", "outer_blocks").cast("int").alias("outer"), F.lit(True).alias("outside"), "key", "root", "short", "buckets")
+    held = placed.join(main, "bucket").join(known, "key").withColumn("mark", F.xxhash64("key", "bucket")).withColumn("apart", F.col("root") != F.col("main"))
+    columns = ["apart", "key", "root", "short", "buckets"]
+    inner = held.select("bucket", F.pmod("mark", "blocks").alias("block"), F.explode(F.sequence(F.lit(0), F.col("outer_blocks") - 1)).alias("outer"), F.lit(False).alias("sent"), *columns)
+    outer = held.filter("apart").select("bucket", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - F.lit(1).cast("long"))).alias("block"), F.pmod("mark", "outer_blocks").cast("int").alias("outer"), F.lit(True).alias("sent"), *columns)
     floor = threshold - _error(threshold)
 
     def compare(held: list[pa.RecordBatch]) -> pa.RecordBatch:
         group = pa.Table.from_batches(held).combine_chunks()
-        outside = group.column("outside").to_numpy()
+        sent, apart = group.column("sent").to_numpy(), group.column("apart").to_numpy()
         key, root = group.column("key").to_numpy(), group.column("root").to_numpy()
         bucket = group.column("bucket")[0].as_py()
         sign = np.frombuffer(b"".join(group.column("short").to_pylist()), np.uint8).reshape(-1, COORDINATES)
-        mine = np.flatnonzero(~outside)
+        mine = np.flatnonzero(~sent)
         out = []
-        for x in np.flatnonzero(outside):
-            other = mine[root[mine] != root[x]]
+        for x in np.flatnonzero(sent):
+            # two that are both apart meet twice, and are compared once
+            other = mine[(root[mine] != root[x]) & (~apart[mine] | (key[mine] > key[x]))]
             s = _similarity(sign[other], sign[x])
             near = np.flatnonzero(s > floor)
             own = group.column("buckets")[int(x)].values.to_numpy()
-            for y in near.tolist():
+            given: dict[int, int] = {}
+            for y in near[np.argsort(-s[near], kind="stable")].tolist():
                 theirs = group.column("buckets")[int(other[y])].values.to_numpy()
-                if np.intersect1d(own, theirs, assume_unique=True)[0] == bucket:
-                    out.append((min(key[x], key[other[y]]), max(key[x], key[other[y]]), s[y]))
-        columns = zip(*out, strict=True) if out else ([], [], [])
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.float64()), strict=True)], names=["a", "b", "similarity"])
+                if np.intersect1d(own, theirs, assume_unique=True)[0] != bucket:
+                    continue
+                to = int(root[other[y]])
+                given[to] = given.get(to, 0) + 1
+                if given[to] <= width:
+                    out.append((min(key[x], key[other[y]]), max(key[x], key[other[y]]), s[y], False))
+                elif out[-1][3] is False:
+                    out[-1] = (*out[-1][:3], True)
+        columns = zip(*out, strict=True) if out else ([], [], [], [])
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.float64(), pa.bool_()), strict=True)], names=["a", "b", "similarity", "more"])
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, at = [], None
@@ -270,13 +337,17 @@ def straggler_pairs(shared: DataFrame, roots: DataFrame, short: DataFrame, thres
         if held:
             yield compare(held)
 
-    tasks = parallelism(shared.sparkSession)
+    tasks = parallelism(rows.sparkSession)
     dealt = inner.unionByName(outer).repartition(tasks, "bucket", "block", "outer").sortWithinPartitions("bucket", "block", "outer")
-    return dealt.mapInArrow(walk, "a long, b long, similarity double").groupBy("a", "b").agg(F.max("similarity").alias("similarity"))
+    found = dealt.mapInArrow(walk, "a long, b long, similarity double, more boolean")
+    return found.groupBy("a", "b").agg(F.max("similarity").alias("similarity"), F.max("more").alias("more"))
 
 
 def near_duplicate_classes(docs: DataFrame, folder: str, threshold: float = THRESHOLD) -> DataFrame:
-    """key and class_id (the least key of the class) of every document. ``docs``: unique key and text."""
+    """key and class_id (the least key of the class) of every document. ``docs``: unique key and text.
+
+    All intermediate tables are in ``folder``; ``*_pairs`` are the candidates of each round.
+    """
     spark = docs.sparkSession
     table = stored(signed(docs), folder, "signatures")
     first = table.filter("name IS NOT NULL").groupBy("name").agg(F.min("key").alias("rep"))
@@ -286,16 +357,35 @@ def near_duplicate_classes(docs: DataFrame, folder: str, threshold: float = THRE
     rows = placed.select("key", F.explode("bands").alias("bucket"))
     company = rows.groupBy("bucket").agg(F.count("*").alias("count")).filter("count > 1")
     shared = stored(rows.join(company, "bucket"), folder, "shared")
-    release(spark)
     short = table.select("key", "short")
-    pairs = stored(candidate_pairs(shared), folder, "pairs")
-    links = settled(estimated(pairs, short, threshold), docs, folder, "first", threshold)
-    roots = stored(components(links, folder, "first_step"), folder, "first_roots")
-    late = stored(straggler_pairs(shared, roots, short, threshold).join(pairs, ["a", "b"], "left_anti"), folder, "late_pairs")
-    if not late.isEmpty():
-        links = links.unionByName(settled(late, docs, folder, "late", threshold))
-        roots = stored(components(links, folder, "late_step"), folder, "late_roots")
-    release(spark)
+
+    tested = roots = None
+
+    def judge(pairs: DataFrame, name: str) -> None:
+        nonlocal tested, roots
+        fresh = stored(pairs if tested is None else pairs.join(tested.select("a", "b"), ["a", "b"], "left_anti"), folder, f"{name}_pairs")
+        tested = fresh.select("a", "b") if tested is None else tested.unionByName(fresh.select("a", "b"))
+        if tested is not None and fresh.isEmpty() and roots is not None:
+            return
+        guessed = fresh if "similarity" in fresh.columns else estimated(fresh, short, threshold)
+        links = settled(guessed.select("a", "b", "similarity"), docs, folder, name, threshold)
+        if roots is not None:
+            links = links.unionByName(roots.filter("node <> root").select(F.col("node").alias("a"), F.col("root").alias("b")))
+        roots = stored(components(links, folder, f"{name}_step"), folder, f"{name}_roots")
+
+    judge(first_pairs(shared), "first")
+    judge(leader_pairs(stored(opened(shared, roots), folder, "second_open")), "second")
+    left = stored(opened(shared, roots), folder, "third_open")
+    judge(small_pairs(left), "third")
+    width, turn = WIDTH, 0
+    while True:
+        turn += 1
+        late = stored(straggler_pairs(opened(left.drop("root"), roots), short, width, threshold), folder, f"late_{turn}")
+        judge(late.select("a", "b", "similarity"), f"late_{turn}")
+        if late.filter("more").isEmpty():
+            break
+        width *= WIDEN
+    discarded(spark, folder, "signatures", "shared", "second_open", "third_open")
     return membership.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("root", "rep").alias("class_id"))
 
 

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import gc
 import tempfile
 import uuid
 
@@ -13,21 +12,43 @@ from pyspark.sql import functions as F
 def work_folder(spark: SparkSession) -> str:
     """A fresh folder below ``spark.checkpoint.dir``, which driver and executors share.
 
-    Only where that setting is absent, as in tests on one machine, a local folder takes its place.
+    Only where that setting is absent and the master is local, as in tests, a folder of this machine takes its place.
     """
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir is not set: intermediate tables need a folder that all machines share")
         base = f"file://{tempfile.gettempdir()}/rankweave-work"
     return f"{base.rstrip('/')}/rankweave/{uuid.uuid4().hex}"
 
 
+#: Session setting under which an execution deletes its shuffle files when it ends.
+_DROPS_SHUFFLES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def stored(df: DataFrame, folder: str, name: str) -> DataFrame:
-    """Write ``df`` as Parquet into the shared folder and read it back: lineage ends here, and lost executors cost nothing."""
-    path = f"{folder}/{name}"
-    df.write.mode("overwrite").parquet(path)
+    """Write ``df`` as Parquet into the shared folder and read it back: lineage ends here, and lost executors cost nothing.
+
+    The shuffle files of the write go when it ends; the session's setting for that is left as it was.
+    """
+    path, conf = f"{folder}/{name}", df.sparkSession.conf
+    before = conf.get(_DROPS_SHUFFLES, None)
+    conf.set(_DROPS_SHUFFLES, "true")
+    try:
+        df.write.mode("overwrite").parquet(path)
+    finally:
+        conf.unset(_DROPS_SHUFFLES) if before is None else conf.set(_DROPS_SHUFFLES, before)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def discarded(spark: SparkSession, folder: str, *names: str) -> None:
+    """Delete intermediate tables that nothing reads any more."""
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    for name in names:
+        path = jvm.org.apache.hadoop.fs.Path(f"{folder}/{name}")
+        path.getFileSystem(conf).delete(path, True)
+
+
 #: Rows of an Arrow batch: whole texts are wide, and a batch is held by the JVM and by its Python worker at once.
 BATCH_ROWS = 1000
 
@@ -79,9 +100,3 @@ def with_keys(docs: DataFrame, folder: str) -> DataFrame:
     by = [F.col("doc_id").cast("long").asc_nulls_first(), F.xxhash64("text").asc()]
     ordered = docs.repartitionByRange(parallelism(docs.sparkSession), *by).sortWithinPartitions(*by)
     return stored(ordered.withColumn("key", F.monotonically_increasing_id()), folder, "keyed")
-
-
-def release(spark: SparkSession) -> None:
-    """Lets Spark delete shuffle files of finished steps now rather than at its next collection."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import ids_are_keys, parallelism, release, stored, with_keys, work_folder
+from .shared import ids_are_keys, parallelism, stored, with_keys, work_folder
 from .textkernel import Block, blocks, coded_slices, mixed, owner, prefix_hash, ragged, raw_texts, sliced, slice_hash
 
 LENGTH, GRAM = 100, 32
@@ -336,7 +336,6 @@ def removed_spans(docs: DataFrame, folder: str, length: int = LENGTH) -> DataFra
     total = docs.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     tasks = max(parallelism(spark), math.ceil(total / TASK_BYTES))
     found = stored(shared_segments(segment_rows(docs, length), tasks), folder, "segments")
-    release(spark)
     spans = sorted_repeats(segment_bytes(docs, found, length), tasks, length)
     return spans.unionByName(found.filter("a < 0").select("key", (-1 - F.col("a")).alias("start"), F.col("b").alias("end")))
 

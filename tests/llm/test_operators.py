@@ -248,70 +248,108 @@ def test_crossover_keeps_every_item():
 # ---- 7 ---------------------------------------------------------------------------------------------------------------
 
 
-def _sets(texts, fold=True):
+def _bags(texts):
     find = re.compile(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+")
     out = []
     for t in texts:
         w = find.findall(re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
-        out.append({tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set())
+        out.append(Counter(tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))) if w else Counter())
     return out
 
 
-def test_near_duplicates(docs, texts, empty):
-    sets = _sets(texts)
-    parent = list(range(len(texts)))
+def _linked(bags, threshold=0.8):
+    """Pairs at or above the threshold, by what they share of each shingle."""
+    postings, sizes = defaultdict(list), [sum(b.values()) for b in bags]
+    for i, bag in enumerate(bags):
+        common = Counter()
+        for shingle, times in bag.items():
+            for j, other in postings[shingle]:
+                common[j] += min(times, other)
+            postings[shingle].append((i, times))
+        for j, n in common.items():
+            if n >= threshold * (sizes[i] + sizes[j] - n) - 1e-9:
+                yield j, i
+
+
+def _classes(ids, texts):
+    """Brute force: the least id of each component of weighted similarities of at least 0.8."""
+    parent = list(range(len(ids)))
 
     def root(x):
         while parent[x] != x:
-            x = parent[x]
+            parent[x] = x = parent[parent[x]]
         return x
 
-    for i in range(len(texts)):
-        for j in range(i):
-            if sets[i] and sets[j] and len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
-                a, b = root(i), root(j)
-                parent[max(a, b)] = min(a, b)
+    for a, b in _linked(_bags(texts)):
+        x, y = sorted((root(a), root(b)), key=lambda i: ids[i])
+        parent[y] = x
+    return {k: ids[root(i)] for i, k in enumerate(ids)}
+
+
+def _edited(rng, base, n, edits, tag):
+    for i in range(n):
+        w = list(base)
+        for k in rng.sample(range(len(w)), edits):
+            w[k] = f"edit{tag}{i}x{k}"
+        yield " ".join(w)
+
+
+def test_near_duplicates(docs, texts, empty):
     got = {r.doc_id: r.class_id for r in dart_minhash.classes(docs).collect()}
-    assert got == {i: root(i) for i in range(len(texts))}
+    assert got == _classes(list(range(len(texts))), texts)
     assert dart_minhash.classes(empty).count() == 0
     kept = dart_minhash.one_of_each_class(odd(docs))
     assert kept.columns == odd(docs).columns and kept.filter("doc_id = 3").count() <= 1
 
 
-def test_large_buckets_lose_no_link(spark, monkeypatch):
-    """A group of near copies larger than the buckets that are paired in full."""
-    monkeypatch.setattr(dart_minhash, "SMALL", 4)
-    monkeypatch.setattr(dart_minhash, "BLOCK", 8)
-    rng = random.Random(8)
-    base = prose(rng, 200).split()
-    rows = []
-    for i in range(60):
-        w = list(base)
-        for k in rng.sample(range(len(w)), 4):
-            w[k] = f"edit{i}x{k}"
-        rows.append((i, " ".join(w)))
-    rows += [(100 + i, prose(rng, 150)) for i in range(20)]
-    sets = _sets([t for _, t in rows])
-    ids, parent = [i for i, _ in rows], {i: i for i, _ in rows}
+def test_near_duplicates_of_the_whole_table(spark):
+    table = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = table.select("doc_id", "text").collect()
+    got = {r.doc_id: r.class_id for r in dart_minhash.classes(table).collect()}
+    assert got == _classes([r.doc_id for r in rows], [r.text for r in rows])
 
-    def root(x):
-        while parent[x] != x:
-            x = parent[x]
-        return x
 
-    for a in range(len(rows)):
-        for b in range(a):
-            if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
-                x, y = root(ids[a]), root(ids[b])
-                parent[max(x, y)] = min(x, y)
+def test_weights_count(spark):
+    """Equal sets of shingles, but one line three times in one of them: 0.6 by weight."""
+    rng = random.Random(5)
+    line, rest = prose(rng, 100), prose(rng, 104)
+    rows = [(1, f"{line} {rest}"), (2, " ".join([line] * 3 + [rest])), (3, f"{line} {rest} x")]
     got = {r.doc_id: r.class_id for r in dart_minhash.classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    assert got == {i: root(i) for i in ids}
+    assert got == {1: 1, 2: 2, 3: 1} == _classes([1, 2, 3], [t for _, t in rows])
+
+
+@pytest.mark.parametrize("small,width", [(4, 1), (32, 4)])
+def test_large_buckets_lose_no_link(spark, monkeypatch, small, width):
+    """Groups larger than the buckets that are paired in full: near copies, and texts that share a template without being links."""
+    monkeypatch.setattr(dart_minhash, "SMALL", small)
+    monkeypatch.setattr(dart_minhash, "BLOCK", 8)
+    monkeypatch.setattr(dart_minhash, "WIDTH", width)
+    rng = random.Random(8)
+    base, template = prose(rng, 200).split(), prose(rng, 200).split()
+    texts = [*_edited(rng, base, 60, 4, "a"), *_edited(rng, template, 60, 7, "b"), *(prose(rng, 150) for _ in range(20))]
+    ids = [3 * i for i in range(len(texts))]
+    rng.shuffle(ids)
+    got = {r.doc_id: r.class_id for r in dart_minhash.classes(spark.createDataFrame(list(zip(ids, texts, strict=True)), "doc_id long, text string")).collect()}
+    assert got == _classes(ids, texts)
+
+
+@pytest.mark.parametrize("edits", [1, 3])
+def test_pairs_of_a_large_group_stay_near_its_size(spark, tmp_path, edits):
+    """Copies with few edits, and copies that are near to the original only (three edits: 0.86 to it, 0.74 to each other)."""
+    rng = random.Random(9)
+    base = prose(rng, 200).split()
+    rows = list(enumerate([*_edited(rng, base, 1199, edits, "c"), " ".join(base)]))
+    docs = spark.createDataFrame(rows, "key long, text string")
+    found = dart_minhash.near_duplicate_classes(docs, f"file://{tmp_path}")
+    assert found.select("class_id").distinct().count() == 1
+    pairs = sum(spark.read.parquet(f"file://{p}").count() for p in tmp_path.glob("*_pairs"))
+    assert 1199 <= pairs < 3 * 1200
 
 
 def test_pairs_of_one_small_bucket_are_candidates(spark):
-    """Two rows that meet once, neither in a large bucket, beside two that meet twice."""
-    shared = spark.createDataFrame([(1, 10, 2), (1, 11, 2), (2, 20, 2), (2, 21, 2), (3, 20, 2), (3, 21, 2)], "bucket long, key long, count long")
-    assert sorted(tuple(r) for r in dart_minhash.candidate_pairs(shared).select("a", "b").collect()) == [(10, 11), (20, 21)]
+    """Two rows that meet once, neither in a large bucket, beside two that meet twice, and two already in one component."""
+    rows = spark.createDataFrame([(1, 10, 2, 10), (1, 11, 2, 11), (2, 20, 2, 20), (2, 21, 2, 21), (3, 20, 2, 20), (3, 21, 2, 21), (4, 30, 3, 30), (4, 31, 3, 30), (4, 32, 3, 32)], "bucket long, key long, count long, root long")
+    assert sorted(tuple(r) for r in dart_minhash.small_pairs(rows).collect()) == [(10, 11), (20, 21), (30, 32), (31, 32)]
 
 
 def test_signatures_estimate_weighted_similarity():
