@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components
-from .shared import discarded, parallelism, stored, with_keys, work_folder
+from .shared import discarded, keyed_whole, parallelism, stored, work_folder
 from .textkernel import Block, Words, blocks, mixed, owner, raw_texts, sliced, vocabulary_hash
 
 WORDS, THRESHOLD, BANDS, ROWS, SMALL = 5, 0.8, 64, 8, 32
@@ -389,20 +389,16 @@ def near_duplicate_classes(docs: DataFrame, folder: str, threshold: float = THRE
     return membership.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("root", "rep").alias("class_id"))
 
 
-def _keyed(documents: DataFrame, folder: str) -> DataFrame:
-    return with_keys(documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.struct(*(F.col(c) for c in documents.columns)).alias("whole")), folder)
-
-
 def classes(documents: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """doc_id and class_id of every document."""
     folder = work_folder(documents.sparkSession)
-    docs = _keyed(documents, folder)
+    docs = keyed_whole(documents, folder)
     return docs.select("key", "doc_id").join(near_duplicate_classes(docs, folder, threshold), "key").select("doc_id", "class_id")
 
 
 def one_of_each_class(documents: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """The documents as they are, with only the first of each class."""
     folder = work_folder(documents.sparkSession)
-    docs = _keyed(documents, folder)
+    docs = keyed_whole(documents, folder)
     later = near_duplicate_classes(docs, folder, threshold).filter("key <> class_id").select("key")
     return docs.join(later, "key", "left_anti").select("whole.*")

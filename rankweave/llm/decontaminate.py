@@ -10,8 +10,8 @@ The benchmark's side is broadcast while it is small (its size is counted first);
 is a shuffle on narrow rows, and candidates are verified against the documents by a second join.
 
 Words are those of the text with A-Z lower-cased. Defined cases: null text has no words; a null item_id counts as
-empty text; items without words have no windows; an empty benchmark leaves every document clean; rows that agree
-in doc_id and text give one row; other columns are ignored.
+empty text; items without words have no windows; an empty benchmark leaves every document clean; repeated rows and
+null ids are rows of their own; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -21,7 +21,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import stored, work_folder
+from .shared import keyed_whole, stored, with_keys, work_folder
 
 WINDOW, SHINGLE, BROADCAST_BYTES = 10, 3, 64 << 20
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -55,7 +55,7 @@ def _window_shingles(windows: DataFrame, shingle: int) -> DataFrame:
 def _places(docs: DataFrame, sizes: list[int], first: int) -> DataFrame:
     """Every place of every document from ``first`` with its shingle (of each size in use); -1 is a place without one."""
     k = len(sizes)
-    rows = docs.select("doc_id", "same", "n", "words", F.explode(F.sequence(F.lit(first), F.greatest(F.col("n") * k - 1, F.lit(first)))).alias("ordinal"))
+    rows = docs.select("row", "doc_id", "n", "words", F.explode(F.sequence(F.lit(first), F.greatest(F.col("n") * k - 1, F.lit(first)))).alias("ordinal"))
     at = "ordinal" if k == 1 else f"ordinal div {k}"
     rows = rows.withColumn("pos", F.expr(f"if(ordinal < 0, -1, cast({at} as int))"))
     key = F.lit(None).cast("long")
@@ -64,10 +64,9 @@ def _places(docs: DataFrame, sizes: list[int], first: int) -> DataFrame:
     return rows.withColumn("key", key)
 
 
-def prepared(documents: DataFrame) -> DataFrame:
-    return documents.select(
-        F.col("doc_id"), F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit(""))).alias("same"), words_of(F.col("text")).alias("words")
-    ).withColumn("n", F.size("words"))
+def prepared(keyed: DataFrame) -> DataFrame:
+    """``keyed``: key (unique), doc_id and text."""
+    return keyed.select(F.col("key").alias("row"), "doc_id", words_of(F.col("text")).alias("words")).withColumn("n", F.size("words"))
 
 
 def anchored_windows(docs: DataFrame, benchmark: DataFrame, folder: str, window: int, shingle: int, bound: int) -> DataFrame | None:
@@ -87,23 +86,24 @@ def anchored_windows(docs: DataFrame, benchmark: DataFrame, folder: str, window:
 
 def find_contamination(documents: DataFrame, benchmark: DataFrame, window: int = WINDOW, shingle: int = SHINGLE, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
     """Per document: doc_id, n_words, n_hit, n_items, items_sha256, contaminated."""
-    return _found(documents, benchmark, window, shingle, broadcast_bytes).drop("same")
+    folder = work_folder(documents.sparkSession)
+    keyed = with_keys(documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), folder)
+    return _found(keyed, benchmark, folder, window, shingle, broadcast_bytes).drop("row")
 
 
 def clean_documents(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The documents as they are, without those that hold a window of the benchmark."""
-    dirty = _found(documents, benchmark, WINDOW, SHINGLE, BROADCAST_BYTES).filter("contaminated").select(F.col("doc_id").alias("dirty_id"), F.col("same").alias("dirty_same"))
-    rows = documents.select(F.struct(*(F.col(c) for c in documents.columns)).alias("whole"))
-    same = F.xxhash64(F.coalesce(F.col("whole.text").cast("string"), F.lit("")))
-    return rows.join(dirty, F.col("whole.doc_id").eqNullSafe(F.col("dirty_id")) & (same == F.col("dirty_same")), "left_anti").select("whole.*")
+    folder = work_folder(documents.sparkSession)
+    keyed = keyed_whole(documents, folder)
+    dirty = _found(keyed, benchmark, folder, WINDOW, SHINGLE, BROADCAST_BYTES).filter("contaminated").select(F.col("row").alias("key"))
+    return keyed.join(dirty, "key", "left_anti").select("whole.*")
 
 
-def _found(documents: DataFrame, benchmark: DataFrame, window: int, shingle: int, broadcast_bytes: int) -> DataFrame:
-    docs = prepared(documents)
-    folder = work_folder(documents.sparkSession)
+def _found(keyed: DataFrame, benchmark: DataFrame, folder: str, window: int, shingle: int, broadcast_bytes: int) -> DataFrame:
+    docs = prepared(keyed)
     anchors = anchored_windows(docs, benchmark, folder, window, shingle, broadcast_bytes)
     if anchors is None:
-        found = docs.select("doc_id", "same", "n", F.lit(None).cast("int").alias("start"), F.lit(None).cast("int").alias("len"), F.array().cast("array<string>").alias("items"))
+        found = docs.select("row", "doc_id", "n", F.lit(None).cast("int").alias("start"), F.lit(None).cast("int").alias("len"), F.array().cast("array<string>").alias("items"))
         return _summary(found)
     sizes = sorted(r[0] for r in anchors.select("s").distinct().collect()) or [shingle]
     bytes_ = anchors.agg(F.coalesce(F.sum(F.octet_length(F.concat_ws(" ", "win")) + F.octet_length(F.concat_ws(" ", "items")) + 200), F.lit(0))).first()[0]
@@ -114,25 +114,24 @@ def _found(documents: DataFrame, benchmark: DataFrame, window: int, shingle: int
     if bytes_ <= broadcast_bytes:
         # place -1 carries every document, hit or not, through the join
         hits = _places(docs, sizes, -1).join(F.broadcast(anchors), (F.col("key") == F.col("anchor")) & bounds & equal, "left").filter(F.col("win").isNotNull() | (F.col("pos") < 0))
-        return _summary(hits.select("doc_id", "same", "n", F.when(F.col("win").isNotNull(), start).alias("start"), "len", "items"))
-    candidates = _places(docs, sizes, 0).select("doc_id", "same", "n", "pos", "key").join(anchors, (F.col("key") == F.col("anchor")) & bounds)
-    words = docs.select(F.col("doc_id").alias("d"), F.col("same").alias("h"), "words")
-    verified = candidates.join(words, F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("same") == F.col("h"))).filter(equal).select("doc_id", "same", "n", start.alias("start"), "len", "items")
-    every = docs.select("doc_id", "same", "n", F.lit(None).cast("int").alias("start"), F.lit(None).cast("int").alias("len"), F.lit(None).cast("array<string>").alias("items"))
+        return _summary(hits.select("row", "doc_id", "n", F.when(F.col("win").isNotNull(), start).alias("start"), "len", "items"))
+    candidates = _places(docs, sizes, 0).select("row", "doc_id", "n", "pos", "key").join(anchors, (F.col("key") == F.col("anchor")) & bounds)
+    verified = candidates.join(docs.select("row", "words"), "row").filter(equal).select("row", "doc_id", "n", start.alias("start"), "len", "items")
+    every = docs.select("row", "doc_id", "n", F.lit(None).cast("int").alias("start"), F.lit(None).cast("int").alias("len"), F.lit(None).cast("array<string>").alias("items"))
     return _summary(every.unionByName(verified))
 
 
 def _summary(hits: DataFrame) -> DataFrame:
     """One row per document; the runs of one document are bounded by its own length."""
     runs = F.when(F.col("start").isNotNull(), F.struct(F.col("start").cast("long").alias("start"), F.col("len").cast("long").alias("len")))
-    grouped = hits.groupBy("doc_id", "same").agg(F.max("n").alias("n"), F.collect_set(runs).alias("runs"), F.collect_set("items").alias("item_lists"))
+    grouped = hits.groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.max("n").alias("n"), F.collect_set(runs).alias("runs"), F.collect_set("items").alias("item_lists"))
     covered = F.expr(
         "aggregate(array_sort(runs), named_struct('n', 0L, 'until', 0L), (a, r) -> named_struct("
         "'n', a.n + greatest(0L, r.start + r.len - greatest(r.start, a.until)), 'until', greatest(a.until, r.start + r.len)), a -> a.n)"
     )
-    named = grouped.select("doc_id", "same", F.col("n").cast("long").alias("n_words"), covered.alias("n_hit"), F.array_sort(F.array_distinct(F.flatten("item_lists"))).alias("items"))
+    named = grouped.select("row", "doc_id", F.col("n").cast("long").alias("n_words"), covered.alias("n_hit"), F.array_sort(F.array_distinct(F.flatten("item_lists"))).alias("items"))
     return named.select(
-        "doc_id", "same", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "items").cast("binary"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated")
+        "row", "doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "items").cast("binary"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated")
     )
 
 

@@ -93,6 +93,11 @@ def ids_are_keys(docs: DataFrame) -> bool:
     return ids.groupBy("key").agg(F.count("*").alias("n")).filter((F.col("n") > 1) | F.col("key").isNull()).isEmpty()
 
 
+def keyed_whole(documents: DataFrame, folder: str) -> DataFrame:
+    """key, doc_id, text, and ``whole``: the row as it is, whatever its columns are called."""
+    return with_keys(documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.struct(*(F.col(c) for c in documents.columns)).alias("whole")), folder)
+
+
 def with_keys(docs: DataFrame, folder: str) -> DataFrame:
     """Adds ``key``: unique, never null, in the order of the ids. Usually the id itself."""
     if ids_are_keys(docs):
