@@ -1,23 +1,30 @@
 """Quality rules by robust multivariate outliers.
 
-Statistics of every whole text are turned into a vector of five transformed features. For each language and source
-(and, as wider scopes, each language, and everything) a minimum-covariance-determinant estimate of location and
-scatter is made by concentration steps: rows are ranked by Mahalanobis distance to the current estimate, and the
-next estimate is the mean and covariance of the nearest share ``H_SHARE``. A document is rejected when its distance
-to the estimate of the narrowest scope with enough documents, scaled by that scope's median distance, is too large.
-
-All steps are exact over all rows: features are fixed-point integers, each step is one aggregation by scope and
-distance bin (map-side combined, so a source with a third of the rows costs no more than any other), and the
-nearest share is the least run of bins that holds it. A scope's sums fit 64 bits up to 2e9 rows in one bin.
+Statistics of every whole text are turned into a vector of five transformed features. For each language and source, each
+language, and everything, a minimum-covariance-determinant estimate of location and scatter is made: among all sets of
+``H_SHARE`` of a scope's rows, the one whose covariance has the least determinant. From several starts (medians and
+interquartile ranges, and small sets picked by a hash), rows are ranked by Mahalanobis distance to the current estimate,
+and the next estimate is the mean and covariance of the nearest share; after ``TRIAL_STEPS`` the start with the least
+determinant goes on until its determinant stands still. As most texts have no symbols, repeated lines or repeated
+words, covariances are regularised by the fixed target ``TARGET``, in determinants and distances alike. Scatter is made
+consistent with normal data. A small scope's estimate is pooled with that of the scope around it, which counts as much
+as ``POOL`` rows of its own (and the whole with the wide spread ``PRIOR``), so estimates change smoothly with a scope's
+size. A document is rejected when its squared distance to the estimate of its language and source passes the chi-square
+quantile that one clean document in 1 / ``TAIL`` passes.
+
+All steps cover all rows: features are fixed-point integers, each step is one aggregation by scope and distance bin
+(map-side combined, so a source with a third of the rows costs no more than any other), and the nearest share is the run
+of bins that holds it, the last one in proportion. A scope's sums fit 64 bits up to 2e9 rows in one bin.
 
 Defined cases: null text has no words and fails the base rules; null lang or source is a value of its own; a
-document that fails the base rules takes no part in the estimates; repeated rows count as often as they stand
-there; with no documents, or fewer than ``MIN_SCOPE`` in all, the base rules alone decide.
+document that fails the base rules takes no part in the estimates; repeated rows count as often as they stand there.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -32,17 +39,41 @@ SYMBOL = np.zeros(256, bool)
 SYMBOL[[ord(c) for c in "#*$%&|<>"]] = True
 WINDOW = 5
 
-#: Share of rows that an estimate concentrates on, concentration steps, and documents a scope needs.
-H_SHARE, STEPS, MIN_SCOPE = 0.75, 5, 200
+#: Share of rows that an estimate concentrates on, starts, steps of each start, steps at most, and the rows of a small start.
+H_SHARE, STARTS, TRIAL_STEPS, STEPS, START_ROWS = 0.75, 4, 2, 40, 40
+#: A determinant stands still when its logarithm changes by less.
+STILL = 1e-6
 UNIT = 4096  # fixed-point steps of a feature
-#: Least standard deviation of each feature, added to the estimate: features that are mostly zero stay invertible.
-FLOOR = (0.15, 0.05, 0.10, 0.35, 0.08)
-# fixed values: median of chi-square with five degrees of freedom
-CHI2_MEDIAN = 4.351
-#: Squared distance, in units in which its median is the chi-square one, beyond which a document is rejected.
-CUTOFF = 90.0
+#: Standard deviations of the regularising target, which features that are mostly zero need to be invertible.
+TARGET = (0.15, 0.05, 0.10, 0.35, 0.08)
+#: Standard deviations that the estimate over everything is pooled with, and the rows that a pooled estimate counts for.
+PRIOR, POOL = (1.5, 0.25, 0.3, 1.0, 0.25), 100
+#: Chance of a clean document beyond the cutoff.
+TAIL = 1e-5
 BROADCAST_SCOPES = 20_000
-D = len(FLOOR)
+D = len(TARGET)
+
+
+def chi2_below(x: float, odd: int) -> float:
+    """Distribution function of chi-square with an odd number of degrees of freedom."""
+    term, total = 1.0, 0.0
+    for k in range(1, odd, 2):
+        total += term
+        term *= x / (k + 2)
+    return math.erf(math.sqrt(x / 2)) - math.sqrt(2 * x / math.pi) * math.exp(-x / 2) * total
+
+
+def chi2_quantile(p: float, odd: int) -> float:
+    low, high = 0.0, 1000.0
+    for _ in range(200):
+        mid = (low + high) / 2
+        low, high = (mid, high) if chi2_below(mid, odd) < p else (low, mid)
+    return high
+
+
+#: The covariance of the nearest share of normal rows is this much too small.
+CONSISTENCY = H_SHARE / chi2_below(chi2_quantile(H_SHARE, D), D + 2)
+CUTOFF = chi2_quantile(1 - TAIL, D)
 
 
 # ---- statistics of texts ---------------------------------------------------------------------------------------
@@ -132,8 +163,16 @@ def _pairs() -> list[tuple[int, int]]:
     return [(i, j) for i in range(D) for j in range(i, D)]
 
 
-#: Parameters of a scope: location m*, precision p*_* (all in units of the fixed point).
-PARAMETERS = ", ".join([f"m{i} double" for i in range(D)] + [f"p{i}_{j} double" for i, j in _pairs()])
+#: Estimates of a scope: location m*, scatter c*_*, precision p*_* (all in units of the fixed point).
+LOCATION = ", ".join(f"m{i} double" for i in range(D))
+SCATTER = ", ".join(f"c{i}_{j} double" for i, j in _pairs())
+PRECISION = ", ".join(f"p{i}_{j} double" for i, j in _pairs())
+_SUMS = ["n", *(f"s{i}" for i in range(D)), *(f"q{i}_{j}" for i, j in _pairs())]
+
+
+def _moments() -> list[Column]:
+    """Exact sums of integers, named as in ``_SUMS``."""
+    return [F.count("*").alias("n"), *(F.sum(f"x{i}").alias(f"s{i}") for i in range(D)), *(F.sum(F.col(f"x{i}") * F.col(f"x{j}")).alias(f"q{i}_{j}") for i, j in _pairs())]
 
 
 def _distance() -> Column:
@@ -154,68 +193,136 @@ def _joined(rows: DataFrame, parameters: DataFrame) -> DataFrame:
     return rows.join(F.broadcast(parameters) if parameters.count() <= BROADCAST_SCOPES else parameters, "scope")
 
 
-def _estimate(moments: DataFrame) -> DataFrame:
-    """Location and precision from sums over the chosen rows, one row per scope."""
+def regularised(scatter: np.ndarray, spread: tuple = TARGET) -> np.ndarray:
+    return CONSISTENCY * scatter + np.diag(np.square(np.array(spread) * UNIT))
+
+
+def _matrix(row: dict, name: str) -> np.ndarray:
+    out = np.zeros((D, D))
+    for i, j in _pairs():
+        out[i, j] = out[j, i] = row[f"{name}{i}_{j}"]
+    return out
+
+
+def _upper(matrix: np.ndarray) -> list[float]:
+    return [float(matrix[i, j]) for i, j in _pairs()]
+
 
-    def solve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _by_row(df: DataFrame, schema: str, solve) -> DataFrame:
+    """``solve`` (dict to tuple) over the rows of a table of scopes."""
+    fields = [c.split() for c in schema.split(", ")]
+    kinds = {"string": pa.string(), "int": pa.int32(), "double": pa.float64(), "boolean": pa.bool_()}
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = batch.to_pylist()
-            out = []
-            for r in rows:
-                mean = np.array([r[f"s{i}"] / r["n"] for i in range(D)])
-                cov = np.zeros((D, D))
-                for i, j in _pairs():
-                    cov[i, j] = cov[j, i] = r[f"q{i}_{j}"] / r["n"] - mean[i] * mean[j]
-                precision = np.linalg.inv(cov + np.diag(np.square(np.array(FLOOR) * UNIT)))
-                out.append((r["scope"], *mean.tolist(), *(float(precision[i, j]) for i, j in _pairs())))
-            columns = zip(*out, strict=True) if out else [[]] * (1 + D + len(_pairs()))
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.string() if k == 0 else pa.float64()) for k, c in enumerate(columns)], names=["scope", *_names(PARAMETERS)])
+            out = [solve(r) for r in batch.to_pylist()]
+            columns = zip(*out, strict=True) if out else [[]] * len(fields)
+            yield pa.RecordBatch.from_arrays([pa.array(c, kinds[t]) for c, (_, t) in zip(columns, fields, strict=True)], names=[n for n, _ in fields])
+
+    return df.mapInArrow(run, schema)
+
+
+_ESTIMATE = f"scope string, start int, logdet double, moving boolean, {LOCATION}, {SCATTER}, {PRECISION}"
+
+
+def _estimated(sums: DataFrame) -> DataFrame:
+    """One estimate for each scope and start. ``sums``: those of full bins, those of the last bin (last_*), its share, and the former logdet."""
+
+    def solve(r: dict) -> tuple:
+        full, last = (np.array([float(r[f"{p}{c}"] or 0) for c in _SUMS]) for p in ("", "last_"))
+        total = full + (r["share"] or 0.0) * last
+        mean = total[1 : D + 1] / total[0]
+        scatter = np.zeros((D, D))
+        for (i, j), q in zip(_pairs(), total[D + 1 :], strict=True):
+            scatter[i, j] = scatter[j, i] = q / total[0] - mean[i] * mean[j]
+        whole = regularised(scatter)
+        logdet = float(np.linalg.slogdet(whole)[1])
+        moving = r["logdet"] is None or abs(r["logdet"] - logdet) > STILL
+        return (r["scope"], r["start"], logdet, moving, *mean.tolist(), *_upper(scatter), *_upper(np.linalg.inv(whole)))
 
-    return moments.mapInArrow(solve, f"scope string, {PARAMETERS}")
+    return _by_row(sums, _ESTIMATE, solve)
+
+
+def _step(rows: DataFrame, parameters: DataFrame) -> DataFrame:
+    """The estimates from the nearest share under ``parameters``."""
+    binned = _joined(rows, parameters).groupBy("scope", "start", _bin(_distance()).alias("bin")).agg(*_moments())
+    group = Window.partitionBy("scope", "start")
+    run = group.orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
+    near = binned.withColumn("before", F.coalesce(F.sum("n").over(run), F.lit(0))).withColumn("need", H_SHARE * F.sum("n").over(group)).filter("before < need")
+    full = F.col("before") + F.col("n") <= F.col("need")
+    whole = [F.sum(F.when(full, F.col(c).cast("decimal(38,0)"))).alias(c) for c in _SUMS]
+    last = [F.sum(F.when(~full, F.col(c).cast("decimal(38,0)"))).alias(f"last_{c}") for c in _SUMS]
+    chosen = near.groupBy("scope", "start").agg(*whole, *last, F.max(F.when(~full, (F.col("need") - F.col("before")) / F.col("n"))).alias("share"))
+    return _estimated(chosen.join(parameters.select("scope", "start", "logdet"), ["scope", "start"]))
+
+
+def _starts(rows: DataFrame, sizes: DataFrame) -> DataFrame:
+    """First estimates: medians with interquartile ranges (mergeable sketches), and small sets of rows by a hash."""
+    quantiles = rows.groupBy("scope").agg(*(F.percentile_approx(f"x{i}", [0.25, 0.5, 0.75], 2000).alias(f"q{i}") for i in range(D)))
+    spread = [F.pow((F.col(f"q{i}")[2] - F.col(f"q{i}")[0]) / 1.349, F.lit(2)) for i in range(D)]
+    location = [F.col(f"q{i}")[1].cast("double").alias(f"m{i}") for i in range(D)]
+    scatter = [(spread[i] if i == j else F.lit(0.0)).alias(f"c{i}_{j}") for i, j in _pairs()]
+    precision = [(1 / (spread[i] + (TARGET[i] * UNIT) ** 2) if i == j else F.lit(0.0)).alias(f"p{i}_{j}") for i, j in _pairs()]
+    first = quantiles.select("scope", F.lit(0).alias("start"), F.lit(None).cast("double").alias("logdet"), F.lit(True).alias("moving"), *location, *scatter, *precision)
+    tried = _joined(rows, sizes.select("scope", F.greatest(F.lit(1), F.floor(F.col("n_rows") / START_ROWS)).alias("parts"))).withColumn("start", F.explode(F.sequence(F.lit(1), F.lit(STARTS - 1))))
+    picked = tried.filter(F.pmod(F.xxhash64("row", "start"), "parts") == 0).groupBy("scope", "start").agg(*_moments())
+    nothing = [F.lit(None).cast("decimal(38,0)").alias(f"last_{c}") for c in _SUMS]
+    return first.unionByName(_estimated(picked.select("*", *nothing, F.lit(0.0).alias("share"), F.lit(None).cast("double").alias("logdet"))))
 
 
 def scoped(rows: DataFrame) -> DataFrame:
     """Each row once for each of its scopes, narrowest first; level 0 is language and source."""
     lang, source = (F.coalesce(F.concat(F.lit("="), F.col(c)), F.lit("null")) for c in ("lang", "source"))
     names = F.array(F.to_json(F.struct(lang.alias("l"), source.alias("s"))), F.to_json(F.struct(lang.alias("l"))), F.lit("{}"))
-    return rows.select("*", F.posexplode(names).alias("level", "scope"))
+    return rows.withColumn("scopes", names).select("*", F.posexplode("scopes").alias("level", "scope")).withColumn("parent", F.get("scopes", F.col("level") + 1)).drop("scopes")
 
 
-def fit(rows: DataFrame, folder: str) -> DataFrame:
-    """Parameters, size and median distance of every scope with enough rows. ``rows``: scope and x*."""
-    sizes = rows.groupBy("scope").agg(F.count("*").alias("n_rows")).filter(F.col("n_rows") >= MIN_SCOPE)
-    sizes = stored(sizes, folder, "sizes")
-    # start: coordinatewise median and interquartile range (mergeable sketches over all rows)
-    quantiles = rows.groupBy("scope").agg(*(F.percentile_approx(f"x{i}", [0.25, 0.5, 0.75], 2000).alias(f"q{i}") for i in range(D)))
-    start = [F.col(f"q{i}")[1].cast("double").alias(f"m{i}") for i in range(D)]
-    for i, j in _pairs():
-        spread = F.pow((F.col(f"q{i}")[2] - F.col(f"q{i}")[0]) / 1.349, F.lit(2)) + (FLOOR[i] * UNIT) ** 2
-        start.append((1 / spread if i == j else F.lit(0.0)).alias(f"p{i}_{j}"))
-    parameters = stored(quantiles.join(sizes.select("scope"), "scope").select("scope", *start), folder, "start")
-    run = Window.partitionBy("scope").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
-    whole = Window.partitionBy("scope")
+def concentrated(rows: DataFrame, folder: str) -> DataFrame:
+    """scope, level, parent, n_rows and the estimate of least determinant (logdet, m*, c*_*) of every scope. ``rows``: as of ``scoped``."""
+    sizes = stored(rows.groupBy("scope", "level", "parent").agg(F.count("*").alias("n_rows")), folder, "sizes")
+    now = stored(_starts(rows, sizes), folder, "starts")
+    for step in range(TRIAL_STEPS):
+        now = stored(_step(rows, now), folder, f"trial{step}")
+    best = now.groupBy("scope").agg(F.min_by(F.struct(*now.columns[1:]), F.struct("logdet", "start")).alias("best"))
+    now, done = stored(best.select("scope", "best.*"), folder, "best"), []
     for step in range(STEPS):
-        sums = [F.sum(f"x{i}").alias(f"s{i}") for i in range(D)] + [F.sum(F.col(f"x{i}") * F.col(f"x{j}")).alias(f"q{i}_{j}") for i, j in _pairs()]
-        binned = _joined(rows, parameters).groupBy("scope", _bin(_distance()).alias("bin")).agg(F.count("*").alias("n"), *sums)
-        near = binned.withColumn("before", F.coalesce(F.sum("n").over(run), F.lit(0))).withColumn("total", F.sum("n").over(whole)).filter(F.col("before") < H_SHARE * F.col("total"))
-        names = ["n"] + [f"s{i}" for i in range(D)] + [f"q{i}_{j}" for i, j in _pairs()]
-        chosen = near.groupBy("scope").agg(*(F.sum(F.col(c).cast("decimal(38,0)")).cast("double").alias(c) for c in names))
-        parameters = stored(_estimate(chosen), folder, f"step{step}")
-    binned = _joined(rows, parameters).groupBy("scope", _bin(_distance()).alias("bin")).agg(F.count("*").alias("n"))
-    middle = binned.withColumn("before", F.coalesce(F.sum("n").over(run), F.lit(0))).withColumn("total", F.sum("n").over(whole)).filter(F.col("before") < 0.5 * F.col("total"))
-    median = middle.groupBy("scope").agg(F.max("bin").alias("bin")).select("scope", F.pow(F.lit(2.0), (F.col("bin") + 0.5) / 32).alias("median"))
-    return stored(parameters.join(median, "scope"), folder, "fitted")
+        moving = now.filter("moving")
+        if moving.isEmpty():
+            break
+        done.append(now.filter("NOT moving"))
+        now = stored(_step(rows, moving), folder, f"step{step}")
+    settled = reduce(DataFrame.unionByName, [*done, now])
+    return stored(settled.drop("start", "moving", *_names(PRECISION)).join(sizes, "scope"), folder, "settled")
+
+
+def pooled(settled: DataFrame) -> DataFrame:
+    """scope, m* and p*_* of every language and source, each pooled with its language and that with everything."""
+    columns = [*_names(LOCATION), *_names(SCATTER)]
+    wide = {f"c{i}_{j}": (PRIOR[i] * UNIT) ** 2 / CONSISTENCY if i == j else 0.0 for i, j in _pairs()}
+    outer = None
+    for level in (2, 1, 0):
+        own = settled.filter(F.col("level") == level).withColumn("w", F.col("n_rows") / (F.col("n_rows") + POOL))
+        if outer is None:
+            own = own.select("*", *(F.col(f"m{i}").alias(f"outer_m{i}") for i in range(D)), *(F.lit(x).alias(f"outer_{c}") for c, x in wide.items()))
+        else:
+            own = own.join(outer.select(F.col("scope").alias("parent"), *(F.col(c).alias(f"outer_{c}") for c in columns)), "parent")
+        w, v = F.col("w"), 1 - F.col("w")
+        gap = [F.col(f"m{i}") - F.col(f"outer_m{i}") for i in range(D)]
+        mixed_ = [(w * F.col(f"m{i}") + v * F.col(f"outer_m{i}")).alias(f"m{i}") for i in range(D)]
+        mixed_ += [(w * F.col(f"c{i}_{j}") + v * F.col(f"outer_c{i}_{j}") + w * v * gap[i] * gap[j]).alias(f"c{i}_{j}") for i, j in _pairs()]
+        outer = own.select("scope", *mixed_)
+    solve = lambda r: (r["scope"], *(r[c] for c in _names(LOCATION)), *_upper(np.linalg.inv(regularised(_matrix(r, "c")))))
+    return _by_row(outer, f"scope string, {LOCATION}, {PRECISION}", solve)
 
 
 def judge(docs: DataFrame, cutoff: float = CUTOFF) -> DataFrame:
-    """Statistics, base rule and verdict of every document; ``distance`` and ``scope_level`` (0 narrowest) come along."""
+    """Statistics, base rule and verdict of every document; ``distance`` (squared) comes along."""
     folder = work_folder(docs.sparkSession)
     rows = stored(with_statistics(docs).withColumn("base_failed", base_failed()).select("*", *features()).withColumn("row", F.monotonically_increasing_id()), folder, "statistics")
-    open_rows = rows.filter(~F.col("base_failed"))
-    scopes = scoped(open_rows)
-    fitted = fit(scopes, folder)
-    scaled = _joined(scopes, fitted).select("row", "level", (_distance() * CHI2_MEDIAN / F.greatest("median", F.lit(1e-6))).alias("distance"))
-    best = scaled.groupBy("row").agg(F.min(F.struct("level", "distance")).alias("s")).select("row", F.col("s.level").alias("scope_level"), F.col("s.distance").alias("distance"))
-    return rows.join(best, "row", "left").select(
-        "doc_id", *_names(STATS), "base_failed", (~F.col("base_failed") & (F.coalesce("distance", F.lit(0.0)) <= cutoff)).alias("kept"), "distance", "scope_level"
-    )
+    scopes = scoped(rows.filter(~F.col("base_failed")))
+    fitted = stored(pooled(concentrated(scopes, folder)), folder, "fitted")
+    # every document is judged in the one scope of its language and source, unless it failed already
+    own = scoped(rows).filter("level = 0")
+    distance = F.when(~F.col("base_failed"), _distance())
+    held = own.join(F.broadcast(fitted) if fitted.count() <= BROADCAST_SCOPES else fitted, "scope", "left")
+    return held.select("doc_id", *_names(STATS), "base_failed", (~F.col("base_failed") & (F.coalesce(distance, F.lit(0.0)) <= cutoff)).alias("kept"), distance.alias("distance"))
