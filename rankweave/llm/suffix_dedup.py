@@ -6,10 +6,13 @@ is removed; all strings are judged on the input.
 1. Every window of ``LENGTH`` bytes is represented by the least hash among its ``GRAM``-byte strings. Equal windows have
    equal representatives at the same place, so neighbouring windows with one representative form a segment, and
    only segments whose representative occurs in more than one segment can hold repeats. Segments equal to an
-   earlier one of the same task are settled there (hash equal, then bytes compared), which also keeps a frequent
-   passage from sending more than one segment per task.
-2. Segments are grouped by representative; single ones drop out as narrow rows. The bytes of the others are fetched
-   by a join on the document.
+   earlier one of the same block are settled there (hash equal, then bytes compared), which also keeps a frequent
+   passage from sending more than one segment per block.
+2. Single segments are dropped as narrow rows: those with a representative of their own in a block meet by it, those
+   with company in the block need not, and only send one mark for all; so a frequent representative sends one row per
+   block. The bytes of the others are fetched by a join on the document.
+   Where a representative has more than ``HOT_BYTES`` of segments (a common string amid different text), these are split
+   by the ``DEEPER`` least hashes of each window, with their places, which equal windows share as well.
 3. Within a group, equal segments collapse; the windows of the rest are put in suffix order by a mergesort whose
    comparisons find the common extension of two suffixes by binary search over polynomial prefix hashes.
    Neighbours with an extension of ``LENGTH`` bytes are one string. The order is then verified byte by byte; where hashes
@@ -33,13 +36,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .shared import ids_are_keys, parallelism, stored, with_keys, work_folder
-from .textkernel import Block, blocks, coded_slices, mixed, owner, prefix_hash, ragged, raw_texts, sliced, slice_hash
+from .textkernel import BASE, Block, blocks, coded_slices, mixed, owner, prefix_hash, ragged, raw_texts, sliced, slice_hash
 
 LENGTH, GRAM = 100, 32
 #: Text bytes whose segments are grouped in one task.
 TASK_BYTES = 16 << 20
 #: Segment bytes that one suffix sort holds.
 SORT_BYTES = 1 << 20
+#: Segment bytes of one representative beyond which its windows are told apart by more hashes, and how many.
+HOT_BYTES, DEEPER = 8 << 20, 8
+#: Representatives that are broadcast at most.
+BROADCAST_HOT = 1_000_000
+#: Set in a segment's ``b`` where its block holds another of the same representative; ``b`` of a mark for such a block.
+COMPANY, MARK = 0x8000, -1
 
 
 # ---- segments of a block of texts ------------------------------------------------------------------------------
@@ -229,10 +238,13 @@ def segment_rows(docs: DataFrame, length: int = LENGTH) -> DataFrame:
                 local = first - block.start[text]
                 settled = collapsed(block.buf, prefix_hash(block.buf), h, first, more + length, own[text], local)
                 key, start, end = merged_spans(own[text[settled]], local[settled], local[settled] + more[settled] + length)
-                live = ~settled
+                live = np.flatnonzero(~settled)
+                kinds, kind, times = np.unique(h[live], return_inverse=True, return_counts=True)
+                packed = place[live] << 16 | more[live] | np.where(times[kind] > 1, COMPANY, 0)
+                mark = kinds[times > 1].view(np.int64)
                 yield _batch(["h", "key", "a", "b"], [
-                    np.concatenate([h[live].view(np.int64), mixed(key.astype(np.uint64)).view(np.int64)]), np.concatenate([own[text[live]], key]),
-                    np.concatenate([local[live], -1 - start]), np.concatenate([place[live] << 16 | more[live], end]),
+                    np.concatenate([h[live].view(np.int64), mark, mixed(key.astype(np.uint64)).view(np.int64)]), np.concatenate([own[text[live]], np.zeros(len(mark), np.int64), key]),
+                    np.concatenate([local[live], np.zeros(len(mark), np.int64), -1 - start]), np.concatenate([packed, np.full(len(mark), MARK), end]),
                 ])
 
     return docs.select("key", "text").mapInArrow(cut, _NARROW)
@@ -246,20 +258,58 @@ def shared_segments(rows: DataFrame, tasks: int) -> DataFrame:
         if not held:
             return
         h, key, a, b = (np.concatenate(c) for c in zip(*held, strict=True))
-        live = np.flatnonzero(a >= 0)
-        order = live[np.argsort(h[live], kind="stable")]
+        mark = (a >= 0) & (b == MARK)
+        keep = (a < 0) | (~mark & (b & COMPANY != 0))
+        alone = np.flatnonzero(~keep)
+        order = alone[np.argsort(h[alone], kind="stable")]
         same = h[order[1:]] == h[order[:-1]]
-        keep = np.zeros(len(h), bool)
         keep[order[1:][same]] = keep[order[:-1][same]] = True
-        keep |= a < 0
-        yield _batch(["h", "key", "a", "b"], [h[keep], key[keep], a[keep], b[keep]])
+        keep &= ~mark
+        yield _batch(["h", "key", "a", "b"], [h[keep], key[keep], a[keep], np.where(a < 0, b, b & ~COMPANY)[keep]])
 
-    return rows.repartition(tasks, "h").mapInArrow(meet, _NARROW)
+    company = (F.col("a") >= 0) & (F.col("b") != MARK) & (F.col("b").bitwiseAND(F.lit(COMPANY)) != 0)
+    return rows.repartition(tasks, F.when(company, F.xxhash64("key", "a")).otherwise(F.col("h"))).mapInArrow(meet, _NARROW)
+
+
+def with_heat(found: DataFrame, length: int) -> DataFrame:
+    """Live segments, with whether their representative has too many bytes to be sorted as one group."""
+    live = found.filter("a >= 0")
+    size = F.col("b").bitwiseAND(F.lit(0xFFFF)) + length
+    hot = live.groupBy("h").agg(F.sum(size).alias("bytes")).filter(F.col("bytes") > HOT_BYTES).select("h", F.lit(True).alias("hot"))
+    n = hot.count()
+    if not n:
+        return live.withColumn("hot", F.lit(False))
+    return live.join(F.broadcast(hot) if n <= BROADCAST_HOT else hot, "h", "left").withColumn("hot", F.coalesce("hot", F.lit(False)))
+
+
+def deeper_segments(data: np.ndarray, a: int, more: int, length: int, gram: int = GRAM, depth: int = DEEPER) -> tuple[np.ndarray, ...]:
+    """Parts of one segment of a text whose windows share their ``depth`` least grams: group, first window, further windows, place.
+
+    The group is a hash of these grams and their places, seen from the first of them, whose place is given.
+    """
+    prefix = prefix_hash(data[a : a + more + length])
+    n, width = more + 1, length - gram + 1
+    grams = mixed(slice_hash(prefix, np.arange(n + width - 1), gram))
+    windows = np.lib.stride_tricks.sliding_window_view(grams, width)
+    place = np.argsort(windows, axis=1, kind="stable")[:, :depth]
+    label = np.zeros(n, np.uint64)
+    for k in range(place.shape[1]):
+        label = mixed(label * np.uint64(BASE) + mixed(windows[np.arange(n), place[:, k]]) + (place[:, k] - place[:, 0]).astype(np.uint64))
+    absolute = place + np.arange(n)[:, None]
+    first = np.flatnonzero(np.append(True, (absolute[1:] != absolute[:-1]).any(axis=1)))
+    return label[first].view(np.int64), a + first, np.diff(first, append=n) - 1, place[first, 0]
 
 
 def segment_bytes(docs: DataFrame, found: DataFrame, length: int = LENGTH) -> DataFrame:
     """The live segments with their bytes. Segments of one document are bounded by its length."""
-    wanted = found.filter("a >= 0").groupBy("key").agg(F.collect_list(F.struct("h", "a", "b")).alias("parts"))
+    wanted = with_heat(found, length).groupBy("key").agg(F.collect_list(F.struct("h", "a", "b", "hot")).alias("parts"))
+
+    def split(data: np.ndarray, h: np.ndarray, a: np.ndarray, b: np.ndarray, hot: np.ndarray) -> tuple[np.ndarray, ...]:
+        parts = [(h[~hot], a[~hot], b[~hot])]
+        for x, y in zip(a[hot].tolist(), b[hot].tolist(), strict=True):
+            group, first, more, place = deeper_segments(data, x, y & 0xFFFF, length)
+            parts.append((group, first, place << 16 | more))
+        return tuple(np.concatenate(c) for c in zip(*parts, strict=True))
 
     def fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in sliced(batches):
@@ -267,9 +317,11 @@ def segment_bytes(docs: DataFrame, found: DataFrame, length: int = LENGTH) -> Da
             parts = batch.column("parts")
             for i, text in enumerate(texts):
                 own = parts[i].values
-                h, a, b = (own.field(c).to_numpy() for c in ("h", "a", "b"))
-                size = (b & 0xFFFF) + length
+                h, a, b, hot = (own.field(c).to_numpy(zero_copy_only=False) for c in ("h", "a", "b", "hot"))
                 data = np.frombuffer(text, np.uint8)
+                if hot.any():
+                    h, a, b = split(data, h, a, b, hot)
+                size = (b & 0xFFFF) + length
                 for at in range(0, len(h), 4096):
                     to = min(at + 4096, len(h))
                     offsets = np.append(0, np.cumsum(size[at:to])).astype(np.int32)
