@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import stored, work_folder
+from .shared import parallelism, stored, work_folder
 from .textkernel import Block, blocks, raw_texts, sliced
 from .tokens import word_cache, word_ids
 
@@ -159,7 +159,7 @@ def _row(block: int, island: int, lengths: np.ndarray, population: list[Packing]
     return (block, island, lengths.astype(np.int32), [p.bin_of.astype("<i4").tobytes() for p in population], population[0].score[0], math.ceil(int(lengths.sum()) / capacity), population[0].score[1])
 
 
-def pack_blocks(rows: DataFrame, folder: str, name: str, capacity: int, islands: int = ISLANDS, epochs: int = EPOCHS, generations: int = GENERATIONS) -> DataFrame:
+def pack_blocks(rows: DataFrame, n_blocks: int, folder: str, name: str, capacity: int, islands: int = ISLANDS, epochs: int = EPOCHS, generations: int = GENERATIONS) -> DataFrame:
     """``rows``: block and its sorted items. Returns the items with bin, offset and the bin's fill."""
 
     def begin(batches):
@@ -199,16 +199,21 @@ def pack_blocks(rows: DataFrame, folder: str, name: str, capacity: int, islands:
                 yield pa.RecordBatch.from_arrays([*own, pa.array(np.full(len(order), batch.column("block")[k].as_py())), pa.array(bin_of), pa.array(offset), pa.array(fill[bin_of])], names=["row", "doc_id", "piece", "start", "length", "ids_crc32", "block", "bin", "offset", "fill"])
 
     numbered = rows.select("block", F.transform("items", lambda x: x["length"].cast("int")).alias("lengths"), F.explode(F.sequence(F.lit(0), F.lit(islands - 1))).alias("island"))
-    state = stored(numbered.repartition("block", "island").mapInArrow(begin, STATE), folder, f"{name}_0")
+    # states are small in bytes and dear in time: tasks go by their number, not by their size
+    tasks = lambda n: min(n * islands, 4 * parallelism(rows.sparkSession))
+    place_of = (F.col("block") * islands + F.col("island")).cast("long")
+    state = stored(numbered.repartitionById(tasks(n_blocks), F.pmod(place_of, F.lit(tasks(n_blocks))).cast("int")).mapInArrow(begin, STATE), folder, f"{name}_0")
     solved = []
     for epoch in range(epochs):
         hard = state.groupBy("block").agg(F.min(F.col("bins") - F.col("bound")).alias("gap")).filter("gap > 0").select("block")
-        if hard.isEmpty():
+        n_hard = hard.count()
+        if not n_hard:
             break
         unsolved = state.join(hard, "block", "left_semi")
         solved.append(state.join(hard, "block", "left_anti"))
         migrants = unsolved.select("block", ((F.col("island") + 1) % islands).alias("island"), F.col("packings")[0].alias("migrant"))
-        state = stored(unsolved.join(migrants, ["block", "island"]).withColumn("epoch", F.lit(epoch)).mapInArrow(evolve, STATE), folder, f"{name}_{epoch + 1}")
+        ready = unsolved.join(migrants, ["block", "island"]).withColumn("epoch", F.lit(epoch))
+        state = stored(ready.repartition(tasks(n_hard), "block", "island").mapInArrow(evolve, STATE), folder, f"{name}_{epoch + 1}")
     everything = reduce(DataFrame.unionByName, [*solved, state])
     best = everything.groupBy("block").agg(F.min(F.struct("bins", "loss", "island", F.col("packings")[0].alias("packing"))).alias("s")).select("block", F.col("s.packing").alias("best"))
     kind = "row long, doc_id long, piece int, start long, length long, ids_crc32 long, block long, bin long, offset long, fill long"
@@ -225,7 +230,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY, block_pieces: int = BLOCK_
         dealt = open_.withColumn("block", F.pmod(F.xxhash64("row", F.lit(level)), F.lit(n_blocks)))
         # a block's items are bounded by the dealing, whatever ids or lengths repeat
         rows = stored(dealt.groupBy("block").agg(F.array_sort(F.collect_list(F.struct("length", "row", "doc_id", "piece", "start", "ids_crc32"))).alias("items")), folder, f"blocks{level}")
-        packed = stored(pack_blocks(rows, folder, f"state{level}", capacity), folder, f"packed{level}").withColumn("sequence_id", F.lit(level << 56) + F.col("block") * (1 << 20) + F.col("bin"))
+        packed = stored(pack_blocks(rows, n_blocks, folder, f"state{level}", capacity), folder, f"packed{level}").withColumn("sequence_id", F.lit(level << 56) + F.col("block") * (1 << 20) + F.col("bin"))
         poor = packed.filter(F.col("fill") < FULL_ENOUGH * capacity)
         left = 0 if n_blocks == 1 else poor.count()
         if left == 0 or left > 0.75 * n:
