@@ -86,6 +86,8 @@ def test_decontamination(spark, docs, texts):
         assert got == expected
     assert decontaminate.find_contamination(docs, benchmark.limit(0)).filter("contaminated").count() == 0
     assert decontaminate.find_contamination(docs.limit(0), benchmark).count() == 0
+    repeated = sorted(map(tuple, decontaminate.find_contamination(odd(docs), benchmark).collect()), key=str)
+    assert repeated == sorted([(d, *x) for d, x in expected.items()] + [(3, *expected[3]), (None, *expected[5]), (None, *expected[6])], key=str)
     clean = decontaminate.clean_documents(odd(docs), benchmark)
     assert clean.columns == odd(docs).columns
     assert {r.doc_id for r in clean.collect() if r.doc_id is not None} == {d for d, x in expected.items() if not x[-1]}
@@ -119,6 +121,22 @@ def test_suffix_dedup(docs, texts, empty):
     assert sorted(len(r.text) for r in rows)[0] < len(texts[3])  # of two equal rows the later is cut
 
 
+def test_suffix_dedup_of_a_common_string(spark, monkeypatch):
+    """A string of 60 bytes amid different text in every document, and one of 150 bytes in half of them: groups are split."""
+    rng = random.Random(12)
+    common, passage = "".join(rng.choice("abcdefgh ") for _ in range(60)), "".join(rng.choice("ijklmnop ") for _ in range(150))
+    noise = lambda n: "".join(rng.choice("qrstuvwxyz ") for _ in range(n))
+    rows = [(i, noise(rng.randrange(40, 90)) + common + noise(90) + (passage if i % 2 else "") + noise(20)) for i in range(60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    plain = sorted(map(tuple, suffix_dedup.remove_repeats(docs).collect()))
+    monkeypatch.setattr(suffix_dedup, "HOT_BYTES", 1)
+    monkeypatch.setattr(suffix_dedup, "DEEPER", 3)
+    assert sorted(map(tuple, suffix_dedup.remove_repeats(docs).collect())) == plain == [(i, *x) for i, x in enumerate(_repeats([t for _, t in rows], 100))]
+    data = np.frombuffer(rows[0][1].encode(), np.uint8)
+    group, first, more, place = suffix_dedup.deeper_segments(data, 0, 60, 100)
+    assert first[0] == 0 and (np.diff(first, append=61) == more + 1).all() and len(group) == len(first) == len(place)
+
+
 def test_suffix_dedup_survives_hash_collisions(docs, texts, monkeypatch):
     """With hashes of two bits nearly everything collides, and verification has to decide."""
     buf = np.frombuffer("".join(t or "" for t in texts).encode(), np.uint8)
@@ -159,6 +177,51 @@ def test_outliers_are_found(spark):
     assert not any(got[900 + i] for i in range(5)) and sum(got[i] for i in range(400)) > 390
 
 
+def test_chi_square():
+    assert robust_outliers.chi2_quantile(0.999, 5) == pytest.approx(20.515, abs=1e-3)
+    assert robust_outliers.chi2_below(14.067, 7) == pytest.approx(0.95, abs=1e-4)
+
+
+def test_least_determinant_against_brute_force(spark, tmp_path):
+    """Three scopes with a fifth of the rows elsewhere; brute force concentrates on exact shares from 200 random starts."""
+    rng = np.random.default_rng(7)
+    unit, rows = robust_outliers.UNIT, []
+    for lang, source, n in (("a", "s", 150), ("a", "t", 120), ("b", None, 90)):
+        x = rng.normal(size=(n, 5)) @ rng.normal(size=(5, 5)) * 0.3
+        x[: n // 5] += 6
+        rows += [(len(rows) + i, lang, source, *(int(v) for v in np.round(r * unit))) for i, r in enumerate(x)]
+    names = [f"x{i}" for i in range(5)]
+    table = spark.createDataFrame(rows, "row long, lang string, source string, " + ", ".join(f"{c} long" for c in names))
+    got = {r.scope: r for r in robust_outliers.concentrated(robust_outliers.scoped(table), f"file://{tmp_path}").collect()}
+    assert sorted(r.level for r in got.values()) == [0, 0, 0, 1, 1, 2]
+    for name, own in (('{"l":"=a","s":"=s"}', lambda r: r[2] == "s"), ('{"l":"=b","s":"null"}', lambda r: r[1] == "b"), ('{"l":"=a"}', lambda r: r[1] == "a")):
+        x = np.array([r[3:] for r in rows if own(r)], float)
+        h, best = math.ceil(robust_outliers.H_SHARE * len(x)), (np.inf, None)
+        for _ in range(200):
+            near, last = rng.choice(len(x), 8, replace=False), None
+            while True:
+                mean, whole = x[near].mean(axis=0), robust_outliers.regularised(np.cov(x[near].T, bias=True))
+                logdet = np.linalg.slogdet(whole)[1]
+                if last is not None and last - logdet < 1e-9:
+                    break
+                last = logdet
+                near = np.argsort(np.einsum("ij,jk,ik->i", x - mean, np.linalg.inv(whole), x - mean))[:h]
+            best = min(best, (logdet, mean.tolist()))
+        assert got[name].logdet == pytest.approx(best[0], abs=0.05)
+        assert np.abs([got[name][f"m{i}"] - best[1][i] for i in range(5)]).max() < 0.1 * unit
+
+
+def test_small_scopes_lean_on_wider_ones(spark):
+    """One text of a source of its own, like the rest and unlike it; in a corpus of a few texts nothing is far away."""
+    rng = random.Random(3)
+    schema = "doc_id long, text string, lang string, source string, n_chars long"
+    rows = [(i, prose(rng, rng.randrange(60, 160)), "en", "s", 0) for i in range(400)]
+    rows += [(900, prose(rng, 100), "en", "own", 0), (901, " ".join(f"{w} ###$$$%%%" for w in prose(rng, 80).split()), "en", None, 0)]
+    got = {r.doc_id: r.kept for r in robust_outliers.judge(spark.createDataFrame(rows, schema)).collect()}
+    assert got[900] and not got[901]
+    assert robust_outliers.judge(spark.createDataFrame(rows[:3], schema)).filter("kept").count() == 3
+
+
 # ---- 4 ---------------------------------------------------------------------------------------------------------------
 
 
@@ -406,6 +469,14 @@ def test_classifiers(labelled, method, label, parts, held, sign):
     assert method.classify(docs.limit(0), labels).count() == 0
 
 
+@pytest.mark.parametrize("sf, found, wrong", [("sf0.01", 13, 2), ("sf0.1", 115, 10)])
+def test_toxic_documents_of_the_held_out_fold(spark, sf, found, wrong):
+    """Floors: 13 of 18 and 115 of 144 (some labelled documents hold nothing that marks them)."""
+    docs, labels = (spark.read.parquet(f"/root/testdata/{sf}/{t}.parquet") for t in ("documents", "labels"))
+    judged = toxic_segments.classify(docs, labels).filter("held_out AND predicted = 1").join(labels, "doc_id")
+    assert judged.filter("toxic = 1").count() >= found and judged.filter("toxic = 0").count() <= wrong
+
+
 def test_passages(labelled):
     docs, labels = labelled
     found = toxic_segments.passages(docs, toxic_segments.train(docs, labels)).collect()
