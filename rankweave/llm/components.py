@@ -26,14 +26,14 @@ def _among_smaller(edges: DataFrame) -> DataFrame:
 
 def components(edges: DataFrame, folder: str, name: str) -> DataFrame:
     """node and root (the least node of its component), for every node that has an edge."""
-    now = stored(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct(), folder, f"{name}_0")
+    now = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct()
     mark = lambda e: tuple(e.agg(F.count("*"), F.coalesce(F.sum(F.pmod(F.xxhash64("a", "b"), F.lit(1 << 40))), F.lit(0))).first())
-    seen, step = mark(now), 0
-    while seen[0]:
+    seen, step = None, 0
+    while True:
         step += 1
         now = stored(_among_smaller(_towards_minimum(now)), folder, f"{name}_{step}")
         latest = mark(now)
-        if latest == seen:
+        if latest == seen or not latest[0]:
             break
         seen = latest
     return now.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())

@@ -362,29 +362,33 @@ def near_duplicate_classes(docs: DataFrame, folder: str, threshold: float = THRE
     tested = roots = None
 
     def judge(pairs: DataFrame, name: str) -> None:
+        """Finds the links among pairs that were not tested before, and moves the components on if there are any."""
         nonlocal tested, roots
-        fresh = stored(pairs if tested is None else pairs.join(tested.select("a", "b"), ["a", "b"], "left_anti"), folder, f"{name}_pairs")
+        fresh = stored(pairs if tested is None else pairs.join(tested, ["a", "b"], "left_anti"), folder, f"{name}_pairs")
         tested = fresh.select("a", "b") if tested is None else tested.unionByName(fresh.select("a", "b"))
-        if tested is not None and fresh.isEmpty() and roots is not None:
+        if roots is not None and fresh.isEmpty():
             return
         guessed = fresh if "similarity" in fresh.columns else estimated(fresh, short, threshold)
         links = settled(guessed.select("a", "b", "similarity"), docs, folder, name, threshold)
-        if roots is not None:
-            links = links.unionByName(roots.filter("node <> root").select(F.col("node").alias("a"), F.col("root").alias("b")))
-        roots = stored(components(links, folder, f"{name}_step"), folder, f"{name}_roots")
+        if roots is None:
+            roots = stored(components(links, folder, f"{name}_step"), folder, f"{name}_roots")
+        elif not links.isEmpty():
+            known = roots.filter("node <> root").select(F.col("node").alias("a"), F.col("root").alias("b"))
+            roots = stored(components(links.unionByName(known), folder, f"{name}_step"), folder, f"{name}_roots")
 
     judge(first_pairs(shared), "first")
-    judge(leader_pairs(stored(opened(shared, roots), folder, "second_open")), "second")
-    left = stored(opened(shared, roots), folder, "third_open")
-    judge(small_pairs(left), "third")
-    width, turn = WIDTH, 0
-    while True:
-        turn += 1
-        late = stored(straggler_pairs(opened(left.drop("root"), roots), short, width, threshold), folder, f"late_{turn}")
-        judge(late.select("a", "b", "similarity"), f"late_{turn}")
-        if late.filter("more").isEmpty():
-            break
-        width *= WIDEN
+    left = stored(opened(shared, roots), folder, "second_open")
+    if not left.isEmpty():
+        judge(leader_pairs(left), "second")
+        left = stored(opened(shared, roots), folder, "third_open")
+        judge(small_pairs(left), "third")
+        large, width, turn = left.filter(F.col("count") > SMALL).drop("root"), WIDTH, 0
+        more = not large.isEmpty()
+        while more:
+            turn += 1
+            late = stored(straggler_pairs(opened(large, roots), short, width, threshold), folder, f"late_{turn}")
+            judge(late.select("a", "b", "similarity"), f"late_{turn}")
+            more, width = not late.filter("more").isEmpty(), width * WIDEN
     discarded(spark, folder, "signatures", "shared", "second_open", "third_open")
     return membership.join(roots.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("root", "rep").alias("class_id"))
 
@@ -402,3 +406,16 @@ def one_of_each_class(documents: DataFrame, threshold: float = THRESHOLD) -> Dat
     docs = keyed_whole(documents, folder)
     later = near_duplicate_classes(docs, folder, threshold).filter("key <> class_id").select("key")
     return docs.join(later, "key", "left_anti").select("whole.*")
+
+
+#: All pairs that share a shingle, by exact weights, and the least id reached from each document.
+CLASSES_SQL = """
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents),
+g AS (SELECT doc_id, array_to_string(w[i + 1 : i + 5], ' ') AS shingle FROM (SELECT doc_id, w, unnest(range(greatest(len(w) - 4, 1))) AS i FROM d WHERE len(w) > 0)),
+b AS MATERIALIZED (SELECT doc_id, shingle, count(*) AS n FROM g GROUP BY 1, 2),
+t AS (SELECT doc_id, sum(n) AS n FROM b GROUP BY 1),
+c AS (SELECT x.doc_id AS a, y.doc_id AS z, sum(least(x.n, y.n)) AS n FROM b x JOIN b y ON x.shingle = y.shingle AND x.doc_id <> y.doc_id GROUP BY 1, 2),
+l AS MATERIALIZED (SELECT c.a, c.z FROM c JOIN t s ON c.a = s.doc_id JOIN t u ON c.z = u.doc_id WHERE 10 * c.n >= 8 * (s.n + u.n - c.n)),
+r AS (SELECT doc_id, doc_id AS reached FROM d UNION SELECT r.doc_id, l.z FROM r JOIN l ON r.reached = l.a)
+SELECT doc_id, min(reached) AS class_id FROM r GROUP BY 1
+"""

@@ -523,14 +523,53 @@ def test_ranges_are_coalesced():
     assert [x[2] for x in warc_store.coalesced(spans, 10_000, 12)] == [[0], [1], [2, 3], [4]]
 
 
-def test_pipeline(spark, sf_dir):
+def test_pipeline(spark, sf_dir, docs, texts):
+    """Every stage, on its own input, against brute force: copies, repeated strings, benchmark passages, and what must be left alone."""
     import corpus_pipeline
 
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").limit(60).persist()
-    before = docs
+    stage = dict(corpus_pipeline.STAGES)
+    benchmark = spark.read.parquet(f"{sf_dir}/benchmark.parquet").filter("text IS NOT NULL").orderBy("item_id").first().text
+    held = [*texts, f"{prose(random.Random(1), 30)} {benchmark} {prose(random.Random(2), 30)}"]
+    raw = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in enumerate(held)], "doc_id long, text string, lang string, source string, n_chars long")
+    rows_of = lambda df: {r.doc_id: r for r in df.collect()}
+
+    model = factor_machine.train(raw, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    good = {r.doc_id for r in factor_machine.score(raw, model).collect() if r.predicted == 1}
+    first = stage["quality classifier"](spark, raw, sf_dir)
+    kept = rows_of(first)
+    assert first.columns == raw.columns and set(kept) == good and all(kept[i].text == held[i] for i in kept)
+
+    second = rows_of(stage["near-duplicates"](spark, raw, sf_dir))
+    assert set(second) == {i for i, c in _classes(list(range(len(held))), held).items() if i == c} and all(second[i].text == held[i] for i in second)
+
+    third = rows_of(stage["suffix-array dedup"](spark, raw, sf_dir))
+    assert set(third) == set(range(len(held)))
+    for i, (n, removed, _, digest) in enumerate(_repeats(held, 100)):
+        text = third[i].text
+        assert third[i].n_chars == len(text) and (len(text.encode()) != n - removed or hashlib.sha256(text.encode()).hexdigest() == digest)
+        assert removed or text == (held[i] or "")
+
+    words = lambda t: re.findall(decontaminate.WORD, re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+    grams = {tuple(w[k : k + 10]) for (t,) in spark.read.parquet(f"{sf_dir}/benchmark.parquet").select("text").collect() for w in [words(t)] for k in range(max(len(w) - 9, 1) if w else 0)}
+    clean = {i for i, t in enumerate(held) if not any(tuple(words(t)[k : k + n]) in grams for n in {len(g) for g in grams} for k in range(len(words(t)) - n + 1))}
+    fourth = rows_of(stage["decontamination"](spark, raw, sf_dir))
+    assert set(fourth) == clean and len(held) - 1 not in clean and all(fourth[i].text == held[i] for i in clean)
+
+    packed = stage["packing"](spark, raw, sf_dir).collect()
+    assert {r.doc_id for r in packed if r.piece == 0} == set(range(len(held)))
+    filled = defaultdict(int)
+    for r in sorted(packed, key=lambda r: (r.sequence_id, r.offset)):
+        assert r.offset == filled[r.sequence_id]
+        filled[r.sequence_id] += r.length
+    assert max(filled.values()) <= 4096
+
+
+def test_pipeline_runs_through(spark, sf_dir):
+    import corpus_pipeline
+
+    before = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for _, stage in corpus_pipeline.STAGES[:-1]:
         after = stage(spark, before, sf_dir).persist()
-        assert after.columns == docs.columns and {r.doc_id for r in after.select("doc_id").collect()} <= {r.doc_id for r in before.select("doc_id").collect()}
+        assert after.columns == before.columns and {r.doc_id for r in after.select("doc_id").collect()} <= {r.doc_id for r in before.select("doc_id").collect()}
         before = after
-    packed = corpus_pipeline.STAGES[-1][1](spark, before, sf_dir)
-    assert packed.filter("piece = 0").count() == before.count()
+    assert corpus_pipeline.STAGES[-1][1](spark, before, sf_dir).filter("piece = 0").count() == before.count()
