@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from functools import reduce
 
 from pyspark.sql import DataFrame
@@ -33,12 +34,15 @@ def generate(frequent: DataFrame, full_check: bool = False) -> DataFrame:
     return found.join(held.filter(F.col("n") == F.size("pattern") - 2).select("pattern"), "pattern", "left_semi")
 
 
-def joined_patterns(frequent: list[tuple[int, ...]]) -> list[tuple[tuple[int, ...], int, int]]:
-    """The same join on a level held by the driver: candidates in order with the places of head and tail."""
+def joined_patterns(frequent: list[tuple[int, ...]]) -> Iterator[tuple[tuple[int, ...], int, int]]:
+    """The same join on a level held by the driver: candidates in order, one by one, with the places of head and tail."""
     by_core: dict[tuple[int, ...], list[int]] = {}
     for i, p in enumerate(frequent):
         by_core.setdefault(p[:-1], []).append(i)
-    return [((p[0], *frequent[t]), h, t) for h, p in enumerate(frequent) for t in by_core.get(p[1:], []) if frequent[t][-1] != p[0]]
+    for h, p in enumerate(frequent):
+        for t in by_core.get(p[1:], []):
+            if frequent[t][-1] != p[0]:
+                yield (p[0], *frequent[t]), h, t
 
 
 def passes_full_check(pattern: tuple[int, ...], frequent: set[tuple[int, ...]]) -> bool:

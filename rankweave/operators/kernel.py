@@ -8,8 +8,8 @@ pattern's first label" with the matches that begin at the latter. So
 * the supports of all candidates with one first tail label are one matrix product, summed over rows on the way,
 * the tighter head/tail bound of all candidates around one core is one matrix product as well.
 
-``verify='array'`` keeps one counting array per candidate and row instead (suffix totals looked up by position),
-``tree`` walks a prefix tree of all candidates along each row's sorted sequence, ``runs`` does so on run-length
+``verify='array'`` keeps one counting array per candidate and row instead (suffix totals looked up by position), on rows
+whose runs of one label are one measurement with a weight; ``tree`` walks a prefix tree of all candidates along each row's sorted sequence, ``runs`` does so on run-length
 sequences, and ``naive`` enumerates replicate combinations; they are the slower comparators and give equal sums.
 """
 
@@ -56,10 +56,13 @@ class LevelPlan:
 
 
 class RowBatch:
-    def __init__(self, values: np.ndarray, plan: LevelPlan):
-        self.v, self.plan = values, plan
-        self.there = ~np.isnan(values)
-        counts = self.there.sum(axis=2)
+    """Rows x columns x measurements; ``compress`` merges runs of one label, as ``compressed`` does."""
+
+    def __init__(self, values: np.ndarray, plan: LevelPlan, compress: bool = False):
+        self.plan = plan
+        counts = (~np.isnan(values)).sum(axis=2)
+        self.v, self.weight = compressed(values, plan.ties) if compress else (values, None)
+        self.there = ~np.isnan(self.v)
         self.scale = np.divide(1.0, counts, where=counts > 0, out=np.zeros(counts.shape)) if plan.by_row else None
         self._below: dict[tuple[int, int], np.ndarray] = {}
 
@@ -76,14 +79,16 @@ class RowBatch:
 
     def levels(self) -> list[np.ndarray]:
         """Matches that begin at each measurement: rows x patterns x replicates, for the columns and every level."""
-        ones = self.there.astype(self.plan.kind)
+        ones = (self.there if self.weight is None else self.weight).astype(self.plan.kind)
         out = [ones * self.scale[:, :, None] if self.scale is not None else ones]
         for j, (first, tail) in enumerate(self.plan.nodes[1:], 1):
             before, under = out[-1], self.plan.nodes[j - 1][0]
-            now = np.zeros((len(self.v), len(first), self.plan.r), self.plan.kind)
+            now = np.zeros((len(self.v), len(first), self.v.shape[2]), self.plan.kind)
             for key, at in _groups(first * self.plan.m + under[tail]).items():
                 table = self.below(key // self.plan.m, key % self.plan.m)
                 now[:, at, :] = before[:, tail[at], :] @ table.transpose(0, 2, 1)
+            if self.weight is not None:
+                now *= self.weight[:, first, :].astype(self.plan.kind)
             out.append(now)
         return out
 
@@ -104,15 +109,15 @@ class RowBatch:
     def array(self, level: np.ndarray) -> np.ndarray:
         """One counting array at a time: suffix totals of the tail, looked up at each measurement of the first label."""
         plan = self.plan
-        under = plan.nodes[-1][0]
-        totals = np.concatenate([np.cumsum(level[:, :, ::-1], axis=2)[:, :, ::-1], np.zeros((*level.shape[:2], 1))], axis=2)
+        under, width = plan.nodes[-1][0], self.v.shape[2]
+        totals = np.concatenate([np.cumsum(level[:, :, ::-1], axis=2)[:, :, ::-1], np.zeros((*level.shape[:2], 1), level.dtype)], axis=2)
         later: dict[tuple[int, int], np.ndarray] = {}
         out = np.zeros(len(plan.first), plan.kind)
         for i, (c, t) in enumerate(zip(plan.first.tolist(), plan.tails.tolist(), strict=True)):
             d = int(under[t])
             if (c, d) not in later:
-                later[c, d] = plan.r - (self.below(c, d) > 0).sum(axis=2)
-            counts = np.take_along_axis(totals[:, t, :], later[c, d], axis=1)
+                later[c, d] = width - (self.below(c, d) > 0).sum(axis=2)  # absent measurements stand first
+            counts = np.take_along_axis(totals[:, t, :], later[c, d], axis=1) * self.weight[:, c, :].astype(plan.kind)
             if self.scale is not None:
                 counts = counts * self.scale[:, c, None]
             out[i] = np.cumsum(counts[:, ::-1], axis=1)[:, -1].sum()
@@ -179,6 +184,51 @@ def _groups(keys: np.ndarray) -> dict[int, np.ndarray]:
     return dict(zip(values.tolist(), np.split(order, starts[1:]), strict=True)) if len(keys) else {}
 
 
+def compressed(values: np.ndarray, ties: str) -> tuple[np.ndarray, np.ndarray]:
+    """Measurements with runs of one label merged into their first, and how many each stands for.
+
+    Of a label's measurements those that remain ascend, and absent ones stand before them; the width is that of the
+    label with most runs. A value that several labels share stays apart under ``strict``, as the labels do not precede
+    each other there; under ``break`` the label of a lower number goes first.
+    """
+    n, m, r = values.shape
+    label = np.broadcast_to(np.repeat(np.arange(m), r), (n, m * r))
+    flat = values.reshape(n, m * r)
+    order = np.lexsort((label, flat), axis=1)  # absent measurements go last
+    v, own = np.take_along_axis(flat, order, axis=1), np.take_along_axis(label, order, axis=1)
+    there = ~np.isnan(v)
+    fresh = np.ones(v.shape, bool)
+    fresh[:, 1:] = own[:, 1:] != own[:, :-1]
+    if ties == "strict":
+        tied = (v[:, 1:] == v[:, :-1]) & (own[:, 1:] != own[:, :-1])
+        start = np.ones(v.shape, bool)
+        start[:, 1:] = v[:, 1:] != v[:, :-1]
+        place = np.cumsum(start, axis=1) - 1
+        several = np.zeros((n, m * r), bool)
+        rows, at = np.nonzero(tied)
+        several[rows, place[rows, at]] = True
+        apart = np.take_along_axis(several, place, axis=1)
+        fresh[:, 1:] |= (apart[:, 1:] | apart[:, :-1]) & start[:, 1:]
+    head = np.maximum.accumulate(np.where(fresh, np.arange(m * r), 0), axis=1)
+    weight = np.zeros((n, m * r))
+    np.add.at(weight, (np.arange(n)[:, None], head), there)
+    kept = fresh & there
+    number = np.zeros((n, m), np.int64)
+    rows, at = np.nonzero(kept)
+    np.add.at(number, (rows, own[rows, at]), 1)
+    width = max(1, int(number.max())) if number.size else 1
+    # the place of a run among those of its label: rows and labels are in order after a stable sort
+    by_label = np.lexsort((at, own[rows, at], rows))
+    rows, at = rows[by_label], at[by_label]
+    group = rows * m + own[rows, at]
+    first = np.searchsorted(group, group)
+    slot = width - number[rows, own[rows, at]] + (np.arange(len(group)) - first)
+    out, weights = np.full((n, m, width), np.nan), np.zeros((n, m, width))
+    out[rows, own[rows, at], slot] = v[rows, at]
+    weights[rows, own[rows, at], slot] = weight[rows, at]
+    return out, weights
+
+
 def _sequence(cells: np.ndarray, ties: str) -> list[tuple[int, int, int]]:
     """(place, label, 1) in ascending order; equal values share a place under ``strict``."""
     found = sorted((v, c, x) for c, own in enumerate(cells.tolist()) for x, v in enumerate(own) if v == v)
@@ -214,46 +264,52 @@ def _walk(node: dict, by_label: dict, after: int, weight, out: list) -> None:
                 _walk(child, by_label, place, weight * own, out)
 
 
-def _slices(batches: Iterator[pa.RecordBatch], plan: LevelPlan) -> Iterator[tuple[pa.RecordBatch, RowBatch]]:
+def _slices(batches: Iterator[pa.RecordBatch], plan: LevelPlan, compress: bool = False) -> Iterator[tuple[pa.RecordBatch, RowBatch]]:
     step = plan.slice_rows()
     for batch in batches:
         for at in range(0, batch.num_rows, step):
             part = batch.slice(at, step)
             values = part.column("values").flatten().to_numpy(zero_copy_only=False).reshape(part.num_rows, plan.m, plan.r)
-            yield part, RowBatch(values, plan)
+            yield part, RowBatch(values, plan, compress)
+
 
+def candidate_sums(rows: DataFrame, plan: LevelPlan, what: str, bound: str | None = None) -> DataFrame:
+    """candidate, total: partial sums of a bound (``what`` in BOUNDS) or of matches (``what`` in VERIFIERS), one row per task and candidate.
 
-def candidate_sums(rows: DataFrame, plan: LevelPlan, what: str) -> DataFrame:
-    """candidate, total: partial sums of a bound (``what`` in BOUNDS) or of matches (``what`` in VERIFIERS), one row per task and candidate."""
+    With ``bound``, the sums of that bound come along as a column, from the same pass.
+    """
     exact = what in VERIFIERS and not plan.by_row
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = None
-        for _, rows_ in _slices(batches, plan):
+        total, limits = None, 0.0
+        for _, rows_ in _slices(batches, plan, what == "array"):
+            levels = rows_.levels() if what not in ("naive", "tree", "runs") or bound else []
             if what in BOUNDS:
-                part = rows_.bound(what, rows_.levels())
+                part = rows_.bound(what, levels)
             elif what in ("product", "array"):
-                part = getattr(rows_, what)(rows_.levels()[-1])
+                part = getattr(rows_, what)(levels[-1])
             else:
                 part = rows_.naive() if what == "naive" else rows_.tree(what == "runs")
             if exact:
                 part = np.array([int(x) for x in part.tolist()], object) if plan.wide else np.rint(part).astype(np.int64)
             total = part if total is None else total + part
+            if bound:
+                limits = limits + rows_.bound(bound, levels)
         if total is not None:
             values = pa.array([str(x) for x in total.tolist()], pa.string()) if exact else pa.array(total.astype(float))
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total))), values], names=["candidate", "total"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total))), values, *([pa.array(limits)] if bound else [])], names=["candidate", "total", *(["bound"] if bound else [])])
 
-    return rows.mapInArrow(run, f"candidate long, total {'string' if exact else 'double'}")
+    return rows.mapInArrow(run, f"candidate long, total {'string' if exact else 'double'}{', bound double' if bound else ''}")
 
 
 def member_rows(rows: DataFrame, plan: LevelPlan, threshold: float) -> DataFrame:
-    """node, row_id, fs of every frequent pattern of the plan's last level and row whose fractional support reaches the threshold."""
-    combos = 1.0 if plan.by_row else float(plan.r) ** len(plan.nodes)
+    """len, node, row_id, fs of every frequent pattern of the plan's levels and row whose fractional support reaches the threshold, in one pass."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part, rows_ in _slices(batches, plan):
-            fs = rows_.levels()[-1].sum(axis=2).astype(float) / combos
-            at, node = np.nonzero((fs >= threshold - 1e-12) & (fs > 0))
-            yield pa.RecordBatch.from_arrays([pa.array(node), part.column("row_id").take(pa.array(at)), pa.array(fs[at, node])], names=["node", "row_id", "fs"])
+            for k, state in enumerate(rows_.levels()[1:], 2):
+                fs = state.sum(axis=2).astype(float) / (1.0 if plan.by_row else float(plan.r) ** k)
+                at, node = np.nonzero((fs >= threshold - 1e-12) & (fs > 0))
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), k, np.int32)), pa.array(node), part.column("row_id").take(pa.array(at)), pa.array(fs[at, node])], names=["len", "node", "row_id", "fs"])
 
-    return rows.mapInArrow(run, "node long, row_id string, fs double")
+    return rows.mapInArrow(run, "len int, node long, row_id string, fs double")

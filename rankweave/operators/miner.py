@@ -1,16 +1,21 @@
 """Level-wise mining of order patterns on replicated matrices.
 
-Row data are packed once and cached; each level is one job for the bound and one for the supports, and only sums per
-candidate are shuffled. Patterns and their sums are metadata (their number does not depend on the rows) and are held
-by the driver. Supports are compared as integers or exact fractions, never as rounded numbers.
+Row data are packed and written once and cached; each level is one job for the bound and one for the supports (one for both with
+the product kernel, which needs the same counts for either), and only sums per candidate are shuffled. Frequent patterns and their sums are metadata (their number does not depend on the rows) and are
+held by the driver; candidates are generated and judged in parts of at most ``PART_CANDIDATES``, so that neither the driver nor
+a task holds more of them. With ``checkpoint``, every finished level is written there, and a run that finds levels
+goes on after them. Supports are compared as integers or exact fractions, never as rounded numbers.
 """
 
 from __future__ import annotations
 
+import itertools
 import time
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 from fractions import Fraction
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -18,8 +23,13 @@ from rankweave.operators.generate import joined_patterns, passes_full_check
 from rankweave.operators.kernel import BOUNDS, VERIFIERS, LevelPlan, candidate_sums, member_rows
 from rankweave.operators.matrix import column_dictionary, packed_rows, regularise
 from rankweave.operators.support import Threshold
+from rankweave.sources.work import written
 
 PATTERNS = "len int, pattern array<string>, hits decimal(38,0), combos decimal(38,0), support double"
+#: Candidates that are judged in one job.
+PART_CANDIDATES = 200_000
+#: Frequent patterns whose names are broadcast at most.
+BROADCAST_PATTERNS = 500_000
 LEDGER = "level int, generated long, kept long, frequent long, t_generate double, t_bound double, t_verify double, bound string, verify string"
 
 
@@ -58,26 +68,23 @@ class MiningResult:
     def ledger(self) -> DataFrame:
         return self.spark.createDataFrame(self.ledger_rows, LEDGER)
 
+    def reaching(self, threshold: Threshold) -> list[tuple[int, str]]:
+        """Length and name of the patterns that reach a threshold no lower than that of the run."""
+        need = threshold.of_rows(self.n_rows)
+        enough = lambda s, k: round(s, 9) >= round(float(need), 9) if self.by_row else Fraction(int(s), self.replicates**k) >= need
+        return [(x.length, "<".join(self.named(p))) for x in self.levels for p, s in zip(x.patterns, x.sums, strict=True) if enough(s, x.length)]
+
     def members(self, threshold: float, lengths: list[int] | None = None) -> DataFrame:
         """len, pattern (as a<b<c), row_id, fs: rows whose fractional support of a frequent pattern reaches ``threshold``."""
-        parts = []
-        for i, level in enumerate(self.levels):
-            if level.patterns and (lengths is None or level.length in lengths):
-                plan = LevelPlan(len(self.columns), self.replicates, self.ties, self.by_row, False, [x.patterns for x in self.levels[: i + 1]], [], [], [], [])
-                names = F.array(*[F.lit("<".join(self.named(p))) for p in level.patterns]) if len(level.patterns) <= 2000 else None
-                found = member_rows(self.rows, plan, threshold)
-                if names is not None:
-                    found = found.withColumn("pattern", F.get(names, F.col("node").cast("int")))
-                else:
-                    table = self.spark.createDataFrame([(k, "<".join(self.named(p))) for k, p in enumerate(level.patterns)], "node long, pattern string")
-                    found = found.join(table, "node")
-                parts.append(found.select(F.lit(level.length).alias("len"), "pattern", "row_id", "fs"))
-        if not parts:
-            return self.spark.createDataFrame([], "len int, pattern string, row_id string, fs double")
-        out = parts[0]
-        for p in parts[1:]:
-            out = out.unionByName(p)
-        return out
+        wide = not self.by_row and self.replicates ** (len(self.levels) + 1) >= 1 << 53
+        plan = LevelPlan(len(self.columns), self.replicates, self.ties, self.by_row, wide, [x.patterns for x in self.levels], [], [], [], [])
+        names = [(level.length, k, "<".join(self.named(p))) for level in self.levels for k, p in enumerate(level.patterns)]
+        # one row for each frequent pattern, which the driver holds as well
+        table = self.spark.createDataFrame(names, "len int, node long, pattern string")
+        found = member_rows(self.rows, plan, threshold)
+        if lengths is not None:
+            found = found.filter(F.col("len").isin(lengths))
+        return found.join(F.broadcast(table) if len(names) <= BROADCAST_PATTERNS else table, ["len", "node"]).select("len", "pattern", "row_id", "fs")
 
     def ratio(self, from_level: int = 2) -> float:
         """Candidates that were verified over frequent patterns."""
@@ -93,7 +100,7 @@ def _decimal(x):
 
 def mine(
     cells: DataFrame, threshold: Threshold, bound: str = "ht", verify: str = "product", ties: str = "strict", ragged: str = "complete",
-    max_len: int | None = None, full_check: bool = False, replicates: int | None = None,
+    max_len: int | None = None, full_check: bool = False, replicates: int | None = None, checkpoint: str | None = None,
 ) -> MiningResult:
     """All patterns whose total fractional support reaches ``threshold``.
 
@@ -101,6 +108,7 @@ def mine(
     ``verify``: how matches are counted; all choices return the same patterns. ``replicates`` caps the measurements
     of a cell. Under ``ragged='complete'`` rows that lack a measurement are left out; under ``'row'`` every row counts
     with the combinations it has, and one without a measurement of some column of a pattern adds nothing to it.
+    ``checkpoint``: a folder for the levels of this one run, with the same cells and options.
     """
     if bound not in BOUNDS or verify not in VERIFIERS:
         raise ValueError(f"bound must be one of {BOUNDS} and verify one of {VERIFIERS}")
@@ -113,59 +121,99 @@ def mine(
     dictionary = column_dictionary(regular).orderBy("col_idx").collect()  # one row per column
     columns, r = [x.col_id for x in dictionary], max([x.replicates for x in dictionary], default=1)
     by_row = ragged == "row"
-    rows = packed_rows(regular, columns, r).persist()
+    # written once, so that members read them later, and cached while levels come and go
+    rows = written(packed_rows(regular, columns, r)).persist()
     n = rows.count()
     m = len(columns)
     need = threshold.of_rows(n)
-    levels: list[Level] = []
-    ledger: list[tuple] = []
-    k = 2
-    while n and k <= (max_len or m) and k <= m:
-        began = time.perf_counter()
-        if k == 2:
-            joined = [((a, b), a, b) for a in range(m) for b in range(m) if a != b]
-            cores = [0] * len(joined)
-        else:
-            joined = joined_patterns(levels[-1].patterns)
-            if full_check:
-                known = set(levels[-1].patterns)
-                joined = [x for x in joined if passes_full_check(x[0], known)]
-            place = {p: i for i, p in enumerate(levels[-2].patterns)} if k > 3 else {(c,): c for c in range(m)}
-            cores = [place[x[0][1:-1]] for x in joined]
-        generated = len(joined)
-        t_generate, began = time.perf_counter() - began, time.perf_counter()
+    levels, ledger, ended = _resumed(spark, checkpoint, by_row)
+    k = len(levels) + 2
+    while not ended and n and k <= (max_len or m) and k <= m:
         wide = not by_row and r**k >= 1 << 40
-        plan = lambda keep: LevelPlan(m, r, ties, by_row, wide, [x.patterns for x in levels], [joined[i][0] for i in keep], [joined[i][1] for i in keep], [joined[i][2] for i in keep], [cores[i] for i in keep])  # noqa: B023, E731
-        keep = list(range(generated))
         combos = 1 if by_row else r**k
-        settled = None
-        if k > 2 and keep and bound != "none":
-            sums = _collected(candidate_sums(rows, plan(keep), bound), generated, False)
-            if r == 1 and not by_row:
-                settled = [round(s) for s in sums]  # with one value per cell, bound and support agree
-            limit = float(need * combos) * (1 - 1e-9)
-            keep = [i for i in keep if sums[i] >= limit]
-            settled = None if settled is None else [settled[i] for i in keep]
-        t_bound, began = time.perf_counter() - began, time.perf_counter()
-        sums = settled if settled is not None else _collected(candidate_sums(rows, plan(keep), verify), len(keep), not by_row) if keep else []
-        good = [i for i, s in enumerate(sums) if (round(s, 9) >= round(float(need), 9) if by_row else Fraction(int(s), combos) >= need)]
-        ledger.append((k, generated, len(keep), len(good), t_generate, t_bound, time.perf_counter() - began, bound, verify))
-        if not good:
+        frequent: list[tuple[tuple[int, ...], object]] = []
+        counts, times = [0, 0], [0.0, 0.0, 0.0]
+        cores = ({p: i for i, p in enumerate(levels[-2].patterns)} if k > 3 else {(c,): c for c in range(m)}) if k > 2 else {}
+        began = time.perf_counter()
+        for joined in _parts(levels, m, full_check):
+            plan = lambda keep: LevelPlan(m, r, ties, by_row, wide, [x.patterns for x in levels], [joined[i][0] for i in keep], [joined[i][1] for i in keep], [joined[i][2] for i in keep], [cores.get(joined[i][0][1:-1], 0) for i in keep])  # noqa: B023, E731
+            keep = list(range(len(joined)))
+            counts[0] += len(joined)
+            times[0], began = times[0] + time.perf_counter() - began, time.perf_counter()
+            settled = None
+            if k > 2 and bound != "none":
+                if r == 1 and not by_row:  # with one value per cell, bound and support agree
+                    limits, _ = _collected(candidate_sums(rows, plan(keep), bound), len(keep), False)
+                    settled = [round(s) for s in limits]
+                elif verify == "product":  # one pass has both, as either needs all levels below
+                    settled, limits = _collected(candidate_sums(rows, plan(keep), verify, bound), len(keep), not by_row)
+                else:
+                    limits, _ = _collected(candidate_sums(rows, plan(keep), bound), len(keep), False)
+                least = float(need * combos) * (1 - 1e-9)
+                keep = [i for i in keep if limits[i] >= least]
+                settled = None if settled is None else [settled[i] for i in keep]
+            counts[1] += len(keep)
+            times[1], began = times[1] + time.perf_counter() - began, time.perf_counter()
+            sums = settled if settled is not None else _collected(candidate_sums(rows, plan(keep), verify), len(keep), not by_row)[0] if keep else []
+            frequent += [(joined[i][0], s) for i, s in zip(keep, sums, strict=True) if (round(s, 9) >= round(float(need), 9) if by_row else Fraction(int(s), combos) >= need)]
+            times[2], began = times[2] + time.perf_counter() - began, time.perf_counter()
+        frequent.sort(key=lambda x: x[0])
+        ledger.append((k, *counts, len(frequent), *times, bound, verify))
+        if frequent:
+            levels.append(Level(k, [p for p, _ in frequent], [s for _, s in frequent]))
+        _kept(spark, checkpoint, k, frequent, ledger[-1])
+        if not frequent:
             break
-        order = sorted(good, key=lambda i: joined[keep[i]][0])
-        levels.append(Level(k, [joined[keep[i]][0] for i in order], [sums[i] for i in order]))
         k += 1
-    rows.unpersist()  # a later use, such as members, packs them again
+    rows.unpersist()
     return MiningResult(spark, columns, r, n, by_row, ties, levels, ledger, rows)
 
 
-def _collected(sums: DataFrame, n: int, exact: bool) -> list:
-    """One number per candidate."""
+def _parts(levels: list[Level], m: int, full_check: bool) -> Iterator[list[tuple]]:
+    """Candidates of the next level, ``PART_CANDIDATES`` at a time."""
+    found = joined_patterns(levels[-1].patterns) if levels else (((a, b), a, b) for a in range(m) for b in range(m) if a != b)
+    if full_check and levels:
+        known = set(levels[-1].patterns)
+        found = (x for x in found if passes_full_check(x[0], known))
+    while part := list(itertools.islice(found, PART_CANDIDATES)):
+        yield part
+
+
+def _kept(spark: SparkSession, checkpoint: str | None, k: int, frequent: list[tuple], row: tuple) -> None:
+    """Writes a finished level: its patterns (none where it ended the run), and its row of the ledger last."""
+    if checkpoint:
+        spark.createDataFrame([(list(p), str(s)) for p, s in frequent], "pattern array<int>, total string").write.mode("overwrite").parquet(f"{checkpoint}/level={k}")
+        spark.createDataFrame([row], LEDGER).write.mode("overwrite").parquet(f"{checkpoint}/ledger={k}")
+
+
+def _resumed(spark: SparkSession, checkpoint: str | None, by_row: bool) -> tuple[list[Level], list[tuple], bool]:
+    """Levels and ledger of an earlier run, and whether it came to its end; a level counts once its ledger row is there."""
+    levels: list[Level] = []
+    ledger: list[tuple] = []
+    while checkpoint:
+        k = len(ledger) + 2
+        try:
+            row = spark.read.schema(LEDGER).parquet(f"{checkpoint}/ledger={k}").first()
+        except AnalysisException:
+            break
+        ledger.append(tuple(row))
+        held = sorted((tuple(r.pattern), r.total) for r in spark.read.schema("pattern array<int>, total string").parquet(f"{checkpoint}/level={k}").collect())
+        if not held:
+            return levels, ledger, True
+        levels.append(Level(k, [p for p, _ in held], [float(s) if by_row else int(s) for _, s in held]))
+    return levels, ledger, False
+
+
+def _collected(sums: DataFrame, n: int, exact: bool) -> tuple[list, list]:
+    """One number per candidate, and one bound where ``sums`` has them."""
     total = F.sum(F.col("total").cast("decimal(38,0)")) if exact else F.sum("total")
-    out = [0] * n
-    for row in sums.groupBy("candidate").agg(total.alias("total")).collect():
+    out, limits = [0] * n, [0.0] * n
+    bound = [F.sum("bound").alias("bound")] if "bound" in sums.columns else []
+    for row in sums.groupBy("candidate").agg(total.alias("total"), *bound).collect():
         out[row.candidate] = int(row.total) if exact else row.total
-    return out
+        if bound:
+            limits[row.candidate] = row.bound
+    return out, limits
 
 
 def supports_of(cells: DataFrame, patterns: list[list[str]], ties: str = "strict", ragged: str = "complete") -> DataFrame:

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rankweave.functions.statistics import student_two_sided
+from rankweave.sources.work import written
 
 
 def significant_pairs(cells: DataFrame, alpha: float | None = None) -> DataFrame:
@@ -42,19 +45,24 @@ def anova_f(cells: DataFrame) -> DataFrame:
 def mine_ttest(cells: DataFrame, least_rows: int, alpha: float, max_len: int | None = None) -> DataFrame:
     """len, pattern (a<b<c), rows: patterns whose every neighbouring pair is significant in at least ``least_rows`` rows.
 
-    The rows of a pattern are those its head and its tail share, so levels extend by a join on row and core. Without ``max_len``
-    they go on to the number of columns.
+    The rows of a pattern are those its head and its tail share, so levels extend by a join on row and core. Every level is
+    written before the next one reads it. Without ``max_len`` they go on to the last frequent one.
     """
+    return mined_ttest(cells, least_rows, alpha, max_len).groupBy("len", "pattern").agg(F.count("*").alias("rows"))
+
+
+def mined_ttest(cells: DataFrame, least_rows: int, alpha: float, max_len: int | None = None) -> DataFrame:
+    """len, pattern (a<b<c), row_id of the same patterns and all their rows."""
     max_len = max_len or cells.select("col_id").distinct().count()
-    level = significant_pairs(cells, alpha).select("row_id", F.array("a", "b").alias("pattern"))
-    out = None
+    level = written(significant_pairs(cells, alpha).select("row_id", F.array("a", "b").alias("pattern")))
+    parts = []
     for k in range(2, max_len + 1):
-        counted = level.groupBy("pattern").agg(F.count("*").alias("rows")).filter(F.col("rows") >= least_rows)
-        found = counted.select(F.lit(k).alias("len"), F.concat_ws("<", "pattern").alias("pattern"), "rows")
-        out = found if out is None else out.unionByName(found)
-        if k < max_len:
-            kept = level.join(counted.select("pattern"), "pattern", "left_semi")
-            head = kept.select("row_id", F.col("pattern").alias("head"), F.slice("pattern", 2, k - 1).alias("core"))
-            tail = kept.select("row_id", F.element_at("pattern", -1).alias("end"), F.slice("pattern", 1, k - 1).alias("core"))
-            level = head.join(tail, ["row_id", "core"]).filter(~F.array_contains("head", F.col("end"))).select("row_id", F.concat("head", F.array("end")).alias("pattern"))
-    return out
+        often = level.groupBy("pattern").agg(F.count("*").alias("rows")).filter(F.col("rows") >= least_rows).select("pattern")
+        kept = written(level.join(often, "pattern", "left_semi"))
+        parts.append(kept.select(F.lit(k).alias("len"), F.concat_ws("<", "pattern").alias("pattern"), "row_id"))
+        if k == max_len or kept.isEmpty():
+            break
+        head = kept.select("row_id", F.col("pattern").alias("head"), F.slice("pattern", 2, k - 1).alias("core"))
+        tail = kept.select("row_id", F.element_at("pattern", -1).alias("end"), F.slice("pattern", 1, k - 1).alias("core"))
+        level = written(head.join(tail, ["row_id", "core"]).filter(~F.array_contains("head", F.col("end"))).select("row_id", F.concat("head", F.array("end")).alias("pattern")))
+    return reduce(DataFrame.unionByName, parts)

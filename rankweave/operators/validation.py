@@ -12,9 +12,9 @@ from rankweave.functions.statistics import fisher_upper
 
 
 def background_probability(edges: DataFrame, rows: DataFrame) -> DataFrame:
-    """n_edges, n_rows and the share of row pairs that interact. ``rows``: row_id."""
+    """n_edges, n_rows and the share of row pairs that interact (null below two rows). ``rows``: row_id."""
     counted = edges.agg(F.count("*").alias("n_edges")).crossJoin(rows.agg(F.countDistinct("row_id").alias("n_rows")))  # one row each
-    return counted.withColumn("background", F.col("n_edges") / (F.col("n_rows") * (F.col("n_rows") - 1) / 2))
+    return counted.withColumn("background", F.when(F.col("n_rows") > 1, F.col("n_edges") / (F.col("n_rows") * (F.col("n_rows") - 1) / 2)))
 
 
 def within_probability(members: DataFrame, edges: DataFrame) -> DataFrame:
@@ -32,9 +32,9 @@ def within_probability(members: DataFrame, edges: DataFrame) -> DataFrame:
 
 
 def odds_ratios(members: DataFrame, edges: DataFrame, rows: DataFrame) -> DataFrame:
-    """pattern, size and the ratio of its probability of interaction to that of all rows."""
+    """pattern, size and the ratio of its probability of interaction to that of all rows (null where no rows interact)."""
     base = background_probability(edges, rows).select("background")
-    return within_probability(members, edges).crossJoin(F.broadcast(base)).select("pattern", "size", (F.col("within") / F.col("background")).alias("odds"))  # base is one row
+    return within_probability(members, edges).crossJoin(F.broadcast(base)).select("pattern", "size", F.when(F.col("background") > 0, F.col("within") / F.col("background")).alias("odds"))  # base is one row
 
 
 def interacting_rows(edges: DataFrame) -> DataFrame:

@@ -18,7 +18,8 @@ from rankweave.operators.sequences import compress_runs, expand_runs, positions_
 from rankweave.operators.support import Threshold
 from rankweave.plans import mining_sql as sql
 from rankweave.plans import workloads
-from rankweave.sources.matrices import REGION_SQL, SAME_NATION_SQL, SOURCES, categories, cells_sql, edges, matrix, same_moment_sql, shared_orders_sql
+from rankweave.sources.matrices import REGION_SQL, SAME_NATION_SQL, SOURCES, categories, cells_sql, edges, edges_sql, matrix, same_group_sql, same_moment_sql, shared_orders_sql
+from rankweave.sources.work import written
 from rankweave.sources.tables import read_table
 from rankweave.streaming import live
 
@@ -46,7 +47,6 @@ for _name in SOURCES:
     query(f"matrix_{_name}", cells_sql(_name, complete=False))(lambda spark, d, _name=_name: matrix(spark, d, _name))
 
 query("matrix_complete_m2", cells_sql("m2"))(lambda spark, d: regularise(matrix(spark, d, "m2"), "complete", 3))
-query("matrix_m10", None)(lambda spark, d: scaling.scale_matrix(regularise(matrix(spark, d, "m8")), 200, 24, 5, 7))
 query("column_dict_m1", f"SELECT col_id, (row_number() OVER (ORDER BY col_id) - 1)::INT AS col_idx, max(rep)::INT AS replicates FROM ({cells_sql('m1', complete=False)}) GROUP BY col_id")(
     lambda spark, d: column_dictionary(matrix(spark, d, "m1"))
 )
@@ -179,20 +179,24 @@ mining("mine_m11_abs_rho", "m11", None, 4, least="1.7")
 mining("mine_m12_ht", "m12", "0.1", 5)
 
 
-@query("ledger_m1")
+BOUNDS = ("none", "min", "ht_int", "ht")
+_LEDGER = sql.ledger(cells_sql("m1"), 4, "0.05", 7)
+
+
+@query("ledger_m1", _LEDGER)
 def ledger_m1(spark: SparkSession, d: str) -> DataFrame:
     """Candidates before and after the bound, and frequent patterns, per level and bound."""
-    cells = matrix(spark, d, "m1").persist()
-    parts = [mine(cells, Threshold.share("0.05"), bound=b).ledger.select("bound", "level", "generated", "kept", "frequent") for b in ("none", "min", "ht_int", "ht")]
+    cells = written(regularise(matrix(spark, d, "m1")))
+    parts = [mine(cells, Threshold.share("0.05"), bound=b).ledger.select("bound", "level", "generated", "kept", "frequent") for b in BOUNDS]
     return reduce(DataFrame.unionByName, parts)
 
 
-@query("candidate_ratio_m5")
+@query("candidate_ratio_m5", f"SELECT bound, round(sum(kept) / greatest(sum(frequent), 1), 9) AS ratio, round(sum(kept) FILTER (WHERE level > 2) / greatest(sum(frequent) FILTER (WHERE level > 2), 1), 9) AS ratio_from_3 FROM ({sql.ledger(cells_sql('m5'), 4, '0.05', 6)}) GROUP BY 1")
 def candidate_ratio(spark: SparkSession, d: str) -> DataFrame:
     """Verified candidates over frequent patterns, with and without level 2."""
-    cells = matrix(spark, d, "m5").persist()
-    found = [(b, mine(cells, Threshold.share("0.05"), bound=b)) for b in ("none", "min", "ht_int", "ht")]
-    return spark.createDataFrame([(b, r.ratio(), r.ratio(3)) for b, r in found], "bound string, ratio double, ratio_from_3 double")
+    cells = written(regularise(matrix(spark, d, "m5")))
+    found = [(b, mine(cells, Threshold.share("0.05"), bound=b)) for b in BOUNDS]
+    return spark.createDataFrame([(b, round(r.ratio(), 9), round(r.ratio(3), 9)) for b, r in found], "bound string, ratio double, ratio_from_3 double")
 
 
 _GEN = sql.levels(cells_sql("m4"), 4, "0.2", 2)
@@ -225,7 +229,7 @@ def pair_hits(cells: DataFrame) -> DataFrame:
 
 def triple_bounds(spark, d, name: str) -> DataFrame:
     """pattern and, summed over rows, each bound on its matches and the matches themselves."""
-    cells = regularise(matrix(spark, d, name)).persist()
+    cells = written(regularise(matrix(spark, d, name)))
     r = F.lit(SOURCES[name].replicates)
     pairs = pair_hits(cells)
     joined = pairs.select("row_id", "a", "b", F.col("hits").alias("h")).join(pairs.select("row_id", F.col("a").alias("b"), F.col("b").alias("c"), F.col("hits").alias("t")), ["row_id", "b"]).filter("a <> c")
@@ -286,7 +290,7 @@ query("anova_f_m1", f"SELECT row_id, least(a, b) AS a, greatest(a, b) AS b, roun
 
 _MEMBERS = {t: sql.members(cells_sql("m1"), 4, "0.05", 4, t) for t in (0.5, 0.7, 0.8)}
 _ROWS = f"SELECT DISTINCT row_id FROM ({cells_sql('m1')})"
-_E1S = shared_orders_sql("l_suppkey", 30)
+_E1S = edges_sql("e1s")
 
 
 def members_m1(spark, d, t: float, name: str = "m1", share: str = "0.05", max_len: int = 4) -> DataFrame:
@@ -296,11 +300,11 @@ def members_m1(spark, d, t: float, name: str = "m1", share: str = "0.05", max_le
 for _t in (0.7, 0.8):
     query(f"members_m1_t0{int(_t * 10)}", f"SELECT len, pattern, row_id, round(fs, 9) AS fs FROM ({_MEMBERS[_t]})")(lambda spark, d, _t=_t: members_m1(spark, d, _t).withColumn("fs", F.round("fs", 9)))
 
-for _name, _oracle in (("e1", shared_orders_sql("l_partkey", 1)), ("e2", shared_orders_sql("l_partkey", 2)), ("e3", shared_orders_sql("l_partkey", 3)), ("e1s", _E1S), ("e2s", shared_orders_sql("l_suppkey", 35)), ("e3s", SAME_NATION_SQL), ("e4", same_moment_sql(1))):
+for _name, _oracle in (("e1", shared_orders_sql("l_partkey", 1)), ("e2", shared_orders_sql("l_partkey", 2)), ("e3", shared_orders_sql("l_partkey", 3)), ("e1s", _E1S), ("e2s", edges_sql("e2s")), ("e3s", SAME_NATION_SQL), ("e4", same_moment_sql(1)), ("e6", same_group_sql("nation", "n_nationkey", "n_regionkey")), ("e7", same_group_sql("embeddings", "vec_id", "label"))):
     query(f"edges_{_name}", _oracle)(lambda spark, d, _name=_name: edges(spark, d, _name))
 query("edges_e5", "SELECT a::VARCHAR AS u, b::VARCHAR AS v, 1::BIGINT AS weight FROM (SELECT unnest(range(1, 65)) AS a) x, (SELECT unnest(range(1, 65)) AS b) y WHERE a < b AND a % 8 = b % 8")(lambda spark, d: edges(spark, d, "e5"))
 
-_BACK = f"SELECT e.n AS n_edges, r.n AS n_rows, e.n / (r.n * (r.n - 1) / 2) AS background FROM (SELECT count(*) AS n FROM ({_E1S})) e, (SELECT count(*) AS n FROM ({_ROWS})) r"
+_BACK = f"SELECT e.n AS n_edges, r.n AS n_rows, e.n / nullif(r.n * (r.n - 1) / 2, 0) AS background FROM (SELECT count(*) AS n FROM ({_E1S})) e, (SELECT count(*) AS n FROM ({_ROWS})) r"
 query("background_prob", f"SELECT n_edges, n_rows, round(background, 9) AS background FROM ({_BACK})")(
     lambda spark, d: validation.background_probability(edges(spark, d, "e1s"), workloads.rows_of(matrix(spark, d, "m1"))).withColumn("background", F.round("background", 9))
 )
@@ -309,8 +313,8 @@ query("background_prob", f"SELECT n_edges, n_rows, round(background, 9) AS backg
 def _odds_sql(members: str, edge: str, rows: str) -> str:
     return f"""WITH m AS MATERIALIZED ({members}), e AS MATERIALIZED ({edge}), z AS (SELECT pattern, count(*) AS size FROM m GROUP BY 1),
 i AS (SELECT x.pattern, count(*) AS n FROM e JOIN m x ON e.u = x.row_id JOIN m y ON e.v = y.row_id AND x.pattern = y.pattern GROUP BY 1),
-b AS (SELECT (SELECT count(*) FROM e) / (n * (n - 1) / 2) AS background FROM (SELECT count(*) AS n FROM ({rows})))
-SELECT z.pattern, z.size, CASE WHEN z.size > 1 THEN coalesce(i.n, 0) / (z.size * (z.size - 1) / 2) / b.background END AS odds FROM z LEFT JOIN i USING (pattern), b"""
+b AS (SELECT (SELECT count(*) FROM e) / nullif(n * (n - 1) / 2, 0) AS background FROM (SELECT count(*) AS n FROM ({rows})))
+SELECT z.pattern, z.size, CASE WHEN z.size > 1 THEN coalesce(i.n, 0) / (z.size * (z.size - 1) / 2) / nullif(b.background, 0) END AS odds FROM z LEFT JOIN i USING (pattern), b"""
 
 
 query("odds_ratio_m1", f"SELECT pattern, size, round(odds, 6) AS odds FROM ({_odds_sql(f'SELECT pattern, row_id FROM ({_MEMBERS[0.5]})', _E1S, _ROWS)})")(
@@ -338,11 +342,11 @@ def _table4_sql(name: str, edge: str, share: str, max_len: int) -> str:
 query("table4_m1", _table4_sql("m1", _E1S, "0.1", 7))(lambda spark, d: table4(spark, d, "m1", "e1s", "0.1"))
 _E5_SQL = ORACLES["edges_e5"]
 query("table4_m5", _table4_sql("m5", _E5_SQL, "0.1", 10))(lambda spark, d: table4(spark, d, "m5", "e5", "0.1"))
-for _g, _edge in (("e1s", _E1S), ("e2s", shared_orders_sql("l_suppkey", 35)), ("e3s", SAME_NATION_SQL)):
+for _g, _edge in (("e1s", _E1S), ("e2s", edges_sql("e2s")), ("e3s", SAME_NATION_SQL)):
     query(f"vary_interactions_{_g}", _table4_sql("m9", _edge, "0.1", 10))(lambda spark, d, _g=_g: table4(spark, d, "m9", _g, "0.1"))
 for _share in ("0.02", "0.05", "0.2"):
     query(f"vary_rho_m1_{_share[2:]}", _table4_sql("m1", _E1S, _share, 7))(lambda spark, d, _share=_share: table4(spark, d, "m1", "e1s", _share))
-for _name, _graph, _edge, _columns in (("m2", "e1", shared_orders_sql("l_partkey", 1), 7), ("m3", "e4", same_moment_sql(1), 5), ("m7", "e4", same_moment_sql(1), 6)):
+for _name, _graph, _edge, _columns in (("m2", "e1", shared_orders_sql("l_partkey", 1), 7), ("m3", "e4", same_moment_sql(1), 5), ("m7", "e4", same_moment_sql(1), 6), ("m4", "e6", ORACLES["edges_e6"], 4), ("m6", "e7", ORACLES["edges_e7"], 3)):
     query(f"vary_dataset_{_name}", _table4_sql(_name, _edge, "0.1", _columns))(lambda spark, d, _name=_name, _graph=_graph: table4(spark, d, _name, _graph, "0.1"))
 
 _FEW = f"SELECT pattern, row_id FROM ({_MEMBERS[0.5]})"
@@ -359,7 +363,7 @@ h AS (SELECT pattern, count(*) AS size, count(*) FILTER (WHERE row_id IN (SELECT
 SELECT pattern, size, marked, {fisher_sql('t.n', 't.k', 'size', 'marked')} AS p FROM h, t"""
 
 
-_E2S = shared_orders_sql("l_suppkey", 35)
+_E2S = edges_sql("e2s")
 _SAMPLES = (50, 100)
 
 
@@ -373,7 +377,11 @@ query("sample10_m1", _sample_sql(_FEW, 10))(lambda spark, d: validation.sampled(
 query("fisher_m1", " UNION ALL ".join(f"SELECT pattern, size, marked, round(p, 6) AS p FROM ({_fisher_members_sql(_sample_sql(_FEW, n), _E2S, _ROWS)})" for n in _SAMPLES))(
     lambda spark, d: reduce(DataFrame.unionByName, [fisher(spark, d, n) for n in _SAMPLES]).withColumn("p", F.round("p", 6))
 )
-query("fisher_pairs_m1")(
+_PAIR_FISHER = f"""WITH m AS MATERIALIZED ({_FEW}), e AS MATERIALIZED ({_E1S}), t AS (SELECT (SELECT count(*) FROM e) AS k, n * (n - 1) // 2 AS n FROM (SELECT count(*) AS n FROM ({_ROWS}))),
+z AS (SELECT pattern, count(*) AS size FROM m GROUP BY 1), i AS (SELECT x.pattern, count(*) AS n FROM e JOIN m x ON e.u = x.row_id JOIN m y ON e.v = y.row_id AND x.pattern = y.pattern GROUP BY 1),
+h AS (SELECT z.pattern, z.size, z.size * (z.size - 1) // 2 AS pairs, coalesce(i.n, 0) AS inner_edges FROM z LEFT JOIN i USING (pattern) WHERE z.size > 1)
+SELECT pattern, size, inner_edges, round({fisher_sql('t.n', 't.k', 'pairs', 'inner_edges')}, 6) AS p FROM h, t"""
+query("fisher_pairs_m1", _PAIR_FISHER)(
     lambda spark, d: validation.pair_significance(members_m1(spark, d, 0.5).select("pattern", "row_id"), edges(spark, d, "e1s"), workloads.rows_of(matrix(spark, d, "m1"))).withColumn("p", F.round("p", 6))
 )
 query("sig_fraction_m1", " UNION ALL ".join(f"SELECT {n} AS sample, count(*) AS patterns, round(avg(CASE WHEN p < 0.01 THEN 1.0 ELSE 0.0 END), 9)::DOUBLE AS fraction FROM ({_fisher_members_sql(_sample_sql(_FEW, n), _E2S, _ROWS)})" for n in _SAMPLES))(
@@ -392,26 +400,59 @@ for _k, _oracle in (("k1", "SELECT p_partkey::VARCHAR AS row_id, p_brand AS cate
     query(f"categories_{_k}", _oracle)(lambda spark, d, _k=_k: categories(spark, d, _k))
 
 
-# the categories whose rows are those of a matrix
-ENRICHED = {"enrichment_models_m1": ("m1", "k3"), "enrichment_models_m2_k1": ("m2", "k1"), "enrichment_models_m2_k2": ("m2", "k2"), "enrichment_models_m6_k4": ("m6", "k4")}
+_CATEGORIES = {"k1": ORACLES["categories_k1"], "k2": ORACLES["categories_k2"], "k3": ORACLES["categories_k3"], "k4": ORACLES["categories_k4"]}
+
+
+def _enrichment_sql(name: str, kind: str, max_len: int) -> str:
+    """Ten patterns of each model by a hash, corrected over the categories found in each."""
+    rows = f"SELECT DISTINCT row_id FROM ({cells_sql(name)})"
+    return f"""WITH a AS MATERIALIZED ({_model_members_sql(name, "0.1", max_len, (0.7,))}),
+w AS (SELECT pattern FROM (SELECT pattern, row_number() OVER (PARTITION BY split_part(pattern, '|', 1) ORDER BY md5('1|' || pattern)) AS place FROM (SELECT DISTINCT pattern FROM a)) WHERE place <= 10),
+m AS MATERIALIZED (SELECT * FROM a WHERE pattern IN (SELECT pattern FROM w)), k AS MATERIALIZED (SELECT DISTINCT row_id, category FROM ({_CATEGORIES[kind]}) WHERE row_id IN ({rows})),
+n AS (SELECT count(*) AS n FROM ({rows})), z AS (SELECT pattern, count(*) AS size FROM m GROUP BY 1), c AS (SELECT category, count(*) AS marked FROM k GROUP BY 1),
+h AS (SELECT pattern, category, count(*) AS hits FROM m JOIN k USING (row_id) GROUP BY 1, 2),
+p AS (SELECT h.pattern, h.category, {fisher_sql('n.n', 'marked', 'size', 'hits')} AS p FROM h JOIN z USING (pattern) JOIN c USING (category), n),
+q AS (SELECT *, p * count(*) OVER (PARTITION BY pattern) / row_number() OVER (PARTITION BY pattern ORDER BY p, category) AS share FROM p),
+best AS (SELECT pattern, least(min(share), 1.0) AS q FROM q GROUP BY 1)
+SELECT split_part(pattern, '|', 1) AS model, count(*) AS patterns, round(avg(CASE WHEN q < 0.01 THEN 1.0 ELSE 0.0 END), 9)::DOUBLE AS fraction FROM best GROUP BY 1"""
+
+
+# the categories whose rows are those of a matrix, and its columns (of m6, where no pattern of four is frequent, the last level)
+ENRICHED = {"enrichment_models_m1": ("m1", "k3", 7), "enrichment_models_m2_k1": ("m2", "k1", 7), "enrichment_models_m2_k2": ("m2", "k2", 7), "enrichment_models_m6_k4": ("m6", "k4", 3)}
 
 
 def enrichment_models(spark: SparkSession, d: str, name: str, kind: str) -> DataFrame:
     cells = matrix(spark, d, name)
-    return workloads.enrichment_table(workloads.model_members(cells, Threshold.share("0.1"), inclusion=(0.7,)), categories(spark, d, kind), workloads.rows_of(cells))
+    found = workloads.enrichment_table(workloads.model_members(cells, Threshold.share("0.1"), inclusion=(0.7,)), categories(spark, d, kind), workloads.rows_of(cells))
+    return found.select("model", "patterns", F.round("fraction", 9).alias("fraction"))
+
+
+for _name, (_matrix, _kind, _columns) in ENRICHED.items():
+    query(_name, _enrichment_sql(_matrix, _kind, _columns))(lambda spark, d, _matrix=_matrix, _kind=_kind: enrichment_models(spark, d, _matrix, _kind))
 
 
-for _name, (_matrix, _kind) in ENRICHED.items():
-    query(_name)(lambda spark, d, _matrix=_matrix, _kind=_kind: enrichment_models(spark, d, _matrix, _kind))
+def _ttest_members_sql(name: str, share: str, alpha: float, columns: int) -> str:
+    """Rows of every pattern whose neighbours are all significant, in at least that share of the rows; names as model|len|pattern."""
+    need = f"(SELECT ceil({share} * count(DISTINCT row_id) - 1e-9) FROM ({cells_sql(name)}))"
+    parts = [f"p AS MATERIALIZED (SELECT row_id, a, b FROM ({_ttest_sql(name)}) WHERE p < {alpha})", "t2 AS (SELECT row_id, [a, b] AS cols FROM p)"]
+    for k in range(2, columns + 1):
+        parts.append(f"u{k} AS MATERIALIZED (SELECT * FROM t{k} WHERE cols IN (SELECT cols FROM t{k} GROUP BY cols HAVING count(*) >= {need}))")
+        if k < columns:
+            parts.append(f"t{k + 1} AS (SELECT u.row_id, list_append(u.cols, p.b) AS cols FROM u{k} u JOIN p ON u.row_id = p.row_id AND u.cols[{k}] = p.a AND NOT list_contains(u.cols, p.b))")
+    body = " UNION ALL ".join(f"SELECT 't-test-{alpha}|{k}|' || array_to_string(cols, '<') AS pattern, row_id FROM u{k}" for k in range(2, columns + 1))
+    return f"WITH {', '.join(parts)} {body}"
 
 
-@query("ttest_models_m1")
+_TTEST_MODELS = " UNION ALL ".join(f"SELECT * FROM ({x})" for x in [f"SELECT 'fractional-0.7|' || len || '|' || pattern AS pattern, row_id FROM ({sql.members(cells_sql('m1'), 4, '0.05', 7, 0.7)})", *(_ttest_members_sql("m1", "0.05", alpha, 7) for alpha in (0.01, 0.05, 0.1))])
+
+
+@query("ttest_models_m1", f"SELECT split_part(pattern, '|', 1) AS model, split_part(pattern, '|', 2)::INT AS len, count(*) AS patterns, round(avg(odds), 6) AS odds FROM ({_odds_sql(_TTEST_MODELS, _E1S, _ROWS)}) GROUP BY 1, 2")
 def ttest_models(spark: SparkSession, d: str) -> DataFrame:
-    return workloads.test_model_comparison(matrix(spark, d, "m1"), edges(spark, d, "e1s"), 0.05, [0.01, 0.05, 0.1])
+    return workloads.test_model_comparison(matrix(spark, d, "m1"), edges(spark, d, "e1s"), 0.05, [0.01, 0.05, 0.1]).withColumn("odds", F.round("odds", 6))
 
 
-# the interaction graphs over the rows of each matrix; those of m4 and m6 have none
-GRAPHS = {"m1": ("e1s", "e2s", "e3s"), "m2": ("e1", "e2", "e3"), "m3": ("e4", "e4_2", "e4_3"), "m5": ("e5",), "m7": ("e4", "e4_2", "e4_3"), "m8": ("e1s", "e2s", "e3s"), "m9": ("e1s", "e2s", "e3s")}
+# the interaction graphs over the rows of each matrix
+GRAPHS = {"m1": ("e1s", "e2s", "e3s"), "m2": ("e1", "e2", "e3"), "m3": ("e4", "e4_2", "e4_3"), "m4": ("e6",), "m5": ("e5",), "m6": ("e7",), "m7": ("e4", "e4_2", "e4_3"), "m8": ("e1s", "e2s", "e3s"), "m9": ("e1s", "e2s", "e3s")}
 
 
 def graph(spark: SparkSession, d: str, name: str) -> DataFrame:
@@ -425,11 +466,29 @@ def grid_of(spark: SparkSession, d: str, name: str) -> DataFrame:
     return workloads.grid({name: matrix(spark, d, name)}, [0.05, 0.1, 0.2], {g: graph(spark, d, g) for g in GRAPHS[name]}, list(_SAMPLES))
 
 
+_EDGE_SQL = {"e6": ORACLES["edges_e6"], "e7": ORACLES["edges_e7"], "e1s": _E1S, "e2s": _E2S, "e3s": SAME_NATION_SQL, "e5": _E5_SQL} | {f"e{i}": shared_orders_sql("l_partkey", i) for i in (1, 2, 3)} | {"e4": same_moment_sql(1), "e4_2": same_moment_sql(2), "e4_3": same_moment_sql(3)}
+
+
+def _grid_sql(name: str, columns: int) -> str:
+    named = [f"rows_ AS MATERIALIZED (SELECT DISTINCT row_id FROM ({cells_sql(name)}))", *(f"edge_{g} AS MATERIALIZED ({_EDGE_SQL[g]})" for g in GRAPHS[name])]
+    parts = []
+    for s in ("0.05", "0.1", "0.2"):
+        held = f"members_{s[2:]}"
+        named.append(f"{held} AS MATERIALIZED ({_model_members_sql(name, s, columns, (0.7, 0.8))})")
+        for g in GRAPHS[name]:
+            tables = [("odds", f"avg(odds) AS value FROM ({_odds_sql(f'SELECT * FROM {held}', f'SELECT * FROM edge_{g}', 'SELECT * FROM rows_')})")]
+            tables += [(f"significant@{n}", f"avg(CASE WHEN p < 0.01 THEN 1.0 ELSE 0.0 END)::DOUBLE AS value FROM ({_fisher_members_sql(_sample_sql(f'SELECT * FROM {held}', n), f'SELECT * FROM edge_{g}', 'SELECT * FROM rows_')})") for n in _SAMPLES]
+            parts += [f"SELECT '{name}' AS matrix, {s}::DOUBLE AS rho, '{g}' AS graph, '{measure}' AS measure, split_part(pattern, '|', 1) AS model, split_part(pattern, '|', 2)::INT AS len, {text} GROUP BY 5, 6" for measure, text in tables]
+    return f"WITH {', '.join(named)} SELECT matrix, rho, graph, measure, model, len, round(value, 6) AS value FROM ({' UNION ALL '.join(parts)})"
+
+
+# SQL over all levels is quick enough where a matrix has few columns
+_GRID_COLUMNS = {"m1": 7, "m3": 5, "m7": 6}
 for _name in GRAPHS:
-    query(f"grid_{_name}")(lambda spark, d, _name=_name: grid_of(spark, d, _name))
+    query(f"grid_{_name}", _grid_sql(_name, _GRID_COLUMNS[_name]) if _name in _GRID_COLUMNS else None)(lambda spark, d, _name=_name: grid_of(spark, d, _name))
 
 
-@query("last_common_m1")
+@query("last_common_m1", f"SELECT min(longest)::INT AS len FROM (SELECT split_part(pattern, '|', 1) AS model, max(split_part(pattern, '|', 2)::INT) AS longest FROM ({_model_members_sql('m1', '0.1', 4, (0.7, 0.8))}) GROUP BY 1)")
 def last_common(spark: SparkSession, d: str) -> DataFrame:
     return validation.last_common_length(workloads.model_members(matrix(spark, d, "m1"), Threshold.share("0.1"), 4))
 
@@ -439,13 +498,23 @@ def profile_m1(spark: SparkSession, d: str) -> DataFrame:
     return validation.member_profile(members_m1(spark, d, 0.7).select("pattern", "row_id"), regularise(matrix(spark, d, "m1"))).withColumn("value", F.round("value", 4))
 
 
-@query("state_size_m4")
+_STATE_SIZE = f"""WITH {sql.levels(cells_sql('m4'), 4, '0.2', 2)}, h2 AS (SELECT row_id, cols, sum(cnt) AS h FROM l2 GROUP BY 1, 2),
+q AS (SELECT list_append(a.cols, b.cols[2]) AS cols FROM s2 a JOIN s2 b ON a.cols[2] = b.cols[1] AND a.cols[1] <> b.cols[2])
+SELECT 2::INT AS level, (SELECT count(*) FROM h2) AS states, (SELECT 4 * count(*) FROM h2) AS counting_entries, NULL::BIGINT AS array_entries
+UNION ALL SELECT 3::INT, count(*), 4 * count(*), NULL FROM (SELECT DISTINCT x.row_id, q.cols FROM q JOIN c x ON x.col_id = q.cols[1] JOIN c y ON y.row_id = x.row_id AND y.col_id = q.cols[2] AND x.value < y.value JOIN c z ON z.row_id = x.row_id AND z.col_id = q.cols[3] AND y.value < z.value)
+UNION ALL SELECT 4::INT, NULL, NULL, sum(4 + h)::BIGINT FROM (SELECT h FROM h2 WHERE array_to_string(cols, '<') = '2<3' UNION ALL SELECT 0 FROM (SELECT DISTINCT row_id FROM c) WHERE row_id NOT IN (SELECT row_id FROM h2 WHERE array_to_string(cols, '<') = '2<3'))"""
+
+
+@query("state_size_m4", _STATE_SIZE)
 def state_size(spark: SparkSession, d: str) -> DataFrame:
-    """Counting-array entries held per level, and head/tail array entries of one pattern."""
+    """States and counting-array entries held for all pairs and for the triples generated, and the entries of the head and tail arrays of one pattern of four."""
     cells = regularise(matrix(spark, d, "m4"))
     places = to_positions(cells)
-    state = support.extend_state(places, support.seed_state(places), ordered_pairs(cells.select("col_id").distinct()))
-    return state.agg(F.sum(F.size("counts")).alias("entries"), F.count("*").alias("states"))
+    pairs = support.extend_state(places, support.seed_state(places), ordered_pairs(cells.select("col_id").distinct()))
+    triples = support.extend_state(places, pairs, generate(mine(cells, Threshold.share("0.2"), max_len=2).patterns.select("pattern")))
+    held = [state.agg(F.lit(k).alias("level"), F.count("*").alias("states"), F.sum(F.size("counts")).alias("counting_entries"), F.lit(None).cast("long").alias("array_entries")) for k, state in ((2, pairs), (3, triples))]
+    arrays = support.head_tail_arrays(cells, ["1", "2", "3", "4"]).agg(F.lit(4).alias("level"), F.lit(None).cast("long").alias("states"), F.lit(None).cast("long").alias("counting_entries"), F.sum(F.size("h") + F.size("t")).alias("array_entries"))
+    return reduce(DataFrame.unionByName, [*held, arrays])
 
 
 # ---- synthetic scaling ---------------------------------------------------------------------------------------------------
@@ -469,28 +538,68 @@ SELECT row_id, col_id, rep::INT AS rep, round(value, 4) AS value FROM (SELECT ro
 )(lambda spark, d: scaling.scale_rows(regularise(matrix(spark, d, "m1")), 150, 7).withColumn("value", F.round("value", 4)))
 
 
-@query("scale_mine")
+def _scaled_sql(cells: str, rows: int, columns: int, replicates: int, seed: int) -> str:
+    """Replicates, then columns, then rows, as ``scaling.scale_matrix`` does; CTEs that end in ``g3``."""
+    stats = lambda t: f"SELECT row_id, col_id, avg(value) AS mean, coalesce(sqrt(var_samp(value)), 0) AS sd, max(rep) AS r FROM {t} GROUP BY 1, 2"
+    draw = "mean + sd * " + normal_sql(f"'{seed}|' || row_id || '|' || col_id || '|' || rep::VARCHAR")
+    return f"""g0 AS MATERIALIZED ({cells}),
+g1 AS MATERIALIZED (SELECT row_id, col_id, rep::INT AS rep, value FROM g0 WHERE rep <= {replicates} UNION ALL SELECT row_id, col_id, rep, {draw} FROM (SELECT *, unnest(range(r + 1, {replicates} + 1))::INT AS rep FROM ({stats('g0')}))),
+k1 AS (SELECT col_id AS template, (row_number() OVER (ORDER BY col_id) - 1) AS place FROM (SELECT DISTINCT col_id FROM g1)), m1 AS (SELECT count(*) AS m FROM k1),
+x1 AS (SELECT 'x' || lpad(i::VARCHAR, 4, '0') AS name, m FROM m1, range(m1.m, greatest(m1.m, {columns})) t(i)), p1 AS (SELECT name, template FROM x1 JOIN k1 ON {hash_pick_sql(f"'{seed}|column|' || name", 'm')} = place),
+g2 AS MATERIALIZED (SELECT row_id, col_id, rep, value FROM g1 UNION ALL SELECT row_id, col_id, rep, {draw} FROM (SELECT row_id, name AS col_id, unnest(range(1, r + 1))::INT AS rep, mean, sd FROM ({stats('g1')}) s JOIN p1 ON s.col_id = p1.template)),
+k2 AS (SELECT row_id AS template, (row_number() OVER (ORDER BY row_id) - 1) AS place FROM (SELECT DISTINCT row_id FROM g2)), m2 AS (SELECT count(*) AS n FROM k2),
+x2 AS (SELECT 'y' || lpad(i::VARCHAR, 9, '0') AS name, n FROM m2, range(m2.n, greatest(m2.n, {rows})) t(i)), p2 AS (SELECT name, template FROM x2 JOIN k2 ON {hash_pick_sql(f"'{seed}|row|' || name", 'n')} = place),
+g3 AS MATERIALIZED (SELECT row_id, col_id, rep, value FROM g2 UNION ALL SELECT row_id, col_id, rep, {draw} FROM (SELECT p2.name AS row_id, s.col_id, unnest(range(1, s.r + 1))::INT AS rep, s.mean, s.sd FROM ({stats('g2')}) s JOIN p2 ON s.row_id = p2.template))"""
+
+
+def _grown_sql(name: str, rows: int, columns: int, replicates: int, seed: int) -> str:
+    return f"WITH {_scaled_sql(cells_sql(name), rows, columns, replicates, seed)} SELECT row_id, col_id, rep, value FROM g3"
+
+
+query("matrix_m10", f"SELECT row_id, col_id, rep, round(value, 2) AS value FROM ({_grown_sql('m8', 200, 24, 5, 7)})")(
+    lambda spark, d: scaling.scale_matrix(regularise(matrix(spark, d, "m8")), 200, 24, 5, 7).withColumn("value", F.round("value", 2))
+)
+
+
+# a quarter more rows than the base of sf0.01; all rows of larger bases stay
+query("scale_mine", sql.patterns(_grown_sql("m14", 125, 11, 5, 3), 5, "0.2", 11))(lambda spark, d: shown(mine(scaling.scale_matrix(regularise(matrix(spark, d, "m14")), 125, 11, 5, 3), Threshold.share("0.2")).patterns))
+
+
+@query("scale_mine_25k")
 def scale_mine(spark: SparkSession, d: str) -> DataFrame:
-    return shown(mine(scaling.scale_matrix(regularise(matrix(spark, d, "m8")), 25_000, 20, 4, 3), Threshold.share("0.2")).patterns)
+    """At the size of the published run; bench.py times it under every bound."""
+    return shown(mine(scaling.scale_matrix(regularise(matrix(spark, d, "m13")), 25_000, 20, 4, 3), Threshold.share("0.2")).patterns)
 
 
-# sizes are lower bounds: all rows and all 21 columns of the base are in every run
+# sizes are lower bounds: all rows and all ten columns of the base are in every run; bench.py has the sizes of the published runs
 _SWEEPS = {
-    "rows": [(n, 20, 4, 0.2) for n in (1000, 5000, 10_000, 25_000)],
-    "columns": [(25_000, m, 4, 0.2) for m in (20, 25, 30)],
-    "replicates": [(25_000, 20, r, 0.2) for r in (2, 4, 6, 8, 10)],
-    "rho": [(25_000, 20, 4, s) for s in (0.1, 0.15, 0.2, 0.25, 0.3)],
+    "rows": [(n, 10, 4, "0.2") for n in (1, 150, 200)],
+    "columns": [(1, m, 4, "0.2") for m in (10, 12, 14)],
+    "replicates": [(1, 10, r, "0.2") for r in (2, 4, 6)],
+    "rho": [(1, 10, 4, s) for s in ("0.1", "0.15", "0.2", "0.25", "0.3")],
 }
+_COUNTED = ("none", "min", "ht")
+
+
+def _sweep_sql(sizes: list[tuple]) -> str:
+    parts = [
+        f"SELECT (SELECT greatest({n}, count(DISTINCT row_id)) FROM ({cells_sql('m14')})) AS rows, {m}::INT AS columns, {r}::INT AS replicates, {share}::DOUBLE AS rho, bound, verified, frequent FROM (SELECT bound, sum(kept)::BIGINT AS verified, sum(frequent)::BIGINT AS frequent FROM ({sql.ledger(_grown_sql('m14', n, m, r, 1), r, share, m, ' '.join(_COUNTED))}) WHERE level > 2 GROUP BY 1)"
+        for n, m, r, share in sizes
+    ]
+    return " UNION ALL ".join(parts)
+
+
 for _axis, _sizes in _SWEEPS.items():
-    query(f"cost_by_{_axis}")(lambda spark, d, _sizes=_sizes: workloads.cost_sweep(regularise(matrix(spark, d, "m8")), _sizes))
+    query(f"cost_by_{_axis}", _sweep_sql(_sizes))(lambda spark, d, _sizes=_sizes: workloads.cost_sweep(regularise(matrix(spark, d, "m14")), [(n, m, r, float(s)) for n, m, r, s in _sizes], _COUNTED).select("rows", "columns", "replicates", "rho", "bound", "verified", "frequent"))
+query("cost_seconds")(lambda spark, d: workloads.cost_sweep(regularise(matrix(spark, d, "m13")), [(1, 20, 4, 0.2)], _COUNTED))
 
 
-@query("ablation_m1")
+@query("ablation_m1", f"SELECT verify, bound, sum(kept)::BIGINT AS verified, sum(frequent)::BIGINT AS frequent FROM ({sql.ledger(cells_sql('m1'), 4, '0.05', 4)}), (SELECT unnest(['product', 'array', 'tree', 'runs', 'naive']) AS verify) WHERE level > 2 GROUP BY 1, 2")
 def ablation(spark: SparkSession, d: str) -> DataFrame:
-    """Every verifier under every bound on one matrix: seconds, candidates verified, frequent patterns."""
-    cells = regularise(matrix(spark, d, "m1")).persist()
-    rows = [workloads.cost(cells, 0.05, b, v, 4) for v in ("product", "array", "tree", "runs", "naive") for b in ("none", "min", "ht_int", "ht")]
-    return spark.createDataFrame(rows, workloads.COST_COLUMNS)
+    """Every verifier under every bound on one matrix: candidates verified and frequent patterns (``workloads.cost`` has the seconds)."""
+    cells = written(regularise(matrix(spark, d, "m1")))
+    rows = [workloads.cost(cells, 0.05, b, v, 4) for v in ("product", "array", "tree", "runs", "naive") for b in BOUNDS]
+    return spark.createDataFrame(rows, workloads.COST_COLUMNS).select("verify", "bound", "verified", "frequent")
 
 
 # ---- relational operators, functions, streams -------------------------------------------------------------------------------
@@ -591,6 +700,16 @@ def stream_tumbling(spark: SparkSession, d: str) -> DataFrame:
     return _times(spark.table(name))
 
 
+@query("stream_row_state", "WITH e AS (SELECT user_id, event_type, value, row_number() OVER (PARTITION BY user_id, event_type ORDER BY event_id) AS rep FROM events WHERE value IS NOT NULL) SELECT p.user_id::VARCHAR AS row_id, p.event_type AS a, q.event_type AS b, sum(CASE WHEN p.value < q.value THEN 1 ELSE 0 END)::BIGINT AS hits, count(*) AS combos FROM e p JOIN e q ON p.user_id = q.user_id AND p.event_type <> q.event_type WHERE p.rep <= 4 AND q.rep <= 4 GROUP BY 1, 2, 3")
+def stream_row_state(spark: SparkSession, d: str) -> DataFrame:
+    """Pair matches of each user's first four measurements of a type, by a stream with state for each user."""
+    path = f"{d}/events.parquet"
+    source = spark.readStream.schema(spark.read.parquet(path).schema).parquet(path.replace("events.parquet", "event*.parquet"))
+    name = "rankweave_row_pairs"
+    live.row_pairs(source, 4).writeStream.outputMode("append").format("memory").queryName(name).trigger(availableNow=True).start().awaitTermination()
+    return live.latest_row_pairs(spark.table(name))
+
+
 _PAIR = f"SELECT x.a, x.b, x.hits::BIGINT AS hits, x.combos::BIGINT AS combos FROM (SELECT p.col_id AS a, q.col_id AS b, sum(CASE WHEN p.value < q.value THEN 1 ELSE 0 END) AS hits, count(*) AS combos FROM (SELECT user_id, event_type AS col_id, value, ts::DATE AS e FROM events WHERE value IS NOT NULL) p JOIN (SELECT user_id, event_type AS col_id, value, ts::DATE AS e FROM events WHERE value IS NOT NULL) q ON p.user_id = q.user_id AND p.e = q.e AND p.col_id <> q.col_id GROUP BY 1, 2) x"
 query("stream_pair_support", _PAIR)(
     lambda spark, d: live.pair_support_of_epoch(live.stream_cells(read_table(spark, d, "events"))).groupBy("a", "b").agg(F.sum("hits").cast("long").alias("hits"), F.sum("combos").cast("long").alias("combos"))

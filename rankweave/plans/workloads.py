@@ -12,7 +12,7 @@ from rankweave.operators.matrix import regularise, summarised
 from rankweave.operators.miner import MiningResult, mine
 from rankweave.operators.scaling import scale_matrix
 from rankweave.operators.support import Threshold
-from rankweave.operators.ttest import mine_ttest, significant_pairs
+from rankweave.operators.ttest import mined_ttest
 from rankweave.sources.work import written
 from rankweave.operators.validation import category_enrichment, fraction_enriched, fraction_significant, interaction_significance, odds_ratios, pattern_sample, sampled
 
@@ -27,15 +27,29 @@ def mine_crisp(cells: DataFrame, threshold: Threshold, summary, max_len: int | N
 
 def model_members(cells: DataFrame, threshold: Threshold, max_len: int | None = None, inclusion: tuple[float, ...] = (0.7, 0.8)) -> DataFrame:
     """model, len, pattern, row_id of all crisp models and the fractional model at each inclusion threshold."""
-    complete = written(regularise(cells))
+    return written(reduce(DataFrame.unionByName, [members for _, members in _models(cells, threshold, max_len, inclusion)]))
+
+
+def model_members_by_share(cells: DataFrame, shares: list[float], max_len: int | None = None, inclusion: tuple[float, ...] = (0.7, 0.8)) -> DataFrame:
+    """The same with ``rho``, for several thresholds: mined once at the least, as its patterns hold those of the others."""
     parts = []
+    for result, members in _models(cells, Threshold.share(min(shares)), max_len, inclusion):
+        names = [(s, *x) for s in shares for x in result.reaching(Threshold.share(s))]
+        # as many rows as the driver holds patterns, for each threshold
+        parts.append(members.join(cells.sparkSession.createDataFrame(names, "rho double, len int, pattern string"), ["len", "pattern"]))
+    return written(reduce(DataFrame.unionByName, parts))
+
+
+def _models(cells: DataFrame, threshold: Threshold, max_len: int | None, inclusion: tuple[float, ...]) -> list[tuple[MiningResult, DataFrame]]:
+    complete = written(regularise(cells))
+    found = []
     for name, summary in CRISP:
         if isinstance(summary, tuple) and not complete.filter(F.col("rep") == summary[1]).take(1):
             continue
-        parts.append(mine_crisp(complete, threshold, summary, max_len).members(1.0).withColumn("model", F.lit(name)))
+        found.append((mine_crisp(complete, threshold, summary, max_len, regular=False), 1.0, name))
     fractional = mine(complete, threshold, max_len=max_len)
-    parts += [fractional.members(t).withColumn("model", F.lit(f"fractional-{t}")) for t in inclusion]
-    return written(reduce(DataFrame.unionByName, parts).select("model", "len", "pattern", "row_id"))
+    found += [(fractional, t, f"fractional-{t}") for t in inclusion]
+    return [(result, result.members(t).select(F.lit(name).alias("model"), "len", "pattern", "row_id")) for result, t, name in found]
 
 
 def _keyed(members: DataFrame) -> DataFrame:
@@ -79,31 +93,35 @@ def vary_threshold(cells: DataFrame, edges: DataFrame, shares: list[float], max_
 
 
 def grid(matrices: dict[str, DataFrame], shares: list[float], graphs: dict[str, DataFrame], samples: list[int], max_len: int | None = None) -> DataFrame:
-    """matrix, rho, graph, model, len, measure, value: odds ratios, and significant fractions for each sample size."""
+    """matrix, rho, graph, model, len, measure, value: odds ratios, and significant fractions for each sample size, to six decimals.
+
+    All thresholds and models go through each measure together, as patterns named by them.
+    """
+    named = {g: written(e.select("u", "v")) for g, e in graphs.items()}
+    by = ["rho", "model", "len"]
     parts = []
     for m, cells in matrices.items():
-        cells = cells.persist()
-        rows = rows_of(cells)
-        for s in shares:
-            members = model_members(cells, Threshold.share(s), max_len).persist()
-            for g, edges in graphs.items():
-                tables = [odds_table(members, edges, rows).select("model", "len", F.lit("odds").alias("measure"), F.col("odds").alias("value"))]
-                tables += [significance_table(members, edges, rows, n).select("model", "len", F.lit(f"significant@{n}").alias("measure"), F.col("fraction").alias("value")) for n in samples]
-                parts += [t.select(F.lit(m).alias("matrix"), F.lit(s).alias("rho"), F.lit(g).alias("graph"), "*") for t in tables]
-    return reduce(DataFrame.unionByName, parts)
+        cells = written(regularise(cells))
+        rows = written(cells.select("row_id").distinct())
+        members = model_members_by_share(cells, shares, max_len).select(F.concat_ws("|", F.col("rho").cast("string"), "model", F.col("len").cast("string"), "pattern").alias("pattern"), "row_id")
+        drawn = {n: written(sampled(members, n)) for n in samples}
+        pieces = F.split("pattern", "\\|")
+        apart = lambda judged, value: judged.select(pieces[0].cast("double").alias("rho"), pieces[1].alias("model"), pieces[2].cast("int").alias("len"), value.alias("value"))
+        for g, edges in named.items():
+            tables = [("odds", apart(odds_ratios(members, edges, rows), F.col("odds")))]
+            tables += [(f"significant@{n}", apart(interaction_significance(x, edges, rows), F.when(F.col("p") < 0.01, 1.0).otherwise(0.0))) for n, x in drawn.items()]
+            parts += [t.groupBy(*by).agg(F.avg("value").alias("value")).select(F.lit(m).alias("matrix"), "rho", F.lit(g).alias("graph"), "model", "len", F.lit(measure).alias("measure"), "value") for measure, t in tables]
+    return reduce(DataFrame.unionByName, parts).withColumn("value", F.round("value", 6))
 
 
 def test_model_comparison(cells: DataFrame, edges: DataFrame, share: float, alphas: list[float], max_len: int | None = None) -> DataFrame:
     """model, len, patterns, odds: the t-test model at several levels beside the fractional one."""
-    complete = regularise(cells)
-    rows = rows_of(cells)
+    complete = written(regularise(cells))
+    rows = complete.select("row_id").distinct()
     n = rows.count()
     members = [mine(complete, Threshold.share(share), max_len=max_len).members(0.7).select(F.lit("fractional-0.7").alias("model"), "len", "pattern", "row_id")]
     for alpha in alphas:
-        pairs = significant_pairs(complete, alpha).select("row_id", "a", "b")
-        patterns = mine_ttest(complete, -int(-n * share // 1), alpha, max_len)
-        steps = patterns.withColumn("at", F.split("pattern", "<")).select("len", "pattern", F.explode(F.transform(F.sequence(F.lit(1), F.size("at") - 1), lambda i: F.struct(F.element_at("at", i).alias("a"), F.element_at("at", i + 1).alias("b")))).alias("s"))
-        found = steps.select("len", "pattern", "s.a", "s.b").join(pairs, ["a", "b"]).groupBy("len", "pattern", "row_id").agg(F.count("*").alias("n")).filter("n = len - 1")
+        found = mined_ttest(complete, -int(-n * share // 1), alpha, max_len)
         members.append(found.select(F.lit(f"t-test-{alpha}").alias("model"), "len", "pattern", "row_id"))
     return odds_table(written(reduce(DataFrame.unionByName, members)), edges, rows)
 
@@ -122,8 +140,6 @@ def cost_sweep(base: DataFrame, sizes: list[tuple[int, int, int, float]], bounds
     spark: SparkSession = base.sparkSession
     out = []
     for rows, columns, replicates, share in sizes:
-        cells = scale_matrix(base, rows, columns, replicates, seed).persist()
-        cells.count()
+        cells = written(scale_matrix(base, rows, columns, replicates, seed))
         out += [cost(cells, share, b, verify) for b in bounds]
-        cells.unpersist()
     return spark.createDataFrame(out, COST_COLUMNS)

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rankweave.operators.matrix import cells_from
@@ -66,6 +66,19 @@ def _m12(spark, d):
     return read_table(spark, d, "conversations").filter("turn <= 4"), F.col("conv_id") % 20, F.col("turn"), F.length("text"), ["conv_id", "turn"]
 
 
+def _graded(width: float):
+    def build(spark, d):
+        joined = read_table(spark, d, "lineitem").join(read_table(spark, d, "part"), F.col("l_partkey") == F.col("p_partkey"))
+        band = F.lpad(F.floor((F.col("l_quantity") - 1) / width).cast("string"), 2, "0")
+        return joined, F.col("l_suppkey"), band, (F.col("l_quantity") + 300) * F.col("p_retailprice") * (1 - F.col("l_discount")), LINE_ORDER
+
+    return build
+
+
+def _graded_sql(width: float) -> str:
+    return _sql("l_suppkey", f"lpad(floor((l_quantity - 1) / {width})::INT::VARCHAR, 2, '0')", "(l_quantity + 300) * p_retailprice * (1 - l_discount)", "lineitem JOIN part ON l_partkey = p_partkey", _LINE_SQL)
+
+
 @dataclass(frozen=True)
 class Source:
     build: object
@@ -90,6 +103,9 @@ SOURCES = {
     "m9": Source(_m9, 4, _sql("l_suppkey", "floor((l_quantity - 1) / 5)::INT", _PRICE, "lineitem JOIN part ON l_partkey = p_partkey", _LINE_SQL)),
     "m11": Source(_m11, 3, _sql("source", "lang", "n_chars", "documents", "doc_id")),
     "m12": Source(_m12, 3, _sql("conv_id % 20", "turn", "length(text)", "(SELECT * FROM conversations WHERE turn <= 4)", "conv_id, turn")),
+    # 20 and 10 bands of quantity with a slight trend beneath the spread of prices: supports of patterns are graded
+    "m13": Source(_graded(2.5), 4, _graded_sql(2.5)),
+    "m14": Source(_graded(5.0), 4, _graded_sql(5.0)),
 }
 
 
@@ -121,10 +137,18 @@ def shared_orders(spark: SparkSession, sf_dir: str, key: str, least: int) -> Dat
     return counted.select(F.col("u").cast("string").alias("u"), F.col("v").cast("string").alias("v"), "weight")
 
 
+def strongest(edges_: DataFrame, share: float) -> DataFrame:
+    """The edges from the least weight on that at most ``share`` of them reach, or those of the greatest weight where that holds more."""
+    by_weight = edges_.groupBy("weight").agg(F.count("*").alias("n"))
+    # one row for each weight that occurs
+    down = Window.orderBy(F.col("weight").desc()).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    reached = by_weight.withColumn("reached", F.sum("n").over(down)).withColumn("all", F.sum("n").over(Window.partitionBy()))
+    cut = reached.agg(F.coalesce(F.min(F.when(F.col("reached") <= share * F.col("all"), F.col("weight"))), F.max("weight")).alias("cut"))
+    return edges_.join(F.broadcast(cut), F.col("weight") >= F.col("cut")).drop("cut")  # cut is one row
+
+
 def same_nation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    s = read_table(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey")
-    pairs = s.select("s_nationkey", F.col("s_suppkey").alias("u")).join(s.select("s_nationkey", F.col("s_suppkey").alias("v")), "s_nationkey").filter("u < v")
-    return pairs.select(F.col("u").cast("string").alias("u"), F.col("v").cast("string").alias("v"), F.lit(1).cast("long").alias("weight"))
+    return same_group(read_table(spark, sf_dir, "supplier").select(F.col("s_suppkey").alias("id"), F.col("s_nationkey").alias("group")))
 
 
 def same_moment(spark: SparkSession, sf_dir: str, least: int, minutes: int = 5) -> DataFrame:
@@ -140,13 +164,28 @@ def same_residue(spark: SparkSession, n: int = 64, modulus: int = 8) -> DataFram
     return ids.select(F.col("id").alias("u")).join(ids.select(F.col("id").alias("v")), F.expr(f"u % {modulus} = v % {modulus}")).filter("u < v").select(F.col("u").cast("string").alias("u"), F.col("v").cast("string").alias("v"), F.lit(1).cast("long").alias("weight"))
 
 
+def same_group(rows: DataFrame) -> DataFrame:
+    """Pairs of ids in one group. ``rows``: id and group."""
+    pairs = rows.select("group", F.col("id").alias("u")).join(rows.select("group", F.col("id").alias("v")), "group").filter("u < v")
+    return pairs.select(F.col("u").cast("string").alias("u"), F.col("v").cast("string").alias("v"), F.lit(1).cast("long").alias("weight"))
+
+
+def same_group_sql(table: str, key: str, group: str) -> str:
+    return f"SELECT a.{key}::VARCHAR AS u, b.{key}::VARCHAR AS v, 1::BIGINT AS weight FROM {table} a JOIN {table} b ON a.{group} = b.{group} AND a.{key} < b.{key}"
+
+
 def shared_orders_sql(key: str, least: int) -> str:
     return f"""SELECT u::VARCHAR AS u, v::VARCHAR AS v, weight FROM (SELECT a.k AS u, b.k AS v, count(*) AS weight FROM
 (SELECT DISTINCT l_orderkey, {key} AS k FROM lineitem) a JOIN (SELECT DISTINCT l_orderkey, {key} AS k FROM lineitem) b
 ON a.l_orderkey = b.l_orderkey AND a.k < b.k GROUP BY 1, 2) WHERE weight >= {least}"""
 
 
-SAME_NATION_SQL = "SELECT a.s_suppkey::VARCHAR AS u, b.s_suppkey::VARCHAR AS v, 1::BIGINT AS weight FROM supplier a JOIN supplier b ON a.s_nationkey = b.s_nationkey AND a.s_suppkey < b.s_suppkey"
+def strongest_sql(edge: str, share: str) -> str:
+    return f"""SELECT u, v, weight FROM ({edge}) WHERE weight >= (SELECT coalesce(min(weight) FILTER (WHERE reached <= {share} * total), max(weight)) FROM
+(SELECT weight, sum(n) OVER (ORDER BY weight DESC ROWS UNBOUNDED PRECEDING) AS reached, sum(n) OVER () AS total FROM (SELECT weight, count(*) AS n FROM ({edge}) GROUP BY 1)))"""
+
+
+SAME_NATION_SQL = same_group_sql("supplier", "s_suppkey", "s_nationkey")
 
 
 def same_moment_sql(least: int, minutes: int = 5) -> str:
@@ -155,12 +194,25 @@ def same_moment_sql(least: int, minutes: int = 5) -> str:
 FROM {slots} a JOIN {slots} b ON a.slot = b.slot AND a.user_id < b.user_id GROUP BY 1, 2) WHERE weight >= {least}"""
 
 
+#: Suppliers that share most orders: the share of their pairs with any, so that a graph keeps its density at every size.
+SUPPLIER_SHARE = {"e1s": "0.1", "e2s": "0.01"}
+
+
+def edges_sql(name: str) -> str:
+    """e1s and e2s as a DuckDB query."""
+    return strongest_sql(shared_orders_sql("l_suppkey", 1), SUPPLIER_SHARE[name])
+
+
 def edges(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """Named graphs: parts e1-e3, suppliers e1s-e3s, users e4, dimensions e5."""
+    """Named graphs: parts e1-e3, suppliers e1s-e3s, users e4, dimensions e5, nations of one region e6, vectors of one label e7."""
+    if name == "e6":
+        return same_group(read_table(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("id"), F.col("n_regionkey").alias("group")))
+    if name == "e7":
+        return same_group(read_table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.col("label").alias("group")))
     if name in ("e1", "e2", "e3"):
         return shared_orders(spark, sf_dir, "l_partkey", int(name[1]))
-    if name in ("e1s", "e2s"):
-        return shared_orders(spark, sf_dir, "l_suppkey", {"e1s": 30, "e2s": 35}[name])
+    if name in SUPPLIER_SHARE:
+        return strongest(shared_orders(spark, sf_dir, "l_suppkey", 1), float(SUPPLIER_SHARE[name]))
     if name == "e3s":
         return same_nation(spark, sf_dir)
     return same_moment(spark, sf_dir, 1) if name == "e4" else same_residue(spark)

@@ -29,6 +29,12 @@ def write_matrix(cells: DataFrame, path: str, fmt: str = "parquet") -> None:
     (writer.option("header", True) if fmt == "csv" else writer).save(path)
 
 
+def save_matrix(cells: DataFrame, table: str, buckets: int, path: str | None = None) -> None:
+    """Cells as a table bucketed and sorted by row, so that joins and aggregations on the row need no shuffle."""
+    writer = cells.select("row_id", "col_id", "rep", "value").write.mode("overwrite").bucketBy(buckets, "row_id").sortBy("row_id")
+    (writer.option("path", path) if path else writer).saveAsTable(table)
+
+
 def from_wide(wide: DataFrame, row: str, columns: dict[str, tuple[str, int]]) -> DataFrame:
     """Cells of a wide table; ``columns`` maps each of its columns to (col_id, replicate)."""
     long = wide.unpivot([row], list(columns), "name", "value")

@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
@@ -54,3 +55,41 @@ def mine_stream(events: DataFrame, checkpoint: str, threshold: Threshold, sink:
         sink(mine(cells, threshold, max_len=max_len, ragged="row", replicates=replicates), number)
 
     return stream_cells(events).writeStream.foreachBatch(close).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+ROW_PAIRS = "row_id string, a string, b string, hits long, combos long, version long"
+_ROW_STATE = "col_id array<string>, event_id array<long>, value array<double>, version long"
+
+
+def row_pairs(events: DataFrame, replicates: int, keep: str = "30 days", delay: str = "10 minutes") -> DataFrame:
+    """For every row with new measurements, the matches of all its pairs of columns, as a new version.
+
+    The state of a row is the first ``replicates`` measurements of each column by event id, in whatever order they come;
+    it is dropped when the row had no event for ``keep`` of event time.
+    """
+    kept_ms = int(pd.Timedelta(keep).total_seconds() * 1000)
+
+    def update(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        held = [pd.DataFrame(dict(zip(("col_id", "event_id", "value"), state.get[:3], strict=True)))] if state.exists else []
+        version, latest = (state.get[3] if state.exists else 0) + 1, 0
+        for frame in frames:
+            latest = max(latest, int(frame["at"].max().timestamp() * 1000))
+            held = [pd.concat([*held, frame[["col_id", "event_id", "value"]]]).drop_duplicates(["col_id", "event_id"]).sort_values(["col_id", "event_id"]).groupby("col_id").head(replicates)]
+        own = held[0]
+        state.update((own["col_id"].tolist(), own["event_id"].tolist(), own["value"].tolist(), version))
+        state.setTimeoutTimestamp(max(latest, state.getCurrentWatermarkMs()) + kept_ms)
+        values = {c: g["value"].to_numpy() for c, g in own.groupby("col_id")}
+        rows = [(key[0], a, b, int((x[:, None] < y[None, :]).sum()), len(x) * len(y), version) for a, x in values.items() for b, y in values.items() if a != b]
+        yield pd.DataFrame(rows, columns=["row_id", "a", "b", "hits", "combos", "version"])
+
+    cells = clean_events(events, delay).filter(F.col("value").isNotNull()).select(F.col("user_id").cast("string").alias("row_id"), F.col("event_type").alias("col_id"), "event_id", "value", "at")
+    return cells.groupBy("row_id").applyInPandasWithState(update, ROW_PAIRS, _ROW_STATE, "append", "EventTimeTimeout")
+
+
+def latest_row_pairs(versions: DataFrame) -> DataFrame:
+    """row_id, a, b, hits, combos of the last version of each."""
+    last = versions.groupBy("row_id", "a", "b").agg(F.max_by(F.struct("hits", "combos"), "version").alias("s"))
+    return last.select("row_id", "a", "b", "s.hits", "s.combos")

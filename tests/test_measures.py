@@ -11,7 +11,7 @@ from rankweave.operators import scaling, ttest, validation
 from rankweave.operators.generate import generate, maximal
 from rankweave.operators.support import Threshold
 from rankweave.plans import workloads
-from rankweave.sources.tables import from_wide, read_matrix, to_wide, write_matrix
+from rankweave.sources.tables import from_wide, read_matrix, save_matrix, to_wide, write_matrix
 from tests.fixtures import TRIPLE, cells
 
 
@@ -123,3 +123,47 @@ def test_stream_keeps_all_measurements_and_lengths(spark, tmp_path):
     source = spark.readStream.schema(events.schema).parquet(str(tmp_path / "events"))
     mine_stream(source, str(tmp_path / "c"), Threshold.share("0.9"), lambda r, n: found.append((r.n_rows, r.replicates, [len(x.patterns) for x in r.levels]))).awaitTermination()
     assert [x for x in found if x[0]] == [(2, 6, [10, 10, 5, 1])]
+
+
+def test_no_odds_without_interactions(spark):
+    rows = spark.createDataFrame([("1",), ("2",)], "row_id string")
+    members = spark.createDataFrame([("p", "1"), ("p", "2")], "pattern string, row_id string")
+    none = spark.createDataFrame([], "u string, v string, weight long")
+    assert [r.odds for r in validation.odds_ratios(members, none, rows).collect()] == [None]
+    assert validation.background_probability(none, rows.limit(1)).first().background is None
+
+
+def test_strongest_edges_are_a_share(spark):
+    from rankweave.sources.matrices import strongest
+
+    graph = spark.createDataFrame([(str(i), str(i + 1), w) for i, w in enumerate([1] * 70 + [2] * 20 + [3] * 8 + [9] * 2)], "u string, v string, weight long")
+    assert [strongest(graph, s).count() for s in (0.01, 0.05, 0.1, 0.3, 1.0)] == [2, 2, 10, 30, 100]
+    assert strongest(graph.limit(0), 0.1).count() == 0
+
+
+def test_bucketed_table_needs_no_shuffle(spark, tmp_path):
+    c = cells(spark, TRIPLE)
+    save_matrix(c, "rankweave_bucketed", 4, str(tmp_path / "b"))
+    grouped = spark.table("rankweave_bucketed").groupBy("row_id").agg(F.count("*").alias("n"))
+    assert {r.n for r in grouped.collect()} == {12} and "Exchange" not in grouped._jdf.queryExecution().executedPlan().toString()
+    spark.sql("DROP TABLE rankweave_bucketed")
+
+
+def test_row_state_across_batches(spark, tmp_path):
+    """Events in three batches, late ones with smaller ids: the state ends with the first two by id."""
+    from rankweave.streaming.live import latest_row_pairs, row_pairs
+
+    rows = [(10 * x + k, f"2024-01-01 10:0{x}:00", u, "abc"[k], float((7 * x + 3 * k + u) % 10)) for u in (1, 2) for k in range(3) for x in range(4)]
+    rows = [(100 * u + i, t, u, e, v) for i, t, u, e, v in rows]
+    schema = "event_id long, ts string, user_id long, event_type string, value double"
+    timed = lambda part: spark.createDataFrame(part, schema).withColumn("ts", F.expr("cast(ts as timestamp_ntz)"))
+    parts = [[r for r in rows if r[1][14:16] in minutes] for minutes in (("02", "03"), ("00",), ("01",))]
+    for i, part in enumerate(parts):
+        timed(part).coalesce(1).write.parquet(str(tmp_path / "events" / f"p{i}"))
+    source = spark.readStream.schema(timed(rows).schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "events" / "*"))
+    row_pairs(source, 2).writeStream.outputMode("append").format("memory").queryName("rankweave_test_pairs").trigger(availableNow=True).start().awaitTermination()
+    versions = spark.table("rankweave_test_pairs")
+    assert versions.agg(F.max("version")).first()[0] > 1
+    first = {(u, e): [v for _, _, _, _, v in sorted(r for r in rows if r[2] == u and r[3] == e)[:2]] for u in (1, 2) for e in "abc"}
+    want = {(str(u), a, b): (sum(x < y for x in first[u, a] for y in first[u, b]), 4) for u in (1, 2) for a in "abc" for b in "abc" if a != b}
+    assert {(r.row_id, r.a, r.b): (r.hits, r.combos) for r in latest_row_pairs(versions).collect()} == want

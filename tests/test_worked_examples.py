@@ -3,11 +3,12 @@ from __future__ import annotations
 import random
 from itertools import permutations
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from rankweave.functions import order as fo
-from rankweave.operators import support
+from rankweave.operators import kernel, miner, support
 from rankweave.operators.matrix import packed_rows, regularise, summarised
 from rankweave.operators.miner import mine
 from rankweave.operators.sequences import compress_runs, expand_runs, to_sequences
@@ -159,3 +160,29 @@ def test_wide_counts_are_exact(spark):
 def test_packed_rows(spark):
     got = {r.row_id: r.values for r in packed_rows(regularise(cells(spark, TRIPLE)), list("abcd"), 3).collect()}
     assert got["1"] == [49, 55, 80, 38, 51, 81, 79, 101, 115, 50, 82, 110]
+
+
+def test_parts_and_resumed_runs_give_the_same(spark, monkeypatch, tmp_path):
+    c = cells(spark, _random_table(11)).persist()
+    seen = lambda result: (sorted((tuple(r.pattern), int(r.hits)) for r in result.patterns.collect()), [row[:4] for row in result.ledger_rows])
+    whole = seen(mine(c, Threshold.share("0.12")))
+    folder = f"file://{tmp_path}/levels"
+    mine(c, Threshold.share("0.12"), max_len=3, checkpoint=folder)
+    monkeypatch.setattr(miner, "PART_CANDIDATES", 7)
+    assert seen(mine(c, Threshold.share("0.12"))) == whole
+    assert seen(mine(c, Threshold.share("0.12"), checkpoint=folder)) == whole  # goes on after level 3
+    jobs = []
+    monkeypatch.setattr(miner, "candidate_sums", lambda *a: jobs.append(a))
+    assert seen(mine(c, Threshold.share("0.12"), checkpoint=folder)) == whole and not jobs  # nothing left to do
+
+
+@pytest.mark.parametrize("ties", ["strict", "break"])
+def test_runs_of_one_label_become_one_measurement(ties):
+    """The merged measurements are those of the row's run-length sequence, for values with ties and without."""
+    rng = np.random.default_rng(3)
+    for values in (rng.random((20, 4, 3)), rng.integers(0, 8, (20, 4, 3)).astype(float)):
+        values = np.sort(np.where(rng.random(values.shape) < 0.1, np.nan, values), axis=2)
+        v, w = kernel.compressed(values, ties)
+        for row in range(20):
+            want = sorted((label, weight) for _, label, weight in kernel._merged(kernel._sequence(values[row], ties)))
+            assert sorted((c, int(w[row, c, x])) for c, x in zip(*np.nonzero(~np.isnan(v[row])), strict=True)) == want
