@@ -300,7 +300,7 @@ def members_m1(spark, d, t: float, name: str = "m1", share: str = "0.05", max_le
 for _t in (0.7, 0.8):
     query(f"members_m1_t0{int(_t * 10)}", f"SELECT len, pattern, row_id, round(fs, 9) AS fs FROM ({_MEMBERS[_t]})")(lambda spark, d, _t=_t: members_m1(spark, d, _t).withColumn("fs", F.round("fs", 9)))
 
-for _name, _oracle in (("e1", shared_orders_sql("l_partkey", 1)), ("e2", shared_orders_sql("l_partkey", 2)), ("e3", shared_orders_sql("l_partkey", 3)), ("e1s", _E1S), ("e2s", edges_sql("e2s")), ("e3s", SAME_NATION_SQL), ("e4", same_moment_sql(1)), ("e6", same_group_sql("nation", "n_nationkey", "n_regionkey")), ("e7", same_group_sql("embeddings", "vec_id", "label"))):
+for _name, _oracle in (("e1", shared_orders_sql("l_partkey", 1)), ("e2", shared_orders_sql("l_partkey", 2)), ("e3", shared_orders_sql("l_partkey", 3)), ("e1s", _E1S), ("e2s", edges_sql("e2s")), ("e3s", SAME_NATION_SQL), ("e4", same_moment_sql(1)), ("e6", same_group_sql("nation", "n_nationkey", "n_regionkey")), ("e7", same_group_sql("(SELECT vec_id, label || '|' || list_position(embedding[1:8], list_max(embedding[1:8])) AS g FROM embeddings)", "vec_id", "g"))):
     query(f"edges_{_name}", _oracle)(lambda spark, d, _name=_name: edges(spark, d, _name))
 query("edges_e5", "SELECT a::VARCHAR AS u, b::VARCHAR AS v, 1::BIGINT AS weight FROM (SELECT unnest(range(1, 65)) AS a) x, (SELECT unnest(range(1, 65)) AS b) y WHERE a < b AND a % 8 = b % 8")(lambda spark, d: edges(spark, d, "e5"))
 
@@ -346,8 +346,9 @@ for _g, _edge in (("e1s", _E1S), ("e2s", edges_sql("e2s")), ("e3s", SAME_NATION_
     query(f"vary_interactions_{_g}", _table4_sql("m9", _edge, "0.1", 10))(lambda spark, d, _g=_g: table4(spark, d, "m9", _g, "0.1"))
 for _share in ("0.02", "0.05", "0.2"):
     query(f"vary_rho_m1_{_share[2:]}", _table4_sql("m1", _E1S, _share, 7))(lambda spark, d, _share=_share: table4(spark, d, "m1", "e1s", _share))
-for _name, _graph, _edge, _columns in (("m2", "e1", shared_orders_sql("l_partkey", 1), 7), ("m3", "e4", same_moment_sql(1), 5), ("m7", "e4", same_moment_sql(1), 6), ("m4", "e6", ORACLES["edges_e6"], 4), ("m6", "e7", ORACLES["edges_e7"], 3)):
-    query(f"vary_dataset_{_name}", _table4_sql(_name, _edge, "0.1", _columns))(lambda spark, d, _name=_name, _graph=_graph: table4(spark, d, _name, _graph, "0.1"))
+for _name, _graph, _edge, _columns in (("m2", "e1", shared_orders_sql("l_partkey", 1), 7), ("m3", "e4", same_moment_sql(1), 5), ("m7", "e4", same_moment_sql(1), 6), ("m4", "e6", ORACLES["edges_e6"], 7), ("m6", "e7", ORACLES["edges_e7"], 3)):
+    # the members of m6 are too many for one SQL statement
+    query(f"vary_dataset_{_name}", _table4_sql(_name, _edge, "0.1", _columns) if _name != "m6" else None)(lambda spark, d, _name=_name, _graph=_graph: table4(spark, d, _name, _graph, "0.1"))
 
 _FEW = f"SELECT pattern, row_id FROM ({_MEMBERS[0.5]})"
 

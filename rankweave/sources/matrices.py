@@ -204,11 +204,12 @@ def edges_sql(name: str) -> str:
 
 
 def edges(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """Named graphs: parts e1-e3, suppliers e1s-e3s, users e4, dimensions e5, nations of one region e6, vectors of one label e7."""
+    """Named graphs: parts e1-e3, suppliers e1s-e3s, users e4, dimensions e5, nations of one region e6, vectors of one label whose greatest of eight elements stands at one place e7."""
     if name == "e6":
         return same_group(read_table(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("id"), F.col("n_regionkey").alias("group")))
     if name == "e7":
-        return same_group(read_table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.col("label").alias("group")))
+        few = F.slice("embedding", 1, 8)
+        return same_group(read_table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), F.struct("label", F.array_position(few, F.array_max(few))).alias("group")))
     if name in ("e1", "e2", "e3"):
         return shared_orders(spark, sf_dir, "l_partkey", int(name[1]))
     if name in SUPPLIER_SHARE:

@@ -523,6 +523,35 @@ def test_ranges_are_coalesced():
     assert [x[2] for x in warc_store.coalesced(spans, 10_000, 12)] == [[0], [1], [2, 3], [4]]
 
 
+def test_clashing_names_repeats_and_a_very_long_text(spark, docs):
+    """Columns named like the operators' own, repeated rows, null ids, and a text of 120,000 words beside the others."""
+    rng = random.Random(15)
+    long = " ".join(rng.choice(WORDS) + str(i % 977) for i in range(120_000))
+    wide = odd(docs)
+    wide = wide.unionByName(wide.limit(1).withColumn("doc_id", F.lit(5000).cast("long")).withColumn("text", F.lit(long)))
+    n = wide.count()
+    benchmark = spark.createDataFrame([(1, " ".join(long.split()[70_000:70_012]))], "item_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2, i % 2, 0) for i in range(40)], "doc_id long, quality int, toxic int, key int")
+    one = lambda df: [r for r in df.collect() if r.doc_id == 5000]
+    (hit,) = one(decontaminate.find_contamination(wide, benchmark))
+    assert hit.n_words == 120_000 and hit.n_hit == 12
+    (cut,) = one(suffix_dedup.remove_repeats(wide))
+    assert cut.n_bytes == len(long.encode())
+    (judged,) = one(robust_outliers.judge(wide))
+    assert judged.n_words == 120_000
+    assert one(dart_minhash.classes(wide))[0].class_id is not None
+    (shard,) = one(extendible_shards.assign_shards(wide))
+    assert shard.n_bytes == len(long.encode())
+    pieces = one(genetic_packing.pack_documents(wide))
+    assert len(pieces) > 10 and sorted(r.start for r in pieces) == [4096 * i for i in range(len(pieces))]
+    assert sum(r.n_tokens for r in one(token_attribution.count_tokens(wide))) > 120_000
+    for method in (factor_machine, toxic_segments):
+        scored = method.classify(wide, labels)
+        assert scored.count() == n and len(one(scored)) == 1
+    for df in (decontaminate.find_contamination(wide, benchmark), suffix_dedup.remove_repeats(wide), robust_outliers.judge(wide), extendible_shards.assign_shards(wide)):
+        assert df.count() == n
+
+
 def test_pipeline(spark, sf_dir, docs, texts):
     """Every stage, on its own input, against brute force: copies, repeated strings, benchmark passages, and what must be left alone."""
     import corpus_pipeline
