@@ -190,10 +190,18 @@ def leader_pairs(rows: DataFrame) -> DataFrame:
 
 
 def small_pairs(rows: DataFrame) -> DataFrame:
-    """All pairs across components in buckets of up to ``SMALL``, which number less than SMALL squared a bucket."""
+    """All pairs across components in buckets of up to ``SMALL``, each from the first such bucket that both are in.
+
+    So the join makes every pair once, in however many buckets it meets, and less than SMALL squared a bucket.
+    """
     small = rows.filter(F.col("count") <= SMALL).select("bucket", "key", "root")
-    partners = small.select("bucket", F.col("key").alias("other"), F.col("root").alias("other_root"))
-    return _ordered(small.join(partners, (small["bucket"] == partners["bucket"]) & (F.col("root") < F.col("other_root"))))
+    # at most one bucket per band
+    lists = small.groupBy("key").agg(F.collect_list("bucket").alias("buckets"))
+    small = small.join(lists, "key")
+    partners = small.select(*(F.col(c).alias(f"other_{c}") for c in small.columns))
+    first = F.array_min(F.array_intersect("buckets", "other_buckets"))
+    met = small.join(partners, (F.col("bucket") == F.col("other_bucket")) & (F.col("root") < F.col("other_root")) & (first == F.col("bucket")))
+    return _ordered(met.withColumn("other", F.col("other_key")))
 
 
 def _ordered(pairs: DataFrame) -> DataFrame:
