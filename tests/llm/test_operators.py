@@ -526,7 +526,7 @@ def test_ranges_are_coalesced():
 def test_clashing_names_repeats_and_a_very_long_text(spark, docs):
     """Columns named like the operators' own, repeated rows, null ids, and a text of 120,000 words beside the others."""
     rng = random.Random(15)
-    long = " ".join(rng.choice(WORDS) + str(i % 977) for i in range(120_000))
+    long = " ".join(rng.choice(WORDS).replace("'", "") + str(i % 977) for i in range(120_000))
     wide = odd(docs)
     wide = wide.unionByName(wide.limit(1).withColumn("doc_id", F.lit(5000).cast("long")).withColumn("text", F.lit(long)))
     n = wide.count()
