@@ -394,7 +394,9 @@ def near_duplicate_classes(docs: DataFrame, folder: str, threshold: float = THRE
         more = not large.isEmpty()
         while more:
             turn += 1
-            late = stored(straggler_pairs(opened(large, roots), short, width, threshold), folder, f"late_{turn}")
+            # written, as the pass reads it several times
+            open_rows = stored(opened(large, roots), folder, f"late_{turn}_open")
+            late = stored(straggler_pairs(open_rows, short, width, threshold), folder, f"late_{turn}")
             judge(late.select("a", "b", "similarity"), f"late_{turn}")
             more, width = not late.filter("more").isEmpty(), width * WIDEN
     discarded(spark, folder, "signatures", "shared", "second_open", "third_open")
