@@ -64,3 +64,9 @@ def test_surveyed_workloads_are_registered(spark, monkeypatch):
     monkeypatch.setattr(registry.workloads, "grid", lambda matrices, shares, graphs, samples, max_len=None: asked.append((list(matrices), shares, list(graphs), samples, max_len)))
     registry.QUERIES["grid_m1"](spark, "/root/testdata/sf0.001")
     assert asked == [(["m1"], [0.05, 0.1, 0.2], ["e1s", "e2s", "e3s"], [50, 100], None)]
+
+
+def test_dimensions_come_from_the_vectors(spark, tmp_path):
+    spark.createDataFrame([(1, [0.5] * 20, 0), (2, [0.5] * 18, 1)], "vec_id long, embedding array<float>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
+    got = {(int(r.u), int(r.v)) for r in registry.edges(spark, str(tmp_path), "e5").collect()}
+    assert got == {(a, b) for a in range(1, 21) for b in range(a + 1, 21) if (b - a) % 8 == 0}
