@@ -167,3 +167,62 @@ def test_row_state_across_batches(spark, tmp_path):
     first = {(u, e): [v for _, _, _, _, v in sorted(r for r in rows if r[2] == u and r[3] == e)[:2]] for u in (1, 2) for e in "abc"}
     want = {(str(u), a, b): (sum(x < y for x in first[u, a] for y in first[u, b]), 4) for u in (1, 2) for a in "abc" for b in "abc" if a != b}
     assert {(r.row_id, r.a, r.b): (r.hits, r.combos) for r in latest_row_pairs(versions).collect()} == want
+
+
+def _relevance_case(spark, seed=4):
+    rng = random.Random(seed)
+    c = cells(spark, {i: {name: [k + rng.gauss(0, 1.5) for _ in range(3)] for k, name in enumerate("abcde")} for i in range(60)})
+    edges = spark.createDataFrame([(str(u), str(v), 1) for u in range(70) for v in range(u + 1, 70) if rng.random() < 0.02], "u string, v string, weight long")
+    groups = spark.createDataFrame([(i, i * i % 9) for i in range(65)] + [(3, 1), (5, 7), (5, 7), (None, 2), (8, None), (90, 99)], "id long, group int")
+    return c, edges, groups
+
+
+def test_bits_agree_with_rows_of_members(spark, monkeypatch):
+    """Odds and significance of edges and of groups (with repeated and null ids), against tables of members."""
+    from rankweave.operators import packed
+    from rankweave.sources.matrices import same_group
+
+    monkeypatch.setattr(packed, "TASK_BYTES", 256)
+    monkeypatch.setattr(packed, "HELD_BYTES", 600)
+    monkeypatch.setattr(packed, "STEP_BYTES", 300)
+    c, edges, groups = _relevance_case(spark)
+    plain = {"edges": edges, "groups": same_group(groups)}
+    got = workloads.grid({"x": c}, [0.05, 0.2], {"edges": edges, "groups": packed.Graph(groups=groups)}, [5, 20]).collect()
+    rows = workloads.rows_of(c)
+    want = {}
+    for s in (0.05, 0.2):
+        members = workloads.model_members(c, Threshold.share(s))
+        for g, e in plain.items():
+            want |= {(s, g, "odds", r.model, r.len): r.odds for r in workloads.odds_table(members, e, rows).collect()}
+            for n in (5, 20):
+                want |= {(s, g, f"significant@{n}", r.model, r.len): r.fraction for r in workloads.significance_table(members, e, rows, n).collect()}
+    assert len(got) == len(want) > 50
+    for r in got:
+        known = want[r.rho, r.graph, r.measure, r.model, r.len]
+        assert r.value == (None if known is None else pytest.approx(known, abs=1e-6))
+
+
+def test_grid_and_odds_make_no_row_for_each_member(spark, monkeypatch):
+    from rankweave.operators.miner import MiningResult
+    from rankweave.operators.packed import Graph
+
+    def refused(*_):
+        raise AssertionError("a row for each pattern and member")
+
+    monkeypatch.setattr(MiningResult, "members", refused)
+    c, edges, groups = _relevance_case(spark)
+    assert workloads.grid({"x": c}, [0.1], {"e": edges}, [5]).count() and workloads.packed_odds_table(workloads.packed_models(c, Threshold.share("0.1")), Graph(groups=groups)).count()
+    none = workloads.packed_models(c, Threshold.absolute(1000))
+    assert none.sizes().count() == none.odds(Graph(edges).stored()).count() == none.odds(Graph(groups=groups).stored()).count() == 0
+
+
+def test_upper_tail_of_many_pairs(spark):
+    """Three hundred million terms if all were summed; below, at and above what is expected, against the normal curve and small exact cases."""
+    n, k, m = 1_800_000_000, 900_000_000, 600_000_000
+    sd = math.sqrt(m * 0.25 * (n - m) / (n - 1))
+    rows = [(n, k, m, int(m / 2 + z * sd)) for z in (-40, -1, 0, 2, 40)] + [(40, 10, 12, x) for x in range(13)] + [(5, 0, 3, 0), (5, 5, 3, 3), (1, 1, 1, 1)]
+    df = spark.createDataFrame(rows, "n long, k long, m long, x long")
+    got = [r.p for r in df.select(fisher_upper(F.col("n"), F.col("k"), F.col("m"), F.col("x")).alias("p")).collect()]
+    normal = [0.5 * math.erfc(z / math.sqrt(2)) for z in (-40, -1, 0, 2, 40)]
+    exact = [sum(math.comb(k, i) * math.comb(n - k, m - i) for i in range(x, min(k, m) + 1)) / math.comb(n, m) for n, k, m, x in rows[5:]]
+    assert got[:5] == pytest.approx(normal, abs=1e-3) and got[5:] == pytest.approx(exact, abs=1e-9)
