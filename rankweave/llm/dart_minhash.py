@@ -45,6 +45,8 @@ COORDINATES = BANDS * ROWS
 BLOCK, BROADCAST_KEYS = 2048, 2_000_000
 #: Partners of one component that a straggler is checked against in the first pass over large buckets; later passes widen.
 WIDTH, WIDEN = 16, 64
+#: Darts that are drawn at a time.
+TURN_DARTS = 1 << 15
 #: Standard errors of the signature estimate within which exact sets decide.
 MARGIN = 4.0
 
@@ -116,19 +118,33 @@ def _throw(out: np.ndarray, element: np.ndarray, text: np.ndarray, weight: np.nd
         bound = limit[text[active]]
         turn = 0
         while len(active):
-            seed = mixed(seed + np.uint64(0x9E3779B97F4A7C15))
-            rank = rank - np.log(((seed >> np.uint64(11)).astype(np.float64) + 0.5) / 9007199254740992.0) / (high - low)
-            reached = rank <= bound
-            active, rank, seed, bound = active[reached], rank[reached], seed[reached], bound[reached]
-            dart = mixed(seed ^ np.uint64(0xA0761D6478BD642F))
-            hit = slice(None)
+            # of few elements, as short texts leave, many darts at a time
+            expected = float((bound - rank).max()) * (high - low)
+            turns = int(max(1, min(TURN_DARTS // len(active), expected + 4 * expected**0.5 + 4)))
+            drawn = mixed(seed[:, None] + np.arange(turn + 1, turn + turns + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+            ranks = np.empty((len(active), turns + 1))
+            ranks[:, 0] = rank
+            ranks[:, 1:] = -np.log(((drawn >> np.uint64(11)).astype(np.float64) + 0.5) / 9007199254740992.0) / (high - low)
+            ranks = np.cumsum(ranks, axis=1)[:, 1:]
+            reached = ranks <= bound[:, None]
+            thrower = active[np.nonzero(reached)[0]]
+            dart, at_rank = mixed(drawn[reached] ^ np.uint64(0xA0761D6478BD642F)), ranks[reached]
             if weight is not None:
-                at = low + (high - low) * ((mixed(dart) >> np.uint64(11)).astype(np.float64) / 9007199254740992.0)
-                hit = at < weight[active]
-            key = (rank[hit].astype(np.float32).view(np.uint32).astype(np.uint64) << np.uint64(32)) | (dart[hit] & np.uint64(0xFFFFFFFF))
-            place = text[active][hit] * coordinates + ((dart[hit] >> np.uint64(32)) % np.uint64(coordinates)).astype(np.int64)
-            np.minimum.at(flat, place, key)
-            turn += 1
+                # a layer that lies wholly below the weight is always hit
+                partly = np.flatnonzero(weight[thrower] < high)
+                if len(partly):
+                    at = low + (high - low) * ((mixed(dart[partly]) >> np.uint64(11)).astype(np.float64) / 9007199254740992.0)
+                    hit = np.ones(len(thrower), bool)
+                    hit[partly] = at < weight[thrower[partly]]
+                    thrower, dart, at_rank = thrower[hit], dart[hit], at_rank[hit]
+            key = (at_rank.astype(np.float32).view(np.uint32).astype(np.uint64) << np.uint64(32)) | (dart & np.uint64(0xFFFFFFFF))
+            upper = dart >> np.uint64(32)
+            # the remainder by a power of two, without a division
+            slot = upper & np.uint64(coordinates - 1) if coordinates & (coordinates - 1) == 0 else upper % np.uint64(coordinates)
+            np.minimum.at(flat, text[thrower] * coordinates + slot.astype(np.int64), key)
+            more = reached[:, -1]
+            active, rank, seed, bound = active[more], ranks[more, -1], seed[more], bound[more]
+            turn += turns
         low, layer = high, layer + 1
 
 
@@ -146,7 +162,7 @@ def signed(docs: DataFrame, coordinates: int = COORDINATES) -> DataFrame:
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in sliced(batches):
             texts, keys = raw_texts(batch.column("text")), batch.column("key")
-            for lo, hi in blocks(texts, 1 << 20):
+            for lo, hi in blocks(texts, 1 << 18):
                 element, counts, names = shingle_hashes(texts[lo:hi])
                 element, weight, counts = bags(element, counts)
                 signature = signatures(element, counts, weight, coordinates)
