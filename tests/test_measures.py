@@ -226,3 +226,28 @@ def test_upper_tail_of_many_pairs(spark):
     normal = [0.5 * math.erfc(z / math.sqrt(2)) for z in (-40, -1, 0, 2, 40)]
     exact = [sum(math.comb(k, i) * math.comb(n - k, m - i) for i in range(x, min(k, m) + 1)) / math.comb(n, m) for n, k, m, x in rows[5:]]
     assert got[:5] == pytest.approx(normal, abs=1e-3) and got[5:] == pytest.approx(exact, abs=1e-9)
+
+
+def test_models_share_one_table_and_one_job_a_level(spark):
+    from rankweave.operators.matrix import regularise, summarised
+    from rankweave.operators.miner import mine
+
+    draw = random.Random(5)
+    many = {i: {c: [draw.choice([draw.random(), 0.5]) for _ in range(2 if c == "b" else 3)] for c in "abcd"} for i in range(40)}
+    del many[3]["c"], many[4]["a"][1]
+    c, share = cells(spark, many).cache(), Threshold.share("0.1")
+    context = spark.sparkContext
+    context.setJobGroup("models", "")
+    packed = workloads.packed_models(c, share)
+    jobs = len(context.statusTracker().getJobIdsForGroup("models"))
+    context.setJobGroup("other", "")
+    assert len({id(result.rows) for result, _, _ in packed.spans}) == 1 and packed.n == 38 and jobs < 40
+    wanted = {name: mine(summarised(regularise(c), summary), share) for name, summary in workloads.CRISP}
+    wanted |= {name: mine(c, share) for name in ("fractional-0.7", "fractional-0.8")}
+    thresholds = {"fractional-0.7": 0.7, "fractional-0.8": 0.8}
+    assert [name for _, name, _ in packed.spans] == list(wanted)
+    for result, name, _ in packed.spans:
+        assert result.columns == wanted[name].columns and result.replicates == wanted[name].replicates and result.n_rows == wanted[name].n_rows
+        assert [(x.length, x.patterns, x.sums) for x in result.levels] == [(x.length, x.patterns, x.sums) for x in wanted[name].levels]
+        shown = lambda r, t: sorted(tuple(x) for x in r.members(t).collect())
+        assert shown(result, thresholds.get(name, 1.0)) == shown(wanted[name], thresholds.get(name, 1.0))
