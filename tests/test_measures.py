@@ -251,3 +251,30 @@ def test_models_share_one_table_and_one_job_a_level(spark):
         assert [(x.length, x.patterns, x.sums) for x in result.levels] == [(x.length, x.patterns, x.sums) for x in wanted[name].levels]
         shown = lambda r, t: sorted(tuple(x) for x in r.members(t).collect())
         assert shown(result, thresholds.get(name, 1.0)) == shown(wanted[name], thresholds.get(name, 1.0))
+
+
+def test_meetings_agree_with_their_edges(spark, monkeypatch):
+    """Pairs that share a number of groups, for ids that are no rows, nulls and repeats too, without a row for each pair."""
+    from rankweave.operators import packed
+    from rankweave.plans import registry
+
+    draw = random.Random(6)
+    c = cells(spark, {i: {x: [draw.random() for _ in range(2)] for x in "abc"} for i in range(30)})
+    met = [(draw.randrange(40), draw.randrange(25)) for _ in range(300)] + [(None, 1), (2, None)]
+    held = {g: {i for i, x in met if x == g and i is not None} for g in range(25)}
+    weight = {(u, v): sum(u in x and v in x for x in held.values()) for u in range(40) for v in range(u + 1, 40)}
+    monkeypatch.setattr(packed, "TASK_MEETINGS", 500)
+    monkeypatch.setattr(packed, "STEP_BYTES", 300)
+    monkeypatch.setattr(packed, "HELD_BYTES", 100)
+    members = workloads.packed_models(c, Threshold.share("0.1"))
+    several = packed.Meetings(spark.createDataFrame(met, "id long, group long"))
+    graphs = [packed.Graph(meetings=several, least=k).stored() for k in (1, 2, 4)]
+    for graph in graphs:
+        edges = [(str(u), str(v)) for (u, v), n in weight.items() if n >= graph.least]
+        plain = packed.Graph(spark.createDataFrame(edges, "u string, v string")).stored()
+        assert members.n_edges(graph) == len(edges) > 0
+        shown = lambda df: sorted(tuple(x) for x in df.collect())
+        assert shown(members.inner_edges(graph)) == shown(members.inner_edges(plain)) != []
+        assert shown(members.ends(graph)) == shown(members.ends(plain))
+    for name in ("e4", "e4_2", "e4_3"):
+        assert registry.graph_of(spark, "/root/testdata/sf0.001", name).edges is None
