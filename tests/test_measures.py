@@ -278,3 +278,25 @@ def test_meetings_agree_with_their_edges(spark, monkeypatch):
         assert shown(members.ends(graph)) == shown(members.ends(plain))
     for name in ("e4", "e4_2", "e4_3"):
         assert registry.graph_of(spark, "/root/testdata/sf0.001", name).edges is None
+
+
+def test_written_table_leaves_no_shuffle_files(spark):
+    import time
+
+    from rankweave.sources.work import discarded, written
+
+    def shuffles():
+        files = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()
+        return {files.apply(i).getName() for i in range(files.size()) if files.apply(i).getName().startswith("shuffle_")}
+
+    before = shuffles()
+    table = written(spark.range(1000).repartition(3, "id"))
+    began = time.time()
+    while shuffles() - before and time.time() - began < 20:
+        time.sleep(0.2)
+    assert not shuffles() - before and table.count() == 1000
+    (path,) = {x.rpartition("/")[0].removeprefix("file://") for x in table.inputFiles()}
+    discarded(table)
+    from pathlib import Path
+
+    assert not Path(path).exists()
