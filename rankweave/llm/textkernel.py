@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import ctypes
 from collections.abc import Iterator
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
@@ -100,6 +101,15 @@ def coded_slices(packed: np.ndarray, lengths: np.ndarray) -> tuple[np.ndarray, p
     return found.indices.to_numpy(zero_copy_only=False), found.dictionary
 
 
+def entries(vocabulary: pa.Array) -> list[bytes]:
+    """The entries as bytes, cut from the buffer: ``to_pylist`` makes a scalar of each first."""
+    if not len(vocabulary):
+        return []
+    offsets = np.frombuffer(vocabulary.buffers()[1], np.int64)[: len(vocabulary) + 1].tolist()
+    data = vocabulary.buffers()[2].to_pybytes()
+    return [data[a:b] for a, b in pairwise(offsets)]
+
+
 def vocabulary_hash(vocabulary: pa.Array, first: int | None = None) -> np.ndarray:
     """A 64-bit hash of each entry, or of its first ``first`` bytes."""
     offsets = np.frombuffer(vocabulary.buffers()[1], np.int64)[: len(vocabulary) + 1]
